@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from . import bitslice, langid
 from .common import table
 from .decontam import contamination
 from .packing import pack
@@ -9,6 +10,11 @@ from .secrets import scan_secrets
 from .tokens import count_tokens
 
 
+def op2_language_id(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    return langid.identify(docs, langid.learned(docs)).select("doc_id", "held_out", "lang_pred", "score")
+
+
 def op3_token_counts(spark, sf_dir):
     return count_tokens(table(spark, sf_dir, "documents"))
 
@@ -21,11 +27,15 @@ def op7_decontamination(spark, sf_dir):
     return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op9_exact_top_k(spark, sf_dir):
+    return bitslice.search(table(spark, sf_dir, "embeddings"))
+
+
 def op10_secret_scan(spark, sf_dir):
     return scan_secrets(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op3_token_counts, op6_packing, op7_decontamination, op10_secret_scan)}
+QUERIES = {f.__name__: f for f in (op2_language_id, op3_token_counts, op6_packing, op7_decontamination, op9_exact_top_k, op10_secret_scan)}
 
 SQL = {}
 
@@ -40,3 +50,11 @@ it AS (SELECT doc_id, count(DISTINCT item_id) AS n_items, string_agg(DISTINCT CA
 SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS BIGINT) AS n_hit, CAST(coalesce(n_items, 0) AS BIGINT) AS n_items, sha256(coalesce(items, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
 FROM d LEFT JOIN c USING (doc_id) LEFT JOIN it USING (doc_id)
 """
+
+SQL["op9_exact_top_k"] = """
+WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: CAST(floor(64 * CAST(x AS DOUBLE)) AS BIGINT)) AS q FROM embeddings
+  WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (SELECT a.vec_id AS query_id, b.vec_id, CAST(list_inner_product(CAST(a.q AS DOUBLE[]), CAST(b.q AS DOUBLE[])) AS BIGINT) AS score FROM v a JOIN v b ON a.vec_id <> b.vec_id AND len(a.q) = len(b.q) WHERE a.vec_id % 20 = 0),
+r AS (SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score FROM s)
+SELECT * FROM r WHERE rank <= 20
+"""
