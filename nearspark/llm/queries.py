@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bitslice, langid
+from . import bitslice, langid, substring, wrappers
 from .common import table
 from .decontam import contamination
 from .packing import pack
@@ -19,6 +19,14 @@ def op3_token_counts(spark, sf_dir):
     return count_tokens(table(spark, sf_dir, "documents"))
 
 
+def op4_main_text(spark, sf_dir):
+    return wrappers.main_text(table(spark, sf_dir, "pages"))
+
+
+def op5_substring_dedup(spark, sf_dir):
+    return substring.deduplicate(table(spark, sf_dir, "documents"))
+
+
 def op6_packing(spark, sf_dir):
     return pack(table(spark, sf_dir, "documents"))
 
@@ -35,7 +43,7 @@ def op10_secret_scan(spark, sf_dir):
     return scan_secrets(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_language_id, op3_token_counts, op6_packing, op7_decontamination, op9_exact_top_k, op10_secret_scan)}
+QUERIES = {f.__name__: f for f in (op2_language_id, op3_token_counts, op4_main_text, op5_substring_dedup, op6_packing, op7_decontamination, op9_exact_top_k, op10_secret_scan)}
 
 SQL = {}
 
@@ -58,3 +66,13 @@ s AS (SELECT a.vec_id AS query_id, b.vec_id, CAST(list_inner_product(CAST(a.q AS
 r AS (SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank, vec_id, score FROM s)
 SELECT * FROM r WHERE rank <= 20
 """
+
+SQL["op5_substring_dedup"] = r"""
+WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+w AS (SELECT doc_id, i, list_slice(w, i, i + 19) AS win FROM d, unnest(range(1, len(w) - 18)) AS t(i)),
+k AS (SELECT doc_id, i, row_number() OVER (PARTITION BY win ORDER BY doc_id, i) AS n FROM w),
+gone AS (SELECT doc_id, list(DISTINCT j) AS js FROM k, unnest(range(i, i + 20)) AS t(j) WHERE n > 1 GROUP BY doc_id),
+kept AS (SELECT d.doc_id, len(w) AS n, coalesce(len(js), 0) AS g, w, coalesce(js, []) AS js FROM d LEFT JOIN gone USING (doc_id)),
+words AS (SELECT doc_id, string_agg(w[j], ' ' ORDER BY j) AS t FROM (SELECT kept.doc_id, w, j FROM kept, unnest(range(1, len(w) + 1)) AS t(j) ANTI JOIN (SELECT doc_id, unnest(js) AS j FROM gone) x ON x.doc_id = kept.doc_id AND x.j = t.j) GROUP BY doc_id)
+SELECT kept.doc_id, CAST(n AS BIGINT) AS n_words, CAST(g AS BIGINT) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256 FROM kept LEFT JOIN words USING (doc_id)
+"""
