@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bitslice, langid, substring, wrappers
+from . import bitslice, langid, minhash, substring, wrappers
 from .common import table
 from .decontam import contamination
 from .packing import pack
@@ -10,6 +10,10 @@ from .secrets import scan_secrets
 from .tokens import count_tokens
 
 
+def op1_near_duplicates(spark, sf_dir):
+    return minhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op2_language_id(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     return langid.identify(docs, langid.learned(docs)).select("doc_id", "held_out", "lang_pred", "score")
@@ -43,7 +47,7 @@ def op10_secret_scan(spark, sf_dir):
     return scan_secrets(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_language_id, op3_token_counts, op4_main_text, op5_substring_dedup, op6_packing, op7_decontamination, op9_exact_top_k, op10_secret_scan)}
+QUERIES = {f.__name__: f for f in (op1_near_duplicates, op2_language_id, op3_token_counts, op4_main_text, op5_substring_dedup, op6_packing, op7_decontamination, op9_exact_top_k, op10_secret_scan)}
 
 SQL = {}
 
@@ -76,3 +80,15 @@ kept AS (SELECT d.doc_id, len(w) AS n, coalesce(len(js), 0) AS g, w, coalesce(js
 words AS (SELECT doc_id, string_agg(w[j], ' ' ORDER BY j) AS t FROM (SELECT kept.doc_id, w, j FROM kept, unnest(range(1, len(w) + 1)) AS t(j) ANTI JOIN (SELECT doc_id, unnest(js) AS j FROM gone) x ON x.doc_id = kept.doc_id AND x.j = t.j) GROUP BY doc_id)
 SELECT kept.doc_id, CAST(n AS BIGINT) AS n_words, CAST(g AS BIGINT) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256 FROM kept LEFT JOIN words USING (doc_id)
 """
+
+SQL["op1_near_duplicates"] = r"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS MATERIALIZED (SELECT DISTINCT doc_id, list_slice(w, i, i + least(2, len(w)) - 1) AS e FROM d, unnest(range(1, greatest(1, len(w) - 1) + 1)) AS t(i) WHERE len(w) > 0),
+n AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+i AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS k FROM s a JOIN s b ON a.e = b.e AND a.doc_id < b.doc_id GROUP BY 1, 2),
+l AS MATERIALIZED (SELECT a, b FROM i JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * k >= 80 * (x.n + y.n - k)),
+both_ways AS MATERIALIZED (SELECT a, b FROM l UNION ALL SELECT b, a FROM l),
+reach(doc_id, r) AS (SELECT doc_id, doc_id FROM documents UNION SELECT b, r FROM reach JOIN both_ways ON a = doc_id WHERE r < b),
+c AS (SELECT doc_id, min(r) AS component_id FROM reach GROUP BY doc_id)
+SELECT d.doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_shingles, component_id, d.doc_id = component_id AS kept FROM d LEFT JOIN n USING (doc_id) JOIN c USING (doc_id)
+"""
