@@ -88,3 +88,7 @@ def texts(batch: pa.RecordBatch, column: str = "text") -> list[str]:
 def empty_text(df: DataFrame) -> DataFrame:
     """doc_id and text alone, null text as empty: extra columns and their names never matter."""
     return df.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+
+
+def schema_of(df: DataFrame) -> str:
+    return ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema)

@@ -15,10 +15,11 @@ from collections import defaultdict
 from itertools import repeat
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import byte_texts, empty_text, map_text
+from .common import byte_texts, empty_text, map_text, schema_of
 
 WORDS = re.compile(rb"[0-9a-z\x80-\xff]+")
 LOWER = bytes(c + 32 if 65 <= c < 91 else c for c in range(256))
@@ -154,12 +155,9 @@ def contamination(docs: DataFrame, benchmark: DataFrame, window: int = 10, limit
 
 def _searched(docs: DataFrame, part: DataFrame, window: int) -> DataFrame:
     held = [(r[0], r[1]) for r in part.collect()]
-    shared: list[Tests] = []
 
     def make():
-        if not shared:
-            shared.append(Tests(held, window))
-        tests = shared[0]
+        tests = Tests(held, window)
 
         def kernel(batch):
             shard = [words(t) for t in byte_texts(batch)]
@@ -196,6 +194,22 @@ def longest_matches(docs: DataFrame, benchmark: DataFrame, window: int = 10, lim
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, window: int = 10, limit: int = BLOCK_BYTES) -> DataFrame:
-    """The documents without a hit; rows without a doc_id stay apart by their own verdicts."""
-    bad = contamination(docs, benchmark, window, limit).where("contaminated").select(F.col("doc_id").alias("bad_id")).distinct()
-    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["bad_id"]), "left_anti")
+    """The rows without a hit, with all their columns; nothing is shuffled."""
+    for part in blocks(benchmark, limit):
+        docs = _without(docs, part, window)
+    return docs
+
+
+def _without(docs: DataFrame, part: DataFrame, window: int) -> DataFrame:
+    held = [(r[0], r[1]) for r in part.collect()]
+
+    def make():
+        tests = Tests(held, window)
+
+        def kernel(batch):
+            keep = pa.array([not x for x in tests.search([words(t) for t in byte_texts(batch)])[1]], pa.bool_())
+            return {name: batch.column(name).filter(keep) for name in batch.schema.names}
+
+        return kernel
+
+    return map_text(docs, schema_of(docs), make)

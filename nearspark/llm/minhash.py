@@ -184,6 +184,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 2, percent: int = 80, permut
     firsts = stored(profile.where("doc_id IS NOT NULL AND digest IS NOT NULL").groupBy("digest").agg(F.min_by(F.struct("doc_id", "keys"), "doc_id").alias("f")).select("digest", F.col("f.doc_id").alias("id"), F.col("f.keys").alias("keys")), "firsts")
     spread = firsts.select("id", F.explode("keys").alias("key"))
     busy = spread.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("id").alias("c")).where("n > 1")
+    busy = stored(busy, "busy")  # by itself, so that the join can split the rows of a full bucket
     met = stored(spread.join(busy.select("key", "c"), "key").select("key", "id", "c"), "buckets")
     bucket_rows = met.select("key", "id")
     involved = met.select(F.col("id").alias("doc_id")).distinct()

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bitslice, langid, minhash, substring, wrappers
+from . import bitslice, langid, minhash, quality, substring, wrappers
 from .common import table
 from .decontam import contamination
 from .packing import pack
@@ -39,6 +39,11 @@ def op7_decontamination(spark, sf_dir):
     return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op8_quality(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    return quality.score(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
+
+
 def op9_exact_top_k(spark, sf_dir):
     return bitslice.search(table(spark, sf_dir, "embeddings"))
 
@@ -47,7 +52,7 @@ def op10_secret_scan(spark, sf_dir):
     return scan_secrets(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_near_duplicates, op2_language_id, op3_token_counts, op4_main_text, op5_substring_dedup, op6_packing, op7_decontamination, op9_exact_top_k, op10_secret_scan)}
+QUERIES = {f.__name__: f for f in (op1_near_duplicates, op2_language_id, op3_token_counts, op4_main_text, op5_substring_dedup, op6_packing, op7_decontamination, op8_quality, op9_exact_top_k, op10_secret_scan)}
 
 SQL = {}
 

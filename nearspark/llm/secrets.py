@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .automaton import Dfa, by_byte, compile_rules, longest, scan
-from .common import byte_texts, empty_text, map_text
+from .common import byte_texts, empty_text, map_text, schema_of
 
 
 @dataclass(frozen=True)
@@ -142,8 +142,7 @@ def redact(docs: DataFrame, rules: tuple[Rule, ...] = RULES, mark: str = "[secre
 
         return kernel
 
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    out = map_text(docs, schema, make)
+    out = map_text(docs, schema_of(docs), make)
     return out.withColumn("n_chars", F.length("text").cast("long")).select(*cols) if "n_chars" in cols else out
 
 
