@@ -9,7 +9,9 @@ document: one token, the end mark. Every row gives its pieces, repeated rows too
 
 from __future__ import annotations
 
+import base64
 import os
+import re
 import zlib
 from functools import cache
 
@@ -33,6 +35,29 @@ def tokenizer(name: str):
     return Tokenizer.from_file(_tokenizer_assets.path(name))
 
 
+#: Letters, digits and spaces below U+0250 have had their Unicode categories for decades, so that every library splits such
+#: text alike; others, and very long runs, go to the reference library.
+ODD = re.compile(r"[^\x00-\u024f\u1e00-\u206f]|\s{500}|\S{5000}")
+
+
+@cache
+def ids_of(name: str):
+    """Text -> ids as the reference library gives them. Its vocabulary read as ranks is encoded four times as fast."""
+    from nearspark import _tokenizer_assets
+    import tiktoken
+
+    slow = tokenizer(name)
+    encode = lambda text: np.array(slow.encode(text, add_special_tokens=False).ids, np.uint32)
+    path = _tokenizer_assets.path(name.replace(".json", ".tiktoken"))
+    if not os.path.exists(path):
+        return encode
+    with open(path, "rb") as file:
+        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, file)}
+    added = {t.content: i for i, t in slow.get_added_tokens_decoder().items()}
+    fast = tiktoken.Encoding(name, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=added)
+    return lambda text: encode(text) if ODD.search(text) else fast.encode_to_numpy(text, allowed_special="all")
+
+
 class Packer:
     """Pieces are (doc, start, ids, doc_tokens); a closed window becomes rows of SCHEMA."""
 
@@ -140,7 +165,7 @@ def pack(docs: DataFrame, model: str = "byte_bpe_50k.json", end_id: int = 1, win
 
     def run(batches):
         packer = Packer(TaskContext.get().partitionId() << 32, window, open_windows, shortest)
-        tok = tokenizer(model)
+        ids_for, end = ids_of(model), np.array([end_id], "<u4")
 
         def out():
             columns = list(zip(*packer.taken(), strict=True)) or [[] for _ in arrow]
@@ -148,9 +173,8 @@ def pack(docs: DataFrame, model: str = "byte_bpe_50k.json", end_id: int = 1, win
 
         for batch in batches:
             for part in cut(batch, "text", 1 << 20):
-                for doc, coded in zip(part.column("doc_id").to_pylist(), tok.encode_batch_fast(texts(part), add_special_tokens=False), strict=True):
-                    ids = np.array(coded.ids + [end_id], "<u4")
-                    packer.add(doc, ids)
+                for doc, text in zip(part.column("doc_id").to_pylist(), texts(part), strict=True):
+                    packer.add(doc, np.concatenate([ids_for(text), end]))
                 yield out()
         packer.finish()
         yield out()
