@@ -227,6 +227,7 @@ def deduplicate(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, batches
     discard(profile)
     windows = stored(_windows(texts.join(asked, "doc_id"), window, gram), "windows")
     earliest = windows.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "start")).alias("e"), F.count(F.lit(1)).alias("n")).where("n > 1").select("h1", "h2", "e")
+    earliest = stored(earliest, "earliest")  # by itself, so that the join can split the rows of a frequent window
     late = windows.join(earliest, ["h1", "h2"]).where("doc_id > e.doc_id OR doc_id = e.doc_id AND start > e.start")
     starts = stored(late.groupBy("doc_id").agg(F.collect_set("start").alias("starts")), "starts")
     discard(windows)
