@@ -50,8 +50,10 @@ def clusters(ids: DataFrame, edges: DataFrame) -> DataFrame:
 
 
 def _mutual(pairs: DataFrame) -> DataFrame:
-    """Pairs that are the nearest of both ends: (a, b, dist). The closest pair of all is always among them."""
-    ends = pairs.select(F.explode(F.array(F.struct(F.col("a").alias("x"), F.struct("dist", "a", "b").alias("p")), F.struct(F.col("b").alias("x"), F.struct("dist", "a", "b").alias("p")))).alias("e")).select("e.*")
+    """Pairs that are the nearest of both ends: (a, b, dist). The closest pair of all is always among them; ties are broken
+    by a hash, so that about as many rounds are needed as the logarithm of the number of points."""
+    pair = F.struct("dist", F.xxhash64("a", "b").alias("h"), "a", "b")
+    ends = pairs.select(F.explode(F.array(F.struct(F.col("a").alias("x"), pair.alias("p")), F.struct(F.col("b").alias("x"), pair.alias("p")))).alias("e")).select("e.*")
     best = ends.groupBy("x").agg(F.min("p").alias("p"))
     return best.groupBy("p").agg(F.count(F.lit(1)).alias("n")).where("n = 2").select("p.a", "p.b", "p.dist")
 

@@ -106,16 +106,17 @@ def cells_of(v, width: float, d: int):
 
 
 def within_pairs(points: DataFrame, r: float, metric: Metric, d: int) -> DataFrame:
-    """(a, b, dist) of all pairs of different points within r, for few dimensions: cells of side r, neighbouring cells
-    on one side only, an equi-join instead of a nested loop. Equal points should be collapsed before."""
+    """(a, b, dist) of all pairs of different points within r: cells of side r over the first three dimensions at most,
+    neighbouring cells on one side only, an equi-join instead of a nested loop. Equal points should be collapsed before."""
     import itertools
 
+    whole, d = d, min(d, 3)
     base = points.select("id", "v", *[c.alias(f"c{i}") for i, c in enumerate(cells_of(F.col("v"), r, d))])
     steps = F.array(*[F.array(*map(F.lit, s)) for s in itertools.product((-1, 0, 1), repeat=d)])
     spread = base.select(F.col("id").alias("a"), F.col("v").alias("va"), *[f"c{i}" for i in range(d)], F.explode(steps).alias("s"))
     spread = spread.select("a", "va", *[(F.col(f"c{i}") + F.col("s")[i]).alias(f"c{i}") for i in range(d)])
     both = spread.join(base.withColumnsRenamed({"id": "b", "v": "vb"}), [f"c{i}" for i in range(d)]).where("a < b")
-    return both.select("a", "b", metric.column(F.col("va"), F.col("vb"), d).alias("dist")).where(F.col("dist") <= r)
+    return both.select("a", "b", metric.column(F.col("va"), F.col("vb"), whole).alias("dist")).where(F.col("dist") <= r)
 
 
 def closest_pair(points: DataFrame, r: float, metric: Metric, d: int) -> DataFrame:

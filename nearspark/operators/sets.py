@@ -5,6 +5,8 @@ Equal sets are collapsed first; pairs are pairs of representatives, with the siz
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -73,7 +75,7 @@ def containment(queries: DataFrame, sets: DataFrame) -> DataFrame:
 
 def weight_groups(sets: DataFrame, base: float = 2.0) -> DataFrame:
     """(id, weight, grp): floor of the logarithm of the number of elements."""
-    return sets.groupBy("id").agg(F.count(F.lit(1)).alias("weight")).withColumn("grp", F.floor(F.log(F.lit(float(base)), F.col("weight")) + 1e-12).cast("int"))
+    return sets.groupBy("id").agg(F.count(F.lit(1)).alias("weight")).withColumn("grp", F.floor(F.ln(F.col("weight")) / math.log(base) + 1e-12).cast("int"))
 
 
 def dot_exact(queries: DataFrame, sets: DataFrame, least: int) -> DataFrame:
