@@ -71,15 +71,50 @@ def greedy_match(points: DataFrame, r: float, d: int, metric: Metric, most_round
     return out if out is not None else pairs.withColumn("round", F.lit(0))
 
 
-def agglomerate(points: DataFrame, stop: float, d: int, metric: Metric, most_rounds: int = 64) -> DataFrame:
+def _finish(metric: Metric, stop: float):
+    """The rest of the merging of a few clusters, in one task: the same rounds on a matrix of distances."""
+    import numpy as np
+    import pandas as pd
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        ids, v, n = pdf["id"].to_numpy(np.int64), np.stack(pdf["v"].to_numpy()), pdf["n"].to_numpy(float)
+        to = {int(i): int(i) for i in ids}
+        while len(ids) > 1:
+            far = np.stack([exact.distances(v, x, metric.p) for x in v])
+            np.fill_diagonal(far, np.inf)
+            near = far.argmin(axis=1)
+            first = np.flatnonzero((near[near] == np.arange(len(ids))) & (np.arange(len(ids)) < near) & (far.min(axis=1) <= stop))
+            if not len(first):
+                break
+            for i in first.tolist():
+                j = int(near[i])
+                keep, gone = (i, j) if ids[i] < ids[j] else (j, i)
+                v[keep] = (v[i] * n[i] + v[j] * n[j]) / (n[i] + n[j])
+                n[keep] = n[i] + n[j]
+                to[int(ids[gone])] = int(ids[keep])
+                n[gone] = 0
+            ids, v, n = ids[n > 0], v[n > 0], n[n > 0]
+        for i in to:
+            while to[to[i]] != to[i]:
+                to[i] = to[to[i]]
+        return pd.DataFrame({"b": list(to), "a": list(to.values())}, dtype="int64")
+
+    return run
+
+
+def agglomerate(points: DataFrame, stop: float, d: int, metric: Metric, most_rounds: int = 64, local: int = 4000) -> DataFrame:
     """(id, cluster): hierarchical merging of the nearest clusters, by weighted centroids, while some are within `stop`.
 
-    Each round merges all pairs of clusters that are each other's nearest. Equal points are one cluster from the start.
+    Each round merges all pairs of clusters that are each other's nearest; `local` clusters or fewer are merged to the end in
+    one task. Equal points are one cluster from the start.
     """
     start = points.groupBy("v").agg(F.min("id").alias("rep"))
     member = points.join(start, "v").select("id", F.col("rep").alias("cluster"))
     now = points.groupBy("v").agg(F.min("id").alias("id"), F.count(F.lit(1)).alias("n")).select("id", F.transform("v", lambda x: x.cast("double")).alias("v"), "n").checkpoint()
     for _ in range(most_rounds):
+        if now.count() <= local:
+            last = now.groupBy(F.lit(0).alias("g")).applyInPandas(_finish(metric, stop), "b long, a long")
+            return member.join(last.withColumnRenamed("b", "cluster"), "cluster").select("id", F.col("a").alias("cluster"))
         merge = _mutual(exact.within_pairs(now.select("id", "v"), stop, metric, d)).select("a", "b").checkpoint()
         if not merge.limit(1).count():
             break
