@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from .common import cut, empty_text, texts
+from .common import cut, empty_text, texts, tidy
 
 WINDOW = 2048
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -178,5 +178,6 @@ def pack(docs: DataFrame, model: str = "byte_bpe_50k.json", end_id: int = 1, win
                 yield out()
         packer.finish()
         yield out()
+        tidy()
 
     return empty_text(docs).mapInArrow(run, fields)
