@@ -74,7 +74,7 @@ def _bits_by_kernel(points: DataFrame, draw: BitDraw) -> DataFrame:
             ids = batch.column("id")
             for t in range(len(coord)):
                 packed = np.packbits(rows[:, coord[t]] >= level[t], axis=1)
-                packed = np.pad(packed, ((0, 0), (0, len(salt) * 8 - packed.shape[1]))).view(np.uint64)
+                packed = np.ascontiguousarray(np.pad(packed, ((0, 0), (0, len(salt) * 8 - packed.shape[1])))).view(np.uint64)
                 key = np.zeros(len(rows), np.uint64)
                 for j, s in enumerate(salt):
                     key = (key ^ packed[:, j]) * s

@@ -240,14 +240,16 @@ def coarse(points: DataFrame, dim: int, eps: float, local: int = 50_000, constan
         centre = tuple(map(float, row.v))
         dist = l(p).column(F.col("v"), F.array(*map(F.lit, centre)), dim)
         split = Split(node, centre, found[0].r, fresh, fresh + 1)
-        fresh += 2
-        splits.append(split)
         sides = F.array_compact(F.array(F.when(dist <= c.beta * split.r, F.lit(split.inner)), F.when(dist > split.r, F.lit(split.outer))))
-        moved = own.select(F.explode(sides).alias("node"), "id", "v")
-        member = member.where(F.col("node") != node).unionAll(moved).checkpoint()
-        for r in member.where(F.col("node").isin(split.inner, split.outer)).groupBy("node").count().collect():
-            sizes[r.node] = r["count"]
-            todo.append(r.node)
+        moved = own.select(F.explode(sides).alias("node"), "id", "v").checkpoint()
+        parts = {r.node: r["count"] for r in moved.groupBy("node").count().collect()}
+        if len(parts) < 2 or max(parts.values()) > 0.9 * sizes[node]:
+            continue  # nearly all points would go on to one side: no use in splitting
+        splits.append(split)
+        fresh += 2
+        member = member.where(F.col("node") != node).unionAll(moved)
+        sizes |= parts
+        todo += sorted(parts)
     return member, splits
 
 
