@@ -27,7 +27,7 @@ def is_separator(dist: np.ndarray, r: float, alpha1: float, alpha2: float, beta:
 
 def best_ring(dist: np.ndarray, alpha: float) -> tuple[float, float]:
     """(r, far): the ceil(alpha n)-th smallest and largest distance; a ring of ratio beta exists iff far > beta * r."""
-    k = max(1, math.ceil(alpha * len(dist) - 1e-9))
+    k = max(2, math.ceil(alpha * len(dist) - 1e-9))  # a ball that holds just its centre would leave a query there without a neighbour
     if 2 * k > len(dist):
         return math.inf, 0.0  # more than half inside and more than half outside cannot be
     order = np.partition(dist, (k - 1, len(dist) - k))
@@ -147,12 +147,13 @@ class LocalTree:
         node.kids = [self.build(ids[h], depth + 1) for h in halos] + ([self.build(ids[rest], depth + 1)] if len(rest) else [Node("leaf", depth + 1, ids[rest])])
         return node
 
-    def search(self, q: np.ndarray) -> tuple[int, float]:
-        """(place, distance) of a point within (1 + eps) of the nearest."""
+    def search(self, q: np.ndarray, skip: int = -1) -> tuple[int, float]:
+        """(place, distance) of a point within (1 + eps) of the nearest; the point at place `skip`, the query's own, is left out."""
         best, node = (-1, math.inf), self.root
 
         def offer(ids: np.ndarray) -> None:
             nonlocal best
+            ids = ids[ids != skip]
             if len(ids):
                 dist = distances(self.points[ids], q, self.p)
                 i = int(np.argmin(dist))
@@ -170,7 +171,7 @@ class LocalTree:
                 node = node.kids[0] if away <= self.c.beta / 2 * node.r else node.kids[1]
                 continue
             every = np.concatenate(node.sets)
-            dist = distances(self.points[every], q, self.p)
+            dist = np.where(every == skip, math.inf, distances(self.points[every], q, self.p))
             self.probes += len(every)
             i = int(np.argmin(dist))
             if dist[i] <= node.r / (1 + self.eps):  # inside the smallest rung: the set's halo holds the nearest
@@ -212,6 +213,7 @@ def ring_quantiles(points: DataFrame, alpha: float, metric: Metric, dim: int, ce
 @dataclass(frozen=True)
 class Split:
     node: int
+    centre_id: int
     centre: tuple[float, ...]
     r: float
     inner: int
@@ -239,7 +241,7 @@ def coarse(points: DataFrame, dim: int, eps: float, local: int = 50_000, constan
         row = own.where(F.col("id") == found[0].centre).first()
         centre = tuple(map(float, row.v))
         dist = l(p).column(F.col("v"), F.array(*map(F.lit, centre)), dim)
-        split = Split(node, centre, found[0].r, fresh, fresh + 1)
+        split = Split(node, int(found[0].centre), centre, found[0].r, fresh, fresh + 1)
         sides = F.array_compact(F.array(F.when(dist <= c.beta * split.r, F.lit(split.inner)), F.when(dist > split.r, F.lit(split.outer))))
         moved = own.select(F.explode(sides).alias("node"), "id", "v").checkpoint()
         parts = {r.node: r["count"] for r in moved.groupBy("node").count().collect()}
@@ -254,12 +256,14 @@ def coarse(points: DataFrame, dim: int, eps: float, local: int = 50_000, constan
 
 
 def route(queries: DataFrame, splits: list[Split], dim: int, beta: float, p: float = 2) -> DataFrame:
-    """(qid, qv, node): one node for each query, by the rings on its way down."""
-    node = F.lit(0)
-    out = queries.select("qid", "qv", node.alias("node"))
+    """(qid, qv, node, met): one node for each query, by the rings on its way down, and the nearest centre (dist, id) met there."""
+    out = queries.select("qid", "qv", F.lit(0).alias("node"), F.lit(None).cast("struct<dist:double,id:bigint>").alias("met"))
     for s in splits:  # in the order of their making: parents first
         dist = l(p).column(F.col("qv"), F.array(*map(F.lit, s.centre)), dim)
-        out = out.withColumn("node", F.when(F.col("node") != s.node, F.col("node")).when(dist <= beta / 2 * s.r, F.lit(s.inner)).otherwise(F.lit(s.outer)))
+        here = F.col("node") == s.node
+        seen = F.when(here & (F.col("qid") != s.centre_id), F.struct(dist.alias("dist"), F.lit(s.centre_id).cast("long").alias("id")))
+        side = F.when(~here, F.col("node")).when(dist <= beta / 2 * s.r, F.lit(s.inner)).otherwise(F.lit(s.outer))
+        out = out.select("qid", "qv", side.alias("node"), F.least("met", seen).alias("met"))
     return out
 
 
@@ -269,7 +273,8 @@ def search(queries: DataFrame, points: DataFrame, dim: int, eps: float, constant
     member, splits = coarse(points, dim, eps, local, c, p)
     shares = max(1, -(-points.count() // local))
     dealt = member.withColumn("share", F.pmod(F.xxhash64("id"), F.lit(shares)).cast("int"))
-    asked = route(queries, splits, dim, c.beta, p).withColumn("share", F.explode(F.sequence(F.lit(0), F.lit(shares - 1))))
+    routed = route(queries, splits, dim, c.beta, p)
+    asked = routed.drop("met").withColumn("share", F.explode(F.sequence(F.lit(0), F.lit(shares - 1))))
 
     def run(key, qs: pd.DataFrame, ps: pd.DataFrame) -> pd.DataFrame:
         if not len(qs) or not len(ps):
@@ -277,14 +282,17 @@ def search(queries: DataFrame, points: DataFrame, dim: int, eps: float, constant
         ids = ps["id"].to_numpy(np.int64)
         tree = LocalTree(np.stack(ps["v"].to_numpy()).astype(float), eps, c, leaf, p)
         out = []
+        place = {int(i): k for k, i in enumerate(ids)}
         for qid, qv in zip(qs["qid"], qs["qv"], strict=True):
             tree.probes = 0
-            at, dist = tree.search(np.asarray(qv, float))
-            out.append((qid, ids[at], dist, tree.probes))
+            at, dist = tree.search(np.asarray(qv, float), place.get(int(qid), -1))
+            if at >= 0:
+                out.append((qid, ids[at], dist, tree.probes))
         return pd.DataFrame(out, columns=["qid", "id", "dist", "probes"])
 
     keys = ["node", "share"]
     found = asked.groupBy(*keys).cogroup(dealt.groupBy(*keys)).applyInPandas(run, "qid long, id long, dist double, probes long")
+    found = found.unionAll(routed.where("met IS NOT NULL").select("qid", "met.id", "met.dist", F.lit(1).cast("long")))
     return found.groupBy("qid").agg(F.min(F.struct("dist", "id")).alias("b"), F.sum("probes").alias("probes")).select("qid", F.col("b.id").alias("id"), F.col("b.dist").alias("dist"), "probes")
 
 

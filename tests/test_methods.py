@@ -134,6 +134,9 @@ def test_tree_answers_are_within_the_slack(seed, n, eps):
         at, dist = made.search(q)
         best = tree.distances(pts, q, 2).min()
         assert dist <= (1 + eps) * best + 1e-9 and abs(tree.distances(pts[[at]], q, 2)[0] - dist) < 1e-12
+    for i in range(0, n, 7):  # a point as a query leaves itself out
+        at, dist = made.search(pts[i], i)
+        assert at != i and dist <= (1 + eps) * np.delete(tree.distances(pts, pts[i], 2), i).min() + 1e-9
 
 
 def test_ring_or_cluster():
@@ -160,7 +163,7 @@ def test_distributed_tree(spark):
     rng = np.random.default_rng(9)
     pts = list(enumerate(np.concatenate([rng.normal(size=(150, 2)) * 0.02, rng.normal(size=(250, 2)) * 0.02 + 9])))
     f = frame(spark, pts)
-    q = asked(spark, [(5000 + i, x) for i, (_, x) in enumerate(pts[::40])] + [(6000, [4.0, 4.0])])
+    q = asked(spark, [(5000 + i, x) for i, (_, x) in enumerate(pts[::40])] + [(6000, [4.0, 4.0])] + pts[::50])
     got = tree.search(q, f, 2, 1.0, local=100).join(exact.nearest(q, f, l(2)).withColumnRenamed("dist", "best").select("qid", "best"), "qid")
     assert got.count() == q.count() and got.where("dist > 2 * best + 1e-9").count() == 0
     _, splits = tree.coarse(f, 2, 1.0, local=100)
