@@ -2,11 +2,12 @@
 
 Each of `permutations` linear permutations of the shingle hashes is evaluated once and gives two values, its minimum and
 its maximum, both equal for two sets with the probability of their resemblance. Bands of `rows` values make bucket keys.
-Sets that are equal are met by digest first, and only one document of each goes on. Links are looked for in rounds that
+Sets that are equal are met by digest first, and only one document of each goes on. Links are looked for in steps that
 never emit all pairs of a bucket: first every document is held against the first of its buckets that it meets most often;
-then, in buckets that still hold several components, against members chosen anew each round; once few cross-component
-pairs are left, all of them are tried. A pair is a candidate if it shares `shared` bands; of pairs at the threshold of 0.8
-the default of 51 bands of 5 values misses 4 in 10^8. Every link is confirmed on the full sets.
+then, in buckets that still hold several components, against members chosen anew each turn. What cross-component pairs are
+then left are all looked at: pairs of small buckets by a join, those of larger ones inside tasks, which give only links.
+Every link is confirmed on the full sets. Of pairs at the threshold of 0.8 the default of 64 bands of 8 values misses
+8 in a million, and fast fewer above it.
 
 A document's set: distinct sequences of `shingle` words; with fewer words, all of them as one; without words (or text)
 the set is empty and linked with nothing. Rows with a null doc_id are linked with nothing; rows that share a doc_id and a
@@ -16,6 +17,7 @@ set share a component.
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -24,7 +26,7 @@ from .common import byte_texts, discard, empty_text, map_text, stored
 from .substring import WORDS, Hashes, joined, sequences
 
 LOWER = bytes(c + 32 if 65 <= c < 91 else c for c in range(256))
-PERMUTATIONS, ROWS, SHARED = 128, 5, 2
+PERMUTATIONS, ROWS = 256, 8
 
 
 def shingles(text: bytes, size: int, hashes: Hashes) -> np.ndarray:
@@ -134,85 +136,135 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 class _Linker:
+    """The links found so far: components, pairs that were tried, and the rows of buckets that still hold several components."""
+
     def __init__(self, rows: DataFrame, sets: DataFrame, percent: int) -> None:
         self.rows, self.sets, self.percent = rows, sets, percent
-        self.labels, self.tried = None, None
+        self.labels, self.tried, self.fresh = None, None, True
 
-    def labelled(self) -> DataFrame:
-        """key, id, comp of the bucket rows."""
+    def narrow(self) -> int:
+        """Keep rows (key, id, n, comp, size) of buckets with several components; the number of their cross-component pairs."""
         if self.labels is None:
-            return self.rows.withColumn("comp", F.col("id"))
-        return self.rows.join(self.labels, "id", "left").select("key", "id", F.coalesce("comp", "id").alias("comp"))
-
-    def mixed(self) -> tuple[DataFrame, int]:
-        """The rows of buckets with several components, and how many cross-component pairs they hold."""
-        rows = self.labelled()
-        per = rows.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("n"))
-        sums = per.groupBy("key").agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("n")).alias("q"), F.count(F.lit(1)).alias("k")).where("k > 1")
-        sums = stored(sums.select("key", (F.col("n") * F.col("n") - F.col("q")).alias("p")), "mixed")
+            rows = self.rows.select("key", "id", "n", F.col("id").alias("comp"))
+        else:
+            rows = self.rows.select("key", "id", "n").join(self.labels, "id", "left").select("key", "id", "n", F.coalesce("comp", "id").alias("comp"))
+        per = rows.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("k"), F.min("n").alias("lo"), F.max("n").alias("hi"))
+        sums = per.groupBy("key").agg(F.sum("k").alias("size"), F.sum(F.col("k") * F.col("k")).alias("q"), F.count(F.lit(1)).alias("comps"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+        sums = sums.where((F.col("comps") > 1) & ((F.col("size") > 2) | (100 * F.col("lo") >= self.percent * F.col("hi"))))
+        sums = stored(sums.select("key", "size", (F.col("size") * F.col("size") - F.col("q")).alias("p")), "mixed")
         total = sums.agg(F.sum("p")).first()[0] or 0
-        return rows.join(sums.select("key"), "key"), total // 2
+        old, self.rows = self.rows, stored(rows.join(sums.select("key", "size"), "key"), "rows")
+        discard(old)
+        discard(sums)
+        return total // 2
 
-    def link(self, pairs: DataFrame) -> int:
-        """Confirm pairs (a, b), merge components; the number of pairs tried."""
+    def link(self, pairs: DataFrame) -> None:
+        """Confirm those of the pairs (a, b) that were not tried before, and merge components."""
         if self.tried is not None:
             pairs = pairs.join(self.tried, ["a", "b"], "left_anti")
         pairs = stored(pairs.select("a", "b"), "pairs")
-        n = pairs.count()
         self.tried = pairs if self.tried is None else self.tried.unionAll(pairs)
-        if not n:
-            return 0
-        good = stored(confirmed(pairs, self.sets, self.percent), "links")
+        self.merge(stored(confirmed(pairs, self.sets, self.percent), "links"))
+
+    def merge(self, good: DataFrame) -> None:
         if self.labels is None:
             self.labels = stored(components(good), "labels")
-            return n
+            return
         of = lambda c: self.labels.select(F.col("id").alias(c), F.col("comp").alias(f"c{c}"))
         raised = good.join(of("a"), "a", "left").join(of("b"), "b", "left").select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b")).where("a <> b")
         merged = components(raised).select(F.col("id").alias("comp"), F.col("comp").alias("top"))
         alone = merged.select(F.col("comp").alias("id"), F.col("comp")).join(self.labels, "id", "left_anti")
         self.labels = stored(self.labels.unionAll(alone.select("id", "comp")).join(merged, "comp", "left").select("id", F.coalesce("top", "comp").alias("comp")), "labels")
-        return n
+
+    def star(self, turn: int, tries: int = 3) -> None:
+        """Every document against members of its buckets chosen by a hash of this turn: of each other component the `tries` met most."""
+        heads = self.rows.groupBy("key").agg(F.min_by(F.struct(F.col("id").alias("c"), F.col("comp").alias("cc"), F.col("n").alias("m")), F.xxhash64("id", F.lit(turn))).alias("h"))
+        met = self.rows.join(stored(heads.select("key", "h.c", "h.cc", "h.m"), "heads"), "key").where("comp <> cc").where(100 * F.least("n", "m") >= self.percent * F.greatest("n", "m"))
+        met = met.groupBy("id", "cc", "c").agg(F.count(F.lit(1)).alias("k"))  # a document has as many rows here as bands at most
+        met = met.groupBy("id", "cc").agg(F.slice(F.sort_array(F.collect_list(F.struct("k", "c")), asc=False), 1, tries).alias("cs"))
+        self.link(met.select("id", F.explode("cs").alias("x")).select(*_pair("id", "x.c")).distinct())
+
+    def small(self, most: int) -> None:
+        """All cross-component pairs of buckets of at most `most` documents."""
+        rows = self.rows.where(F.col("size") <= most)
+        x, y = rows.alias("x"), rows.alias("y")
+        alike = 100 * F.least("x.n", "y.n") >= self.percent * F.greatest("x.n", "y.n")
+        self.link(x.join(y, F.expr("x.key = y.key AND x.id < y.id AND x.comp <> y.comp")).where(alike).select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct())
+
+    def large(self, most: int, chunk: int = 1024) -> None:
+        """The cross-component links of larger buckets, on full sets inside tasks. A bucket of several chunks is taken as
+        pairs of chunks, so that no task holds more than two."""
+        rows = self.rows.where(F.col("size") > most).withColumn("chunks", F.ceil(F.col("size") / chunk).cast("int")).withColumn("own", F.pmod(F.xxhash64("id"), F.col("chunks")).cast("int"))
+        other = F.explode(F.transform(F.sequence(F.lit(0), F.col("chunks") - 1), lambda j: F.struct(F.least(j, F.col("own")).alias("i"), F.greatest(j, F.col("own")).alias("j"))))
+        spread = rows.withColumn("part", other).select("key", "part", "own", "id", "comp")
+        percent = self.percent
+
+        def run(pdf: pd.DataFrame) -> pd.DataFrame:
+            found = cross_links(pdf["id"].tolist(), pdf["comp"].tolist(), [np.frombuffer(x, np.uint64) for x in pdf["items"]], percent)
+            return pd.DataFrame(found, columns=["a", "b"], dtype="int64")
+
+        held = spread.join(self.sets.withColumnRenamed("doc_id", "id"), "id")
+        self.merge(stored(held.groupBy("key", "part").applyInPandas(run, "a long, b long").distinct(), "links"))
+
+
+def cross_links(ids: list[int], comps: list[int], sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """Links that join the components of a few documents as far as any links do."""
+    top = {c: c for c in comps}
+
+    def root(c: int) -> int:
+        while top[c] != c:
+            top[c] = top[top[c]]
+            c = top[c]
+        return c
+
+    sizes = np.array([len(s) for s in sets])
+    flat, starts = np.concatenate(sets), np.cumsum(sizes) - sizes
+    often = {c: comps.count(c) for c in top}
+    most = max(often, key=often.get)
+    out = []
+    for i in sorted(range(len(ids)), key=lambda i: comps[i] == most):  # those of the largest component are met by the others
+        if comps[i] == most and len(top) > 1 and i:
+            break
+        roots = np.array([root(c) for c in comps])
+        own = sets[i]
+        spot = np.minimum(np.searchsorted(own, flat), len(own) - 1)
+        shared = np.add.reduceat((own[spot] == flat).astype(np.int64), starts)
+        good = (100 * shared >= percent * (sizes + len(own) - shared)) & (roots != root(comps[i]))
+        for j in np.flatnonzero(good).tolist():
+            if root(comps[j]) != root(comps[i]):
+                top[max(root(comps[i]), root(comps[j]))] = min(root(comps[i]), root(comps[j]))
+                out.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
+    return out
 
 
 def _pair(x, y):
     return F.least(x, y).alias("a"), F.greatest(x, y).alias("b")
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 2, percent: int = 80, permutations: int = PERMUTATIONS, rows: int = ROWS, shared: int = SHARED, most_rounds: int = 12) -> DataFrame:
+def near_duplicates(docs: DataFrame, shingle: int = 2, percent: int = 80, permutations: int = PERMUTATIONS, rows: int = ROWS, turns: int = 2, few: int = 8) -> DataFrame:
     """doc_id, n_shingles, component_id, kept."""
     profile = stored(_profile(docs, shingle, permutations, rows), "profile")
-    firsts = stored(profile.where("doc_id IS NOT NULL AND digest IS NOT NULL").groupBy("digest").agg(F.min_by(F.struct("doc_id", "keys"), "doc_id").alias("f")).select("digest", F.col("f.doc_id").alias("id"), F.col("f.keys").alias("keys")), "firsts")
-    spread = firsts.select("id", F.explode("keys").alias("key"))
-    busy = spread.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("id").alias("c")).where("n > 1")
-    busy = stored(busy, "busy")  # by itself, so that the join can split the rows of a full bucket
-    met = stored(spread.join(busy.select("key", "c"), "key").select("key", "id", "c"), "buckets")
-    bucket_rows = met.select("key", "id")
+    firsts = profile.where("doc_id IS NOT NULL AND digest IS NOT NULL").groupBy("digest").agg(F.min_by(F.struct("doc_id", "n_shingles", "keys"), "doc_id").alias("f"))
+    firsts = stored(firsts.select("digest", F.col("f.doc_id").alias("id"), F.col("f.n_shingles").cast("int").alias("n"), F.col("f.keys").alias("keys")), "firsts")
+    spread = firsts.select("id", "n", F.explode("keys").alias("key"))
+    busy = spread.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.min(F.struct("id", "n")).alias("f"), F.max("n").alias("hi"), F.min("n").alias("lo")).where("size > 1")
+    busy = busy.where((F.col("size") > 2) | (100 * F.col("lo") >= percent * F.col("hi")))
+    busy = stored(busy.select("key", F.col("f.id").alias("c"), F.col("f.n").alias("m")), "busy")  # by itself, so that the join can split the rows of a full bucket
+    met = stored(spread.join(busy, "key").select("key", "id", "n", "c", "m"), "buckets")
+    discard(busy)
     involved = met.select(F.col("id").alias("doc_id")).distinct()
     sets = stored(_sets(empty_text(docs).join(involved, "doc_id", "left_semi").dropDuplicates(["doc_id"]), shingle), "sets")
-    size = firsts.count()
-    linker = _Linker(bucket_rows, sets, percent)
-    best = lambda rows, by: rows.groupBy("id", *by, "c").agg(F.count(F.lit(1)).alias("n")).groupBy("id", *by).agg(F.max_by("c", F.struct("n", -F.col("c"))).alias("c"))
-    linker.link(best(met.where("id <> c"), []).select(*_pair("id", "c")).distinct())
-    for turn in range(1, most_rounds + 1):
-        mixed, left = linker.mixed()
-        if not left:
-            break
-        if left <= 4 * size or turn == most_rounds:
-            x, y = mixed.alias("x"), mixed.alias("y")
-            pairs = x.join(y, F.expr("x.key = y.key AND x.id < y.id AND x.comp <> y.comp")).groupBy(F.col("x.id").alias("a"), F.col("y.id").alias("b")).agg(F.count(F.lit(1)).alias("n"))
-            linker.link(pairs.where(F.col("n") >= shared))
-            break
-        heads = mixed.groupBy("key").agg(F.min_by(F.struct(F.col("id").alias("c"), F.col("comp").alias("cc")), F.xxhash64("id", F.lit(turn))).alias("h")).select("key", "h.c", "h.cc")
-        tries = mixed.join(heads, "key").where("comp <> cc").select("id", "c", "cc")
-        if linker.tried is not None:
-            done = linker.tried
-            tries = tries.withColumns({"a": F.least("id", "c"), "b": F.greatest("id", "c")}).join(done, ["a", "b"], "left_anti")
-        if not linker.link(best(tries, ["cc"]).select(*_pair("id", "c")).distinct()):
-            continue
-    ids = firsts.select("digest", "id")
-    if linker.labels is not None:
-        ids = ids.join(linker.labels, "id", "left").select("digest", F.coalesce("comp", "id").alias("comp"))
-    else:
-        ids = ids.select("digest", F.col("id").alias("comp"))
+    linker = _Linker(met, sets, percent)
+    alike = 100 * F.least("n", "m") >= percent * F.greatest("n", "m")
+    first = met.where("id <> c").where(alike).groupBy("id", "c").agg(F.count(F.lit(1)).alias("k")).groupBy("id").agg(F.max_by("c", F.struct("k", -F.col("c"))).alias("c"))
+    linker.link(first.select(*_pair("id", "c")).distinct())
+    for turn in range(turns):
+        if linker.narrow():
+            linker.star(turn)
+    if linker.narrow():
+        linker.small(few)
+        if linker.narrow() and linker.rows.where(F.col("size") > few).limit(1).count():
+            linker.large(few)
+    ids = firsts.select("digest", "id").join(linker.labels, "id", "left").select("digest", F.coalesce("comp", "id").alias("comp"))
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("comp", "doc_id")).alias("component_id")
     return profile.select("doc_id", "n_shingles", "digest").join(ids, "digest", "left").select("doc_id", "n_shingles", component).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
