@@ -62,8 +62,8 @@ class Model:
         return logits / logits.sum(axis=1, keepdims=True)
 
 
-def train(rows: list[tuple[str, str]], seed: int = 7, piece: int = 400, pieces: int = 6, epochs: int = 4, rate: float = 4.0) -> Model:
-    """rows: (text, language). The pieces of every fifth document calibrate."""
+def train(rows: list[tuple[str, str]], seed: int = 7, piece: int = 400, pieces: int = 6, least_steps: int = 800, rate: float = 4.0) -> Model:
+    """rows: (text, language). The pieces of every fifth document calibrate. Four passes, or more for few pieces."""
     languages = sorted({lang for _, lang in rows})
     rng = np.random.default_rng(seed)
     learn, hold = [], []
@@ -78,7 +78,9 @@ def train(rows: list[tuple[str, str]], seed: int = 7, piece: int = 400, pieces:
     feats = [np.concatenate([subwords(np.frombuffer(d, np.uint8), s) for s in SUBWORDS]) for d, _ in learn]
     marks = np.array([k for _, k in learn])
     batch = 32
-    steps, step = epochs * -(-len(learn) // batch), 0
+    each = max(1, -(-len(learn) // batch))
+    epochs = max(4, -(-least_steps // each))
+    steps, step = epochs * each, 0
     for _ in range(epochs):
         order = rng.permutation(len(learn))
         for a in range(0, len(order), batch):

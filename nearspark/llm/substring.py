@@ -210,7 +210,7 @@ def deduplicate(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, batches
     profile = stored(_profile(docs, window, gram), "profile")
     first = profile.where("doc_id IS NOT NULL").groupBy("sha").agg(F.min("doc_id").alias("first_id"))
     meta = stored(profile.select("doc_id", "n_words", "sha").join(first, "sha", "left"), "meta")
-    cuts = profile.approxQuantile("doc_id", [k / batches for k in range(1, batches)], 0.01)
+    cuts = profile.approxQuantile("doc_id", [k / batches for k in range(1, batches)], 0.01) if batches > 1 else []
     originals = meta.where("doc_id = first_id").select("doc_id").distinct()
     postings = profile.join(originals, "doc_id", "left_semi").dropDuplicates(["doc_id", "sha"]).select("doc_id", F.explode("fps").alias("fp")).select("fp", "doc_id")
     index, again = LogIndex(fanout), None
