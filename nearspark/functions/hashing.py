@@ -46,7 +46,7 @@ def bit_key(v: Column, bits: tuple[tuple[int, int], ...]) -> Column:
 
 
 #: Beyond so many bits the plan grows long; the same signatures then come from an Arrow kernel.
-INLINE = 600
+INLINE = 200
 
 
 def bit_signatures(points: DataFrame, draw: BitDraw) -> DataFrame:

@@ -220,7 +220,7 @@ class Split:
     outer: int
 
 
-def coarse(points: DataFrame, dim: int, eps: float, local: int = 50_000, constants: TreeConstants | None = None, p: float = 2, most: int = 256) -> tuple[DataFrame, list[Split]]:
+def coarse(points: DataFrame, dim: int, eps: float, local: int = 4_000, constants: TreeConstants | None = None, p: float = 2, most: int = 256) -> tuple[DataFrame, list[Split]]:
     """(member (node, id, v), splits): rings over nodes that are larger than a task may hold, breadth first.
 
     A node without a ring stays whole; its members are dealt to tasks at random, which keeps the answer exact within the
@@ -267,7 +267,7 @@ def route(queries: DataFrame, splits: list[Split], dim: int, beta: float, p: flo
     return out
 
 
-def search(queries: DataFrame, points: DataFrame, dim: int, eps: float, constants: TreeConstants | None = None, leaf: int = 16, local: int = 50_000, p: float = 2) -> DataFrame:
+def search(queries: DataFrame, points: DataFrame, dim: int, eps: float, constants: TreeConstants | None = None, leaf: int = 16, local: int = 4_000, p: float = 2) -> DataFrame:
     """(qid, id, dist, probes): a point within (1 + eps) of the nearest other point, by the tree."""
     c = constants or tree_constants(1 << 20, eps, "practical")
     member, splits = coarse(points, dim, eps, local, c, p)
@@ -296,7 +296,7 @@ def search(queries: DataFrame, points: DataFrame, dim: int, eps: float, constant
     return found.groupBy("qid").agg(F.min(F.struct("dist", "id")).alias("b"), F.sum("probes").alias("probes")).select("qid", F.col("b.id").alias("id"), F.col("b.dist").alias("dist"), "probes")
 
 
-def stats(points: DataFrame, dim: int, eps: float, constants: TreeConstants | None = None, leaf: int = 16, local: int = 50_000, p: float = 2) -> DataFrame:
+def stats(points: DataFrame, dim: int, eps: float, constants: TreeConstants | None = None, leaf: int = 16, local: int = 4_000, p: float = 2) -> DataFrame:
     """(node, share, n, nodes, rings, covers, depth, entries, stored) of the trees of all tasks."""
     c = constants or tree_constants(1 << 20, eps, "practical")
     member, _ = coarse(points, dim, eps, local, c, p)
