@@ -41,5 +41,7 @@ def duck(sf):
 
 def rows_of(frame, columns):
     """Sorted rows as text, floats rounded."""
-    show = lambda x: "-" if x is None or x != x else f"{float(x):.5f}" if isinstance(x, (int, float)) and not isinstance(x, bool) else str(x)
+    import pandas as pd
+
+    show = lambda x: "-" if pd.isna(x) else f"{float(x):.5f}" if isinstance(x, (int, float)) and not isinstance(x, bool) else str(x)
     return sorted(tuple(show(x) for x in row) for row in frame[columns].astype(object).itertuples(index=False, name=None))

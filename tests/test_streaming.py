@@ -38,11 +38,12 @@ def test_dedup_and_late(spark, folder, tmp_path):
     assert drained(S.deduplicated(S.events(spark, twice, SCHEMA, 10), ["event_id"]), "once", "append").count() == base.count()
     late = str(tmp_path / "late")
     base.orderBy("ts").coalesce(1).write.parquet(late)
-    first = base.agg(F.min("ts")).first()[0]
+    first, last = base.agg(F.min("ts"), F.max("ts")).first()
     import time
 
-    time.sleep(1.1)  # the later file is read second
-    spark.createDataFrame([(10**9, first, 1, "late", 0.0, "{}")], SCHEMA).coalesce(1).write.mode("append").parquet(late)
+    for ts, kind in ((last, "end"), (first, "late")):  # lateness is judged by the watermark that the batch before worked with
+        time.sleep(1.1)  # later files are read later
+        spark.createDataFrame([(10**9, ts, 1, kind, 0.0, "{}")], SCHEMA).coalesce(1).write.mode("append").parquet(late)
     got = drained(S.tumbling(S.events(spark, late, SCHEMA, 1)), "late", "append")
     assert got.where("event_type = 'late'").count() == 0
 
