@@ -73,8 +73,27 @@ def probe(query_signatures: DataFrame, index: DataFrame) -> DataFrame:
 
 
 def verify(candidates: DataFrame, queries: DataFrame, points: DataFrame, metric: Metric, dim: int) -> DataFrame:
-    """(qid, id, votes, dist): candidates with their true distances."""
-    return candidates.join(points.select("id", "v"), "id").join(queries.select("qid", "qv"), "qid").select("qid", "id", "votes", metric.column(F.col("v"), F.col("qv"), dim).alias("dist"))
+    """(qid, id, votes, dist): candidates with their true distances.
+
+    Written out, a distance of many coordinates becomes a method too long to be compiled to machine code; a kernel on whole
+    Arrow batches is then many times faster.
+    """
+    both = candidates.join(points.select("id", "v"), "id").join(queries.select("qid", "qv"), "qid").select("qid", "id", "votes", "v", "qv")
+    if metric.name != "lp" or dim <= 16:
+        return both.select("qid", "id", "votes", metric.column(F.col("v"), F.col("qv"), dim).alias("dist"))
+    p = metric.p
+
+    def run(batches):
+        import pyarrow as pa
+
+        from .exact import distances
+
+        for batch in batches:
+            if batch.num_rows:
+                v, qv = (batch.column(c).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1).astype(float) for c in ("v", "qv"))
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("qid", "id", "votes")), pa.array(distances(v, qv, p))], names=["qid", "id", "votes", "dist"])
+
+    return both.mapInArrow(run, "qid long, id long, votes long, dist double")
 
 
 def answer(queries: DataFrame, verified: DataFrame, metric: Metric, r2: float | None = None) -> DataFrame:

@@ -66,8 +66,8 @@ d AS MATERIALIZED (SELECT c.*, CAST({l1_sql('q.v', 'p.v')} AS DOUBLE) AS dist FR
 
 #: Thresholds of a histogram bin that the fixed draws look at, in percent.
 HIST_RANGES = ((1, 12),) * 64
-HIST_SPEC = index.IndexSpec("bits", 96, 6, 101, None, HIST_RANGES)
-HIST_DRAW = draw_bits(list(HIST_RANGES), 96, 6, 101)
+HIST_SPEC = index.IndexSpec("bits", 192, 6, 101, None, HIST_RANGES)
+HIST_DRAW = draw_bits(list(HIST_RANGES), 192, 6, 101)
 
 
 def _hist(spark, sf_dir):
@@ -94,12 +94,12 @@ def hist_lsh_vote(spark, sf_dir):
     return index.vote(index.probe(HIST_SPEC.signatures(index.as_points(queries)), index.build(points, HIST_SPEC)))
 
 
-@query(candidates_sql(HIST, "hist", HIST_DRAW) + ", n AS (SELECT count(*) AS n, count_if(id % 20 = 0) AS q FROM hist) SELECT * FROM (SELECT 'entries' AS metric, CAST(n * 6 AS DOUBLE) AS value FROM n UNION ALL SELECT 'hash_evaluations', CAST(q * 96 * 6 AS DOUBLE) FROM n UNION ALL SELECT 'distances', CAST((SELECT count(*) FROM c) AS DOUBLE) UNION ALL SELECT 'distances_per_query', round((SELECT count(*) FROM c) / q, 6) FROM n)")
+@query(candidates_sql(HIST, "hist", HIST_DRAW) + ", n AS (SELECT count(*) AS n, count_if(id % 20 = 0) AS q FROM hist) SELECT * FROM (SELECT 'entries' AS metric, CAST(n * 6 AS DOUBLE) AS value FROM n UNION ALL SELECT 'hash_evaluations', CAST(q * 192 * 6 AS DOUBLE) FROM n UNION ALL SELECT 'distances', CAST((SELECT count(*) FROM c) AS DOUBLE) UNION ALL SELECT 'distances_per_query', round((SELECT count(*) FROM c) / q, 6) FROM n)")
 def hist_lsh_cost(spark, sf_dir):
     queries, points = _hist(spark, sf_dir)
     built = index.build(points, HIST_SPEC)
     found = index.probe(HIST_SPEC.signatures(index.as_points(queries)), built)
-    rows = measures.space(built).where("metric = 'entries'").unionAll(measures.hash_evaluations(96, 6, queries)).unionAll(measures.distance_count(found, queries))
+    rows = measures.space(built).where("metric = 'entries'").unionAll(measures.hash_evaluations(192, 6, queries)).unionAll(measures.distance_count(found, queries))
     return rows.withColumn("value", F.round("value", 6))
 
 
@@ -113,7 +113,7 @@ def hist_error_by_l(spark, sf_dir):
     truth = exact.nearest(queries, points, l(1))
     sigs = HIST_SPEC.signatures(points)
     shared = sigs.where("id % 20 = 0").withColumnRenamed("id", "qid").join(sigs, ["tbl", "key"]).where("qid <> id").groupBy("qid", "id").agg(F.min("tbl").alias("first"), F.count(F.lit(1)).alias("votes"))
-    dist = shared.join(points.select("id", "v"), "id").join(queries, "qid").select("qid", "first", lp(F.col("v"), F.col("qv"), 1, 64).alias("dist"))
+    dist = index.verify(shared.select("qid", "id", F.col("first").cast("long").alias("votes")), queries, points, l(1), 64).withColumnRenamed("votes", "first")
     per = dist.groupBy("qid").agg(*[F.min(F.when(F.col("first") < n, F.col("dist"))).alias(f"f{n}") for n in (1, 2, 4, 6)])
     both = truth.select("qid", F.col("dist").alias("best")).join(per, "qid", "left")
     rows = both.select("best", F.explode(F.array(*[F.struct(F.lit(n).alias("l"), F.col(f"f{n}").alias("f")) for n in (1, 2, 4, 6)])).alias("x")).select("best", "x.l", "x.f")
