@@ -1,7 +1,8 @@
 """Document quality from weak labels.
 
-Overlapping heuristic labellers vote good, bad or nothing on every document; one of them counts words and stems that a
-bounded sample of rows labelled toxic has far more often than others. The labellers of one defect overlap; for each defect
+Overlapping heuristic labellers vote good, bad or nothing on every document; two of them count words and stems that a
+bounded sample of rows labelled toxic has far more often than others: hardly used elsewhere, so that two are enough, or used
+elsewhere now and then, so that their share of the words counts. The labellers of one defect overlap; for each defect
 expectation-maximisation over the counts of all vote patterns of the whole corpus estimates their accuracies and how common
 the defect is, without any true label. A document's label is the posterior chance that it has none of the defects; on the documents with the smallest hash of doc_id, `sample` of them at most, these
 labels train a linear scorer over hashed features, which then judges every whole text by itself.
@@ -14,6 +15,7 @@ from __future__ import annotations
 
 import re
 import zlib
+from collections import Counter
 from dataclasses import dataclass
 from functools import cache
 
@@ -48,34 +50,42 @@ class Measures:
     digits: float  # digits among characters
     rude: int  # words of abuse
     foul: int  # words of the induced lexicon
+    taint: int  # words of its wider part
     mean: float  # characters per word
     plain: float  # words of letters, with one mark after them at most
 
 
+@dataclass(frozen=True)
+class Lexicon:
+    strong: frozenset = frozenset()
+    wide: frozenset = frozenset()
+
+
 class Abuse(dict):
-    """Word -> 1 for the induced lexicon, 2^20 for the fixed words of abuse, 0 for others."""
+    """Word -> its counts in three fields of 32 bits: wider part of the lexicon, the lexicon, fixed words of abuse."""
 
-    def __init__(self, lexicon: frozenset) -> None:
+    def __init__(self, lexicon: Lexicon) -> None:
         super().__init__()
         self.lexicon = lexicon
 
     def __missing__(self, w: str) -> int:
-        n = (1 << 20) * (w in RUDE) + (w in self.lexicon or any(w[:k] + "*" in self.lexicon for k in STEMS))
+        own = {w, *(w[:k] + "*" for k in STEMS)}
+        n = (not own.isdisjoint(self.lexicon.wide)) + ((not own.isdisjoint(self.lexicon.strong)) << 32) + ((w in RUDE) << 64)
         if len(self) < 200_000 and len(w) <= 32:
             self[w] = n
         return n
 
 
 @cache
-def abuse(lexicon: frozenset) -> Abuse:
+def abuse(lexicon: Lexicon) -> Abuse:
     return Abuse(lexicon)
 
 
-def measure(text: str, lexicon: frozenset = frozenset()) -> Measures:
+def measure(text: str, lexicon: Lexicon = Lexicon()) -> Measures:
     words = text.split()
     n = len(words)
     if not n:
-        return Measures(0, 0, 0, 0, 0, 0, 1, 0, 0, 0, 0, 0, 1)
+        return Measures(0, 0, 0, 0, 0, 0, 1, 0, 0, 0, 0, 0, 0, 1)
     long = [w for w in words if len(w) > 1]
     lines = [x for x in text.split("\n") if x]
     found = sum(map(abuse(lexicon).__getitem__, WORD.findall(text.lower())))
@@ -89,8 +99,9 @@ def measure(text: str, lexicon: frozenset = frozenset()) -> Measures:
         len(set(words)) / n,
         1 - len(set(lines)) / len(lines) if lines else 0,
         sum(map(text.count, "0123456789")) / len(text),
-        found >> 20,
-        found & 0xFFFFF,
+        found >> 64,
+        found >> 32 & 0xFFFFFFFF,
+        found & 0xFFFFFFFF,
         len(text) / n,
         len(PLAIN.findall(text)) / n,
     )
@@ -100,9 +111,14 @@ def _band(x: float, good: float, bad: float) -> int:
     return GOOD if x <= good else BAD if x >= bad else NONE
 
 
+def _listed(n: int, bad: int, taint: int) -> int:
+    """Bad from so many words of a list on; that none is there speaks for a text only if the wider list is silent too."""
+    return BAD if n >= bad else NONE if n or taint else GOOD
+
+
 #: The labellers of each defect, by their places in votes().
-DEFECTS = {"shouting": (0, 1), "symbols": (2, 3), "tables": (4, 3), "repetition": (5, 6, 7), "numbers": (8, 9), "abuse": (10, 11)}
-LABELLERS = 12
+DEFECTS = {"shouting": (0, 1), "symbols": (2, 3), "tables": (4, 3), "repetition": (5, 6, 7), "numbers": (8, 9), "abuse": (10, 11, 12)}
+LABELLERS = 13
 
 
 def votes(m: Measures) -> list[int]:
@@ -120,8 +136,9 @@ def votes(m: Measures) -> list[int]:
         NONE if short else _band(1 - m.fresh, 0.6, 0.9),
         _band(m.digits, 0.15, 0.4),
         NONE if short else GOOD if 2 <= m.mean <= 15 else BAD,
-        _band(m.rude, 0, 1),
-        _band(m.foul, 0, 2),
+        _listed(m.rude, 1, m.taint),
+        _listed(m.foul, 2, m.taint),
+        _band(m.taint / m.words, 0.005, 0.01 if m.taint > 1 else 2),
     ]
 
 
@@ -184,6 +201,7 @@ def features(m: Measures) -> list[int]:
         "digits": int(m.digits * 20),
         "rude": min(m.rude, 3),
         "foul": min(m.foul, 4),
+        "taint": min(m.taint, 1) if m.taint < 2 else 2 + int(min(m.taint / m.words, 0.05) * 200),
         "plain": int(m.plain * 20) if m.words >= 12 else -1,
         "mean": min(20, int(m.mean)) if m.words >= 12 else -1,
     }
@@ -195,7 +213,7 @@ class Scorer:
     weights: np.ndarray
     bias: float
     defects: dict
-    lexicon: frozenset
+    lexicon: Lexicon
 
     def score(self, text: str) -> float:
         """Chance that the document is good; empty ones are not judged."""
@@ -218,32 +236,50 @@ def train(rows: list[list[int]], labels: np.ndarray, seed: int = 5, epochs: int
     return weights, bias
 
 
-def terms(text: str) -> set[str]:
-    """Distinct words, and their stems of a few letters marked by a star."""
-    out = set(WORD.findall(text.lower()))
-    return out | {w[:k] + "*" for w in out for k in STEMS if len(w) > k}
+def terms(text: str) -> Counter:
+    """How often each word occurs, and each stem of a few letters, marked by a star; all words together under ''."""
+    found = Counter(WORD.findall(text.lower()))
+    out = found + Counter({"": found.total()})
+    for w, n in found.items():
+        out.update({w[:k] + "*": n for k in STEMS if len(w) > k})
+    return out
 
 
-def induced_lexicon(docs: DataFrame, labels: DataFrame, sample: int = 4000, support: int = 8, ratio: float = 100.0, most: int = 2000) -> frozenset:
-    """Terms in at least `support` toxic documents of a sample of labelled rows and `ratio` times as frequent there."""
+def induced_lexicon(docs: DataFrame, labels: DataFrame, sample: int = 4000, support: int = 8, strong: float = 100.0, wide: float = 40.0, most: int = 2000) -> Lexicon:
+    """Terms in at least `support` toxic documents of a sample of labelled rows.
+
+    Strong ones are in a share of toxic documents `strong` times that of others; wide ones make up a share of all words there
+    that is `wide` times the share elsewhere.
+    """
     some = labels.where("toxic IS NOT NULL AND doc_id IS NOT NULL").select(F.col("doc_id").alias("id"), "toxic").dropDuplicates(["id"]).orderBy(F.xxhash64("id"), "id").limit(sample)
     some = stored(some, "labelled")
     rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(some), F.col("doc_id") == F.col("id")).select("text", F.col("toxic").cast("long").alias("toxic"))
 
     def make():
-        return lambda batch: {"toxic": batch.column("toxic"), "terms": [sorted(terms(t)) for t in texts(batch)]}
-
-    found = map_text(rows, "toxic long, terms array<string>", make).select("toxic", F.explode("terms").alias("term")).groupBy("term").agg(F.count_if(F.col("toxic") == 1).alias("t"), F.count_if(F.col("toxic") != 1).alias("c"))
-    bad, good = some.agg(F.count_if(F.col("toxic") == 1), F.count_if(F.col("toxic") != 1)).first()
-    if not bad or not good:
-        return frozenset()
-    kept = found.where((F.col("t") >= support) & (F.col("t") / bad >= ratio * (F.col("c") + 0.5) / good)).orderBy(F.desc("t"), "term").limit(most)
-    return frozenset(r.term for r in kept.collect())
+        return lambda batch: {"toxic": batch.column("toxic"), "terms": [sorted(terms(t).items()) for t in texts(batch)]}
+
+    toxic, clean = F.col("toxic") == 1, F.col("toxic") != 1
+    found = map_text(rows, "toxic long, terms map<string, long>", make).select("toxic", F.explode("terms").alias("term", "n")).groupBy("term")
+    found = found.agg(F.count_if(toxic).alias("t"), F.count_if(clean).alias("c"), F.sum(F.when(toxic, F.col("n")).otherwise(0)).alias("tn"), F.sum(F.when(clean, F.col("n")).otherwise(0)).alias("cn"))
+    found = stored(found.where((F.col("t") >= support) | (F.col("term") == "")), "terms")
+    whole = found.where("term = ''").first()
+    if not whole or not whole.tn or not whole.cn:
+        return Lexicon()
+
+    def chosen(rate):
+        return frozenset(r.term for r in found.where(rate & (F.col("t") >= support) & (F.col("term") != "")).orderBy(F.desc("t"), "term").limit(most).collect())
+
+    out = Lexicon(
+        chosen(F.col("t") / whole.t >= strong * (F.col("c") + 0.5) / whole.c),
+        chosen(F.col("tn") / whole.tn >= wide * (F.col("cn") + 0.5) / whole.cn),
+    )
+    discard(found)
+    return out
 
 
 def fit(docs: DataFrame, labels: DataFrame | None = None, sample: int = 6000) -> Scorer:
     """Pattern counts cover all documents; the scorer learns from `sample` rows at most, half of them with a bad vote."""
-    lexicon = induced_lexicon(docs, labels) if labels is not None else frozenset()
+    lexicon = induced_lexicon(docs, labels) if labels is not None else Lexicon()
 
     def make():
         def kernel(batch):
@@ -254,7 +290,7 @@ def fit(docs: DataFrame, labels: DataFrame | None = None, sample: int = 6000) ->
 
     rows = docs.select(F.coalesce("text", F.lit("")).alias("text"), F.xxhash64("doc_id").alias("h"))
     judged = stored(map_text(rows, "pattern string, features array<int>, h long", make), "votes")
-    patterns = {r.pattern: r.n for r in judged.groupBy("pattern").agg(F.count(F.lit(1)).alias("n")).collect()}  # 3^12 at most
+    patterns = {r.pattern: r.n for r in judged.groupBy("pattern").agg(F.count(F.lit(1)).alias("n")).collect()}  # 3^13 at most
     if not patterns:
         return Scorer(np.zeros(BUCKETS), 2.0, {}, lexicon)
     model = estimate(patterns)
