@@ -62,7 +62,7 @@ def cut(batch: pa.RecordBatch, column: str, limit: int = SLICE_BYTES) -> Iterato
         yield batch.slice(start)
 
 
-def map_text(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], dict]], column: str = "text") -> DataFrame:
+def map_text(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], dict]], column: str = "text", limit: int = SLICE_BYTES) -> DataFrame:
     """mapInArrow over slices of bounded size. make() runs once a task and gives the function from a slice to columns."""
     fields = df.sparkSession.createDataFrame([], schema).schema
     from pyspark.sql.pandas.types import to_arrow_schema
@@ -72,7 +72,7 @@ def map_text(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordB
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kernel = make()
         for batch in batches:
-            for part in cut(batch, column):
+            for part in cut(batch, column, limit):
                 out = kernel(part)
                 yield pa.RecordBatch.from_arrays([pa.array(out[f.name], type=f.type) for f in arrow], schema=arrow)
                 del out, part

@@ -17,7 +17,7 @@ import re
 import zlib
 from collections import Counter
 from dataclasses import dataclass
-from functools import cache
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -76,7 +76,7 @@ class Abuse(dict):
         return n
 
 
-@cache
+@lru_cache(1)  # waiting workers keep no lexicon of an earlier fit
 def abuse(lexicon: Lexicon) -> Abuse:
     return Abuse(lexicon)
 
@@ -256,12 +256,19 @@ def induced_lexicon(docs: DataFrame, labels: DataFrame, sample: int = 4000, supp
     rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(some), F.col("doc_id") == F.col("id")).select("text", F.col("toxic").cast("long").alias("toxic"))
 
     def make():
-        return lambda batch: {"toxic": batch.column("toxic"), "terms": [sorted(terms(t).items()) for t in texts(batch)]}
+        def kernel(batch):
+            n = {"t": Counter(), "c": Counter(), "tn": Counter(), "cn": Counter()}
+            for toxic, text in zip(batch.column("toxic").to_pylist(), texts(batch), strict=True):
+                own, side = terms(text), "t" if toxic == 1 else "c"
+                n[side].update(own.keys())
+                n[side + "n"].update(own)
+            every = sorted(n["t"].keys() | n["c"].keys())
+            return {"term": every} | {k: [v[w] for w in every] for k, v in n.items()}
+
+        return kernel
 
-    toxic, clean = F.col("toxic") == 1, F.col("toxic") != 1
-    found = map_text(rows, "toxic long, terms map<string, long>", make).select("toxic", F.explode("terms").alias("term", "n")).groupBy("term")
-    found = found.agg(F.count_if(toxic).alias("t"), F.count_if(clean).alias("c"), F.sum(F.when(toxic, F.col("n")).otherwise(0)).alias("tn"), F.sum(F.when(clean, F.col("n")).otherwise(0)).alias("cn"))
-    found = stored(found.where((F.col("t") >= support) | (F.col("term") == "")), "terms")
+    found = map_text(rows, "term string, t long, c long, tn long, cn long", make, limit=1 << 20).groupBy("term").agg(*(F.sum(k).alias(k) for k in ("t", "c", "tn", "cn")))
+    found = stored(found.where((F.col("t") >= support) | (F.col("term") == "")).coalesce(8), "terms")
     whole = found.where("term = ''").first()
     if not whole or not whole.tn or not whole.cn:
         return Lexicon()
