@@ -289,6 +289,67 @@ def test_main_text(spark):
     assert wrappers.main_text(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+CLASHING = "h host term toxic features pattern component_id kept score keep spans n_words n_hit start length sequence_id held_out lang_pred item_id mark hit".split()
+ODD = [None, "", " \n", "tie tie tie", "tie tie tie", "password = hunter2abc", prose(40, 8), prose(40, 8), "long " * 30_000]
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    """Nulls in every column, repeated rows, ties, empty and long texts, columns named as the operators name theirs."""
+    from pyspark.sql import functions as F
+
+    frame = docs(spark, ODD).unionAll(docs(spark, ODD[3:5], 3))
+    frame = frame.unionAll(spark.createDataFrame([(None,) * len(frame.columns), (None, "no id", *(None,) * (len(frame.columns) - 2))], frame.schema))
+    return frame.select("*", *(F.lit("x").alias(c) for c in CLASHING))
+
+
+@pytest.mark.parametrize("name", ["minhash", "langid", "tokens", "substring", "packing", "decontam", "quality", "secrets"])
+def test_every_odd_row_has_a_result(spark, odd, name):
+    bench = spark.createDataFrame([(1, "tie tie tie", "x"), (2, None, None), (None, "", "x")], "item_id long, text string, doc_id string")
+    labels = spark.createDataFrame([(3, None, 1, "x"), (3, 1, 1, "x"), (4, 0, None, None), (None, 1, 1, "x"), (4, 0, 0, "x")], "doc_id long, quality int, toxic int, text string")
+    runs = {
+        "minhash": minhash.near_duplicates,
+        "langid": lambda d: langid.identify(d, langid.learned(d)),
+        "tokens": tokens.count_tokens,
+        "substring": substring.deduplicate,
+        "packing": packing.pack,
+        "decontam": lambda d: decontam.contamination(d, bench),
+        "quality": lambda d: quality.score(d, quality.fit(d, labels)),
+        "secrets": secrets.scan_secrets,
+    }
+    ids = lambda rows: sorted((-1 if r.doc_id is None else r.doc_id) for r in rows)
+    want, got = odd.select("doc_id").collect(), runs[name](odd).collect()
+    if name == "packing":  # one row a piece
+        assert sum(r.start == 0 for r in got) == len(want) and set(ids(got)) == set(ids(want))
+    else:
+        assert ids(got) == ids(want)
+    empty = runs[name](odd.limit(0))
+    assert empty.count() == 0 and empty.columns == runs[name](odd).columns
+
+
+def test_stages_on_odd_rows(spark, odd, sf):
+    import corpus_pipeline as P
+
+    for _, stage in P.STAGES[:-1]:
+        after = stage(spark, odd, sf)
+        assert after.columns == odd.columns and 0 < after.count() <= odd.count()
+        assert stage(spark, odd.limit(0), sf).count() == 0
+
+
+def test_share_of_suspect_stems(spark):
+    """Toxic texts of stems that clean ones hold now and then: only their share tells them apart."""
+    rng = random.Random(9)
+    plain = [a + b + c for a in "bdk" for b in "aeiou" for c in "lmnrt"]
+    make = lambda share: " ".join(f"grum{rng.choice('abcdefgh')}{rng.choice('abcdefgh')}" if rng.random() < share else rng.choice(plain) for _ in range(150))
+    toxic = [int(i % 8 == 0) for i in range(400)]
+    frame = docs(spark, [make(0.06 if t else 0.0005) for t in toxic])
+    labels = spark.createDataFrame([(i, 1, t) for i, t in enumerate(toxic[:200])], "doc_id long, quality int, toxic int")
+    scorer = quality.fit(frame, labels)
+    assert "grum*" in scorer.lexicon.wide
+    got = {r.doc_id: r.keep for r in quality.score(frame, scorer).collect()}
+    assert [got[i] for i in range(200, 400)] == [not t for t in toxic[200:]]
+
+
 def test_pipeline(spark, sf):
     import corpus_pipeline as P
 
