@@ -1,10 +1,10 @@
 """Main text of web pages by wrapper induction.
 
-For each host a few pages, those with the smallest hash of page_id, are parsed and aligned pairwise by simple tree matching.
-Nodes whose text is the same on the pages become template, the others are slots; the wrapper of the host is the place of the
-container with most slot text, and the texts that are constant inside it. Every page of the host is then read with it: the
-first node at the wrapper's place, without template texts and without menus, headers, footers, sidebars, notices, adverts,
-forms, scripts, styles and reader comments. Pages without the place, or of hosts without a wrapper, use their own best container.
+The trees of all pages of a host are matched from the root down: nodes match where the names on their way from the root are
+the same, among all children and on every page. The wrapper of a host is its template, the texts that more than half of its
+pages hold at matching nodes; the rest are slots. Every page is then read with it: all its text in page order, without the
+template and without menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles and reader comments.
+Pages count by their text outside those parts, so equal ones count once; a host of one page has no template.
 
 Null or empty html gives an empty text, a null url is a host of its own, every row gives one row; repeated rows change nothing.
 """
@@ -12,11 +12,11 @@ Null or empty html gives an empty text, a null url is a host of its own, every r
 from __future__ import annotations
 
 import html as entities
-import json
 import re
 from functools import lru_cache
+from hashlib import blake2b
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import map_text, stored
@@ -26,7 +26,6 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 RAW = "script|style|noscript|template|textarea|title|svg|iframe|object|math"
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr img picture source".split())
 SKIP = frozenset("nav header footer aside form dialog menu button select option fieldset canvas audio video head".split())
-CONTAINERS = frozenset("html body article main section div td table tbody tr".split())
 CLOSES = {"p": {"p"}, "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 ENDS_P = frozenset("address article aside blockquote div dl fieldset footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul".split())
 SCOPES = frozenset("ul ol dl table select div section article body html td".split())
@@ -101,176 +100,83 @@ def clean(raw: str) -> str:
     return " ".join((entities.unescape(raw) if "&" in raw else raw).split())
 
 
-def blocks(node: Node) -> list[tuple[Node, str]]:
-    """(block, text) in page order, without noise; a block's own text is cut where blocks inside it begin."""
-    out: list[tuple[Node, str]] = []
-    todo: list[tuple] = [(node, iter(node.kids), [])]
+def _step(way: bytes, name: str) -> bytes:
+    return blake2b(way + name.encode("utf-8", "surrogatepass"), digest_size=16).digest()
+
+
+def blocks(root: Node) -> list[tuple[bytes, str]]:
+    """(place, text) in page order, without noise; a block's own text is cut where blocks inside it begin. The place is a
+    digest of the names on the way from the root."""
+    out: list[tuple[bytes, str]] = []
+    todo: list[tuple] = [(bytes(16), iter(root.kids), [])]
     while todo:
-        now, kids, held = todo[-1]
+        way, kids, held = todo[-1]
         for kid in kids:
             if isinstance(kid, str):
                 held.append(kid)
             elif not kid.noise:
                 if held and (text := clean("".join(held))):
-                    out.append((now, text))
+                    out.append((way, text))
                 held.clear()
-                todo.append((kid, iter(kid.kids), []))
+                todo.append((_step(way, kid.name), iter(kid.kids), []))
                 break
             elif kid.tag in INLINE:
                 held.append(" ")
             else:
                 if held and (text := clean("".join(held))):
-                    out.append((now, text))
+                    out.append((way, text))
                 held.clear()
         else:
             todo.pop()
             if held and (text := clean("".join(held))):
-                out.append((now, text))
+                out.append((way, text))
     return out
 
 
-def mass(node: Node) -> int:
-    return sum(len(t) for _, t in blocks(node))
-
-
-def align(a: Node, b: Node, pairs: list[tuple[Node, Node]], limit: int = 400) -> None:
-    """Simple tree matching: equal roots, then the largest matching of their children in order, level by level."""
-    todo = [(a, b)]
-    while todo:
-        x, y = todo.pop()
-        pairs.append((x, y))
-        xs, ys = ([k for k in n.kids if not isinstance(k, str)][:limit] for n in (x, y))
-        best = [[0] * (len(ys) + 1) for _ in range(len(xs) + 1)]
-        score = lambda p, q: _weight(p, q) if p.name == q.name else 0
-        grid = [[score(p, q) for q in ys] for p in xs]
-        for i in range(len(xs)):
-            for j in range(len(ys)):
-                best[i + 1][j + 1] = max(best[i][j + 1], best[i + 1][j], best[i][j] + grid[i][j])
-        i, j = len(xs), len(ys)
-        while i and j:
-            if best[i][j] == best[i - 1][j]:
-                i -= 1
-            elif best[i][j] == best[i][j - 1]:
-                j -= 1
-            else:
-                i, j = i - 1, j - 1
-                todo.append((xs[i], ys[j]))
-
-
-def _weight(p: Node, q: Node) -> int:
-    """A bound of the number of nodes that two equal roots share, from their children's names."""
-    names = [k.name for k in q.kids if not isinstance(k, str)]
-    shared = 0
-    for k in p.kids:
-        if not isinstance(k, str) and k.name in names:
-            names.remove(k.name)
-            shared += 1
-    return 1 + shared
+def keyed(page: str) -> list[tuple[str, str]]:
+    """(key, text) of the blocks; the key stands for place and text."""
+    return [(_step(way, text).hex(), text) for way, text in blocks(parse(page))]
 
 
-def paths(root: Node) -> dict[int, tuple[str, ...]]:
-    out, todo = {}, [(root, ())]
-    while todo:
-        node, path = todo.pop()
-        out[id(node)] = path
-        todo += [(k, (*path, k.name)) for k in node.kids if not isinstance(k, str)]
-    return out
-
-
-def best_container(root: Node, slots: dict[int, int]) -> Node:
-    """Downwards from the root while one container below holds at least four fifths of the slot text."""
-    total: dict[int, int] = {}
-    order, todo = [], [root]
-    while todo:
-        node = todo.pop()
-        order.append(node)
-        todo += [k for k in node.kids if not isinstance(k, str) and not k.noise]
-    for node in reversed(order):
-        total[id(node)] = slots.get(id(node), 0) + sum(total[id(k)] for k in node.kids if not isinstance(k, str) and not k.noise)
-    now = root
-    while True:
-        below = [k for k in now.kids if not isinstance(k, str) and not k.noise and k.tag in CONTAINERS]
-        top = max(below, key=lambda k: total[id(k)], default=None)
-        if top is None or total[id(top)] < 0.8 * total[id(now)] or not total[id(top)]:
-            return now
-        now = top
-
-
-def induce(pages: list[str]) -> dict:
-    """The wrapper of a host: the container's path, and the texts at paths inside it that are constant on all pages."""
-    trees = [parse(p) for p in dict.fromkeys(pages)]
-    base = trees[0]
-    same: dict[int, int] = {}
-    own = {id(n): t for n, t in blocks(base)}
-    for other in trees[1:]:
-        pairs: list[tuple[Node, Node]] = []
-        align(base, other, pairs)
-        texts: dict[int, set[str]] = {}
-        for n, t in blocks(other):
-            texts.setdefault(id(n), set()).add(t)
-        for x, y in pairs:
-            if id(x) in own and own[id(x)] in texts.get(id(y), ()):
-                same[id(x)] = same.get(id(x), 0) + 1
-    fixed = {k for k, n in same.items() if n == len(trees) - 1}
-    slots: dict[int, int] = {}
-    for n, t in blocks(base):
-        if id(n) not in fixed:
-            slots[id(n)] = slots.get(id(n), 0) + len(t)
-    root = best_container(base, slots)
-    where = paths(base)
-    template = sorted({("/".join(where[id(n)]), t) for n, t in blocks(root) if id(n) in fixed}) if len(trees) >= 4 else []
-    return {"path": list(where[id(root)]), "template": template}
-
-
-def extract(page: str, wrapper: dict | None) -> str:
-    root = parse(page)
-    node = root
-    for name in wrapper["path"] if wrapper else ():
-        node = next((k for k in node.kids if not isinstance(k, str) and k.name == name), None)
-        if node is None:
-            break
-    if wrapper is None or node is None or not wrapper["path"]:
-        found: dict[int, int] = {}
-        for n, t in blocks(root):
-            found[id(n)] = found.get(id(n), 0) + len(t)
-        node = best_container(root, found)
-    out = blocks(node)
-    if wrapper and wrapper["template"]:
-        drop, where = {tuple(x) for x in wrapper["template"]}, paths(root)
-        out = [(n, t) for n, t in out if ("/".join(where[id(n)]), t) not in drop]
-    return "\n".join(t for _, t in out)
+def extract(page: str, template: frozenset[str]) -> str:
+    return "\n".join(text for key, text in keyed(page) if key not in template)
 
 
 @lru_cache(4096)
-def _wrapper(text: str) -> dict:
-    return json.loads(text)
+def _template(keys: str | None) -> frozenset[str]:
+    return frozenset(keys.split(",")) if keys else frozenset()
 
 
-def wrappers(pages: DataFrame, per_host: int = 8, longest: int = 400_000) -> DataFrame:
-    """host, wrapper: induced from at most per_host pages of each host, those of at most `longest` characters."""
-    rows = pages.select("host", "page_id", F.xxhash64("page_id").alias("h")).where(F.length("html").between(1, longest))
-    some = Window.partitionBy("host").orderBy("h", "page_id")
-    chosen = stored(rows.withColumn("n", F.row_number().over(some)).where(F.col("n") <= per_host).select("host", "page_id").distinct(), "sample")
-    sample = pages.select("host", "page_id", "html").join(chosen, ["host", "page_id"], "left_semi")
+def templates(pages: DataFrame) -> DataFrame:
+    """host, template: the keys that more than half of the host's distinct pages hold, of all pages."""
 
-    def make(pdf):
-        import pandas as pd
+    def make():
+        def kernel(batch):
+            seen: set[tuple] = set()
+            for host, page in zip(batch.column("host").to_pylist(), batch.column("html").to_pylist(), strict=True):
+                if keys := [key for key, _ in keyed(page)]:
+                    own = blake2b("".join(keys).encode(), digest_size=16).digest()
+                    seen |= {(host, own, key) for key in keys} | {(host, own, "")}  # the empty key counts the pages
+            return dict(zip(("host", "page", "key"), zip(*seen, strict=True), strict=True)) if seen else {"host": [], "page": [], "key": []}
 
-        pdf = pdf.drop_duplicates("page_id").sort_values("page_id")
-        return pd.DataFrame({"host": [pdf["host"].iloc[0]], "wrapper": [json.dumps(induce(pdf["html"].tolist()))]})
+        return kernel
 
-    return stored(sample.groupBy("host").applyInPandas(make, "host string, wrapper string"), "wrappers")
+    seen = map_text(pages.select("host", "html"), "host string, page binary, key string", make, "html").distinct()
+    counts = stored(seen.groupBy("host", "key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "counts")
+    total = counts.where("key = ''").select("host", F.col("n").alias("pages"))
+    held = counts.where("key <> ''").join(total, "host").where("2 * n > pages")
+    return stored(held.groupBy("host").agg(F.array_join(F.array_sort(F.collect_list("key")), ",").alias("template")), "templates")
 
 
-def main_text(pages: DataFrame, per_host: int = 8) -> DataFrame:
+def main_text(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars."""
     host = F.coalesce(F.lower(F.regexp_extract("url", r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1)), F.lit(""))
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", F.coalesce("html", F.lit("")).alias("html"), host.alias("host"))
-    joined = rows.join(wrappers(rows, per_host), "host", "left").select("page_id", "url", "html", "wrapper")
+    joined = rows.join(templates(rows), "host", "left").select("page_id", "url", "html", "template")
 
     def make():
         def kernel(batch):
-            found = [extract(p, _wrapper(w) if w else None) for p, w in zip(batch.column("html").to_pylist(), batch.column("wrapper").to_pylist(), strict=True)]
+            found = [extract(p, _template(t)) for p, t in zip(batch.column("html").to_pylist(), batch.column("template").to_pylist(), strict=True)]
             return {"page_id": batch.column("page_id"), "url": batch.column("url"), "text": found, "n_chars": [len(t) for t in found]}
 
         return kernel

@@ -289,6 +289,19 @@ def test_main_text(spark):
     assert wrappers.main_text(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
 
+def page_texts(spark, pages):
+    rows = [(i, f"https://{host}/{i}", page) for i, (host, page) in enumerate(pages)]
+    return [r.text for r in wrappers.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).orderBy("page_id").collect()]
+
+
+def test_main_text_beside_the_largest_part(spark):
+    """Heading and lead stay beside a section with most of the text, and so does a second section of the same name."""
+    page = "<body><article><h1>Head {i}</h1><p>Lead {i}</p><section class=s><p>{long}</p></section><section class=s><p>Second {i}</p></section></article></body>"
+    for n in (1, 3, 6):
+        got = page_texts(spark, [("a.org", page.format(i=i, long=f"text {i} " * 100)) for i in range(n)])
+        assert got == [f"Head {i}\nLead {i}\n{(f'text {i} ' * 100).strip()}\nSecond {i}" for i in range(n)]
+
+
 CLASHING = "h host term toxic features pattern component_id kept score keep spans n_words n_hit start length sequence_id held_out lang_pred item_id mark hit".split()
 ODD = [None, "", " \n", "tie tie tie", "tie tie tie", "password = hunter2abc", prose(40, 8), prose(40, 8), "long " * 30_000]
 
