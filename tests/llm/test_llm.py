@@ -302,6 +302,19 @@ def test_main_text_beside_the_largest_part(spark):
         assert got == [f"Head {i}\nLead {i}\n{(f'text {i} ' * 100).strip()}\nSecond {i}" for i in range(n)]
 
 
+def test_main_text_template_of_all_pages(spark):
+    """Template goes after 400 children, on hosts of two or three pages, and though other layouts are among the pages."""
+    flat = lambda i: "<body>" + "".join(f"<p>{i} line {k}</p>" for k in range(450)) + "<p>Call us</p></body>"
+    got = page_texts(spark, [("long.org", flat(i)) for i in range(5)])
+    assert [t.split("\n")[-1] for t in got] == [f"{i} line 449" for i in range(5)]
+    short = "<body><p>Own {i}</p><p>Call us</p></body>"
+    assert page_texts(spark, [("two.org", short.format(i=i)) for i in range(2)] + [("one.org", short.format(i=9))]) == ["Own 0", "Own 1", "Own 9\nCall us"]
+    mixed_up = [("m.org", short.format(i=i)) for i in range(20)] + [("m.org", f"<body><div>Other {i}</div></body>") for i in range(12)]
+    assert page_texts(spark, mixed_up) == [f"Own {i}" for i in range(20)] + [f"Other {i}" for i in range(12)]
+    again = [("r.org", short.format(i=0) + f"<nav>{k}</nav>") for k in range(3)]  # pages of the same text are one page
+    assert page_texts(spark, again) == ["Own 0\nCall us"] * 3
+
+
 CLASHING = "h host term toxic features pattern component_id kept score keep spans n_words n_hit start length sequence_id held_out lang_pred item_id mark hit".split()
 ODD = [None, "", " \n", "tie tie tie", "tie tie tie", "password = hunter2abc", prose(40, 8), prose(40, 8), "long " * 30_000]
 
