@@ -259,6 +259,17 @@ def emb_lsh_nn(spark, sf_dir):
     return index.locate(queries, points, EMB_SPEC, HAMMING, 64)
 
 
+#: Shorter keys and more tables than EMB_SPEC: these points lie so evenly that nine tenths of the nearest need half of all pairs.
+EMB_WIDE = index.IndexSpec("bits", 10, 48, 202, None, EMB_RANGES)
+
+
+@query(candidates_sql(EMBQ, "embq", draw_bits(list(EMB_RANGES), 10, 48, 202)) + ", r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS n FROM d) SELECT h.id AS qid, r.id IS NOT NULL AS hit, r.id, r.dist FROM embq h LEFT JOIN r ON r.qid = h.id AND n = 1 WHERE h.id % 20 = 0")
+def emb_lsh_nn_wide(spark, sf_dir):
+    """As emb_lsh_nn, at a setting whose measured recall is above 0.9 (emb_nn_recall)."""
+    queries, points = P.split(P.emb_q(spark, sf_dir))
+    return index.locate(queries, points, EMB_WIDE, HAMMING, 64)
+
+
 @query(candidates_sql(EMBQ, "embq", EMB_DRAW) + " SELECT 'hit' AS metric, count(*) AS value FROM (SELECT DISTINCT qid FROM d WHERE dist <= 100)")
 def emb_waves(spark, sf_dir):
     """Tables probed in waves of three; a query with an answer within 100 probes no more. The answered are those of a full probe."""
@@ -268,27 +279,45 @@ def emb_waves(spark, sf_dir):
 
 
 _LADDER = ladder.plan(64.0, 160.0, 0.35, index.IndexSpec("bits", 14, 6, 303, None, EMB_RANGES), [16, 12, 9, 7])
+_LADDER_WIDE = ladder.plan(64.0, 160.0, 0.35, index.IndexSpec("bits", 14, 48, 303, None, EMB_RANGES), [16, 10, 9, 7])
 
 
-def _ladder_sql() -> str:
+def _ladder_sql(plan: ladder.Ladder) -> str:
     parts, names = [], []
-    for i, spec in enumerate(_LADDER.specs):
+    for i, spec in enumerate(plan.specs):
         draw = draw_bits(list(EMB_RANGES), spec.k, spec.l, spec.seed)
         parts.append(keys_sql("embq", draw).replace("k AS", f"k{i} AS", 1))
         names.append(f"SELECT {i} AS level, * FROM k{i}")
     return f"""WITH {EMBQ}, {', '.join(parts)}, k AS ({' UNION ALL '.join(names)}),
 c AS (SELECT DISTINCT x.id AS qid, y.id, level FROM k x JOIN k y USING (level, tbl, key) WHERE x.id % 20 = 0 AND x.id <> y.id),
 d AS (SELECT c.*, CAST({l1_sql('q.v', 'p.v')} AS DOUBLE) AS dist FROM c JOIN embq q ON q.id = c.qid JOIN embq p ON p.id = c.id),
-r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY level, dist, id) AS n FROM d WHERE dist <= {_LADDER.r0} * pow({1 + _LADDER.eps}, level + 1))
+r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY level, dist, id) AS n FROM d WHERE dist <= {plan.r0} * pow({1 + plan.eps}, level + 1))
 SELECT h.id AS qid, r.id IS NOT NULL AS hit, r.id, r.dist, CAST(r.level AS INTEGER) AS level FROM embq h LEFT JOIN r ON r.qid = h.id AND n = 1 WHERE h.id % 20 = 0"""
 
 
-@query(_ladder_sql())
+@query(_ladder_sql(_LADDER))
 def emb_ladder_nn(spark, sf_dir):
     queries, points = P.split(P.emb_q(spark, sf_dir))
     return ladder.search(queries, points, _LADDER, HAMMING, 64, "onepass")
 
 
+@query(_ladder_sql(_LADDER_WIDE))
+def emb_ladder_nn_wide(spark, sf_dir):
+    """As emb_ladder_nn, at a setting whose measured recall is above 0.9 (emb_nn_recall)."""
+    queries, points = P.split(P.emb_q(spark, sf_dir))
+    return ladder.search(queries, points, _LADDER_WIDE, HAMMING, 64, "onepass")
+
+
+@query()
+def emb_nn_recall(spark, sf_dir):
+    """Recall of the true nearest neighbour, against all points, of the indexes and ladders over embeddings."""
+    truth, out = exact.nearest(*P.split(P.emb_q(spark, sf_dir)), HAMMING), None
+    for name in (emb_lsh_nn, emb_lsh_nn_wide, emb_ladder_nn, emb_ladder_nn_wide):
+        one = measures.recall(name(spark, sf_dir).where("hit"), truth).select(F.lit(name.__name__).alias("query"), "metric", "value")
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
 @query()
 def emb_ladder_binary(spark, sf_dir):
     queries, points = P.split(P.emb_q(spark, sf_dir))

@@ -11,6 +11,7 @@ from nearspark.functions import embed, hashing, params
 from nearspark.functions.metrics import l
 from nearspark.operators import cluster, exact, grid, index, ladder, measures, sets, tree
 from nearspark.plans import costmodel
+from nearspark.plans.queries import vectors as V
 from nearspark.sources import io, points
 
 
@@ -261,3 +262,8 @@ def test_formats(spark, tmp_path, kind):
     rows = spark.createDataFrame([(1, "a", 0.5), (2, None, -1.0)], "id long, s string, x double")
     io.write_as(rows, str(tmp_path / kind), kind)
     assert sorted(map(tuple, io.read_as(spark, str(tmp_path / kind), kind, "id long, s string, x double").collect()), key=str) == sorted(map(tuple, rows.collect()), key=str)
+
+
+def test_recall_of_embedding_indexes(spark, sf):
+    found = {r.query: r.value for r in V.emb_nn_recall(spark, sf).where("metric = 'recall'").collect()}
+    assert found["emb_lsh_nn_wide"] >= 0.9 and found["emb_ladder_nn_wide"] >= 0.9 and len(found) == 4
