@@ -216,8 +216,8 @@ def pivot_within(queries: DataFrame, points: DataFrame, r: float, metric: Metric
 
 def hamming_within(queries: DataFrame, codes: DataFrame, bits: int, r: int) -> DataFrame:
     """(qid, id, dist) of codes (id, code: 0/1 array as bigint) within Hamming distance r < bits: of r + 1 blocks of bits one agrees."""
-    width = -(-bits // (r + 1))
-    parts = lambda c: F.array(*[F.struct(F.lit(i).alias("blk"), F.shiftright(c, i * width).bitwiseAND(F.lit((1 << width) - 1)).alias("bits")) for i in range(-(-bits // width))])
+    edges = [i * bits // (r + 1) for i in range(r + 2)]
+    parts = lambda c: F.array(*[F.struct(F.lit(i).alias("blk"), F.shiftright(c, a).bitwiseAND(F.lit((1 << (b - a)) - 1)).alias("bits")) for i, (a, b) in enumerate(zip(edges, edges[1:], strict=False))])
     left = queries.select("qid", "qcode", F.explode(parts(F.col("qcode"))).alias("p")).select("qid", "qcode", "p.*")
     right = codes.select("id", "code", F.explode(parts(F.col("code"))).alias("p")).select("id", "code", "p.*")
     pairs = left.join(right, ["blk", "bits"]).where("qid <> id").select("qid", "id", F.bit_count(F.col("code").bitwiseXOR(F.col("qcode"))).cast("long").alias("dist")).distinct()

@@ -9,7 +9,7 @@ from hypothesis import strategies as st
 
 from nearspark.functions import embed, hashing, params
 from nearspark.functions.metrics import l
-from nearspark.operators import cluster, exact, grid, index, ladder, measures, sets, tree
+from nearspark.operators import baselines, cluster, exact, grid, index, ladder, measures, sets, tree
 from nearspark.plans import costmodel
 from nearspark.plans.queries import vectors as V
 from nearspark.sources import io, points
@@ -267,3 +267,11 @@ def test_formats(spark, tmp_path, kind):
 def test_recall_of_embedding_indexes(spark, sf):
     found = {r.query: r.value for r in V.emb_nn_recall(spark, sf).where("metric = 'recall'").collect()}
     assert found["emb_lsh_nn_wide"] >= 0.9 and found["emb_ladder_nn_wide"] >= 0.9 and len(found) == 4
+
+
+def test_hamming_within_spread_bits(spark):
+    """Codes that differ in each of 16 equal blocks, or in 17 evenly spread bits, are within 17."""
+    wide = sum(1 << 4 * i for i in range(16))
+    codes = spark.createDataFrame([(1, 0), (2, wide), (3, wide | 2), (4, (1 << 62) - 1), (5, wide | 6)], "id long, code long")
+    got = baselines.hamming_within(codes.where("id = 1").selectExpr("id AS qid", "code AS qcode"), codes, 62, 17)
+    assert sorted((r.id, r.dist) for r in got.collect()) == [(2, 16), (3, 17)]
