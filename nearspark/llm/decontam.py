@@ -46,18 +46,25 @@ class Suffixes:
 
 
 class Tests:
-    """The benchmark's windows: `window` consecutive words, or all words of a shorter item."""
+    """The benchmark's windows: `window` consecutive words, or all words of a shorter item. With `placed`, also where each
+    window stands: words of all items are numbered on, with a gap after each item."""
 
-    def __init__(self, items: list[tuple], window: int) -> None:
+    def __init__(self, items: list[tuple], window: int, placed: bool = False) -> None:
         self.vocabulary: dict[bytes, int] = {}
         self.depth = window
         owners: dict[tuple, set] = defaultdict(set)
+        stands: dict[tuple, list[int]] = defaultdict(list)
+        self.names, self.begin = [str(item) for item, _ in items], [0]
         for item, text in items:
             found = words((text or "").encode())
             ids = [self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in found]
             for i in range(max(1, len(ids) - window + 1) if ids else 0):
                 owners[tuple(ids[i : i + window])].add(item)
+                if placed:
+                    stands[tuple(ids[i : i + window])].append(self.begin[-1] + i)
+            self.begin.append(self.begin[-1] + len(ids) + 1)
         self.windows = list(owners)
+        self.stands = [np.array(stands[w], np.int64) for w in self.windows] if placed else []
         self.owners = [sorted(map(str, owners[w])) for w in self.windows]
         self.sizes = np.array([len(w) for w in self.windows], np.int64)
         pad = lambda w, fill: np.array(list(w) + [fill] * (window - len(w)), ">u4").tobytes()
@@ -83,24 +90,29 @@ class Tests:
             at = at[self.bits[j][self.mixed(ids[at[:, None] + np.arange(j + 1)])]]
         return at
 
-    def search(self, shard: list[list[bytes]]) -> tuple[list[list[tuple[int, int]]], list[set[str]]]:
-        """Per document of the shard: its hit stretches (from, to) of words, merged, and the items whose windows occur."""
+    def found(self, shard: list[list[bytes]]) -> tuple[np.ndarray, int, np.ndarray, np.ndarray]:
+        """(first word of each document, words in all, place of each hit, its window): each place at which a window occurs."""
         sizes = np.array([len(w) for w in shard], np.int64)
         starts = np.concatenate([[0], np.cumsum(sizes + 1)])  # a 0 after each document: no window crosses it
         ids = np.zeros(int(starts[-1]), np.int32)
         for s, found in zip(starts.tolist(), shard, strict=False):
             ids[s : s + len(found)] = np.fromiter(map(self.vocabulary.get, found, repeat(0)), np.int32, len(found))
-        hits: list[list[tuple[int, int]]] = [[] for _ in shard]
-        items: list[set[str]] = [set() for _ in shard]
         if not self.windows:
-            return hits, items
+            return starts, len(ids), np.zeros(0, np.int64), np.zeros(0, np.int64)
         array = Suffixes(ids, self.depth, self.begins)
         lo, hi = array.ranges(self.low, self.high)
         which = np.repeat(np.arange(len(lo)), hi - lo)
+        at = array.at[np.repeat(lo, hi - lo) + np.arange(len(which)) - np.repeat(np.cumsum(hi - lo) - (hi - lo), hi - lo)]
+        return starts, len(ids), at, which
+
+    def search(self, shard: list[list[bytes]]) -> tuple[list[list[tuple[int, int]]], list[set[str]]]:
+        """Per document of the shard: its hit stretches (from, to) of words, merged, and the items whose windows occur."""
+        hits: list[list[tuple[int, int]]] = [[] for _ in shard]
+        items: list[set[str]] = [set() for _ in shard]
+        starts, n, at, which = self.found(shard)
         if not len(which):
             return hits, items
-        at = array.at[np.repeat(lo, hi - lo) + np.arange(len(which)) - np.repeat(np.cumsum(hi - lo) - (hi - lo), hi - lo)]
-        cover = np.zeros(len(ids) + 1, np.int64)
+        cover = np.zeros(n + 1, np.int64)
         np.add.at(cover, at, 1)
         np.add.at(cover, at + self.sizes[which], -1)
         edge = np.diff(np.concatenate([[0], (np.cumsum(cover) > 0).astype(np.int8)]))
@@ -114,14 +126,33 @@ class Tests:
         return hits, items
 
     def longest(self, shard: list[list[bytes]]) -> list[tuple[str, int, int, int]]:
-        """(item, length, document of the shard, word) of the longest verbatim match of each item, at least one window long."""
-        best: dict[str, tuple[int, int, int]] = {}
-        hits, items = self.search(shard)
-        for d, stretch in enumerate(hits):
-            for a, b in stretch:
-                for item in items[d]:
-                    best[item] = max(best.get(item, (0, 0, 0)), (b - a, -d, -a))
-        return [(item, n, -d, -a) for item, (n, d, a) in sorted(best.items())]
+        """(item, length, document of the shard, word) of the longest run of words that each item and a document share, at
+        least one window long. Windows that follow one another in both text and item make one run; needs `placed`."""
+        best = np.zeros(len(self.names), np.int64)
+        where = np.zeros((len(self.names), 2), np.int64)
+        starts, _, at, which = self.found(shard)
+        order = np.lexsort((which, at))
+        begin, ended, runs, last = np.array(self.begin), np.zeros(0, np.int64), np.zeros(0, np.int64), -2
+        for place, w in zip(at[order].tolist(), which[order].tolist(), strict=True):
+            stands, size = self.stands[w], int(self.sizes[w])
+            run = np.ones(len(stands), np.int64)
+            if size == self.depth:  # one such window a place; a shorter one is its whole item and goes no farther
+                if place == last + 1:
+                    i = np.minimum(np.searchsorted(ended, stands - 1), len(ended) - 1)
+                    run += np.where(ended[i] == stands - 1, runs[i], 0)
+                ended, runs, last = stands, run, place
+            row = np.searchsorted(begin, stands, side="right") - 1
+            length = run + size - 1
+            more = np.flatnonzero(length > best[row])
+            more = more[np.argsort(length[more], kind="stable")]  # the longest of an item is written last
+            d = int(np.searchsorted(starts, place, side="right")) - 1
+            best[row[more]] = length[more]
+            where[row[more]] = np.column_stack([np.full(len(more), d), place - starts[d] - run[more] + 1])
+        out: dict[str, tuple[int, int, int]] = {}
+        for row in np.flatnonzero(best).tolist():
+            d, a = where[row].tolist()
+            out[self.names[row]] = max(out.get(self.names[row], (0, 0, 0)), (int(best[row]), -d, -a))
+        return [(item, n, -d, -a) for item, (n, d, a) in sorted(out.items())]
 
 
 def blocks(benchmark: DataFrame, limit: int) -> list[DataFrame]:
@@ -172,17 +203,18 @@ def _searched(docs: DataFrame, part: DataFrame, window: int) -> DataFrame:
 
 
 def longest_matches(docs: DataFrame, benchmark: DataFrame, window: int = 10, limit: int = BLOCK_BYTES) -> DataFrame:
-    """item_id, length, doc_id, word: the longest verbatim stretch that covers windows of each item, over all shards."""
+    """item_id, length, doc_id, word: the longest run of words that each item shares with a document, over all shards."""
     out = None
     for part in blocks(benchmark, limit):
         held = [(r[0], r[1]) for r in part.collect()]
 
         def make(held=held):
-            tests = Tests(held, window)
+            tests = Tests(held, window, placed=True)
 
             def kernel(batch):
-                found = tests.longest([words(t) for t in byte_texts(batch)])
-                ids = batch.column("doc_id").to_pylist()
+                ids, texts = batch.column("doc_id").to_pylist(), list(byte_texts(batch))
+                order = sorted(range(len(ids)), key=lambda i: (ids[i] is not None, ids[i]))  # equal lengths: the smallest id
+                found, ids = tests.longest([words(texts[i]) for i in order]), [ids[i] for i in order]
                 return {"item_id": [f[0] for f in found], "length": [f[1] for f in found], "doc_id": [ids[f[2]] for f in found], "word": [f[3] for f in found]}
 
             return kernel

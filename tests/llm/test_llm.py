@@ -147,6 +147,30 @@ def test_decontamination(spark, mixed, limit):
     assert best["10"] >= 25
 
 
+@pytest.mark.parametrize("limit", [1 << 20, 200])
+def test_longest_matches_of_each_item(spark, mixed, limit):
+    """Each item has its own length and place, against all pairs of places."""
+    a, b, c = ([f"{x}{i}" for i in range(n)] for x, n in (("a", 100), ("b", 40), ("c", 12)))
+    texts = [*a, "gap", *b[5:15], "gap", "gap", *c], [*b[:12], *c[:11]], ["c0"] * 3 + ["tie"] * 30, b[20:39]
+    texts = [" ".join(t) for t in texts] + [t or "" for t in mixed[:14]]
+    items = [("A", " ".join(a)), ("B", " ".join(b)), ("C", " ".join(c)), ("D", "tie " * 14), ("E", "gap"), ("F", mixed[8]), ("B", "zz " * 3), ("G", "none of it")]
+    want = {}
+    for name, item in items:
+        w = item.lower().split()
+        for d, t in enumerate(texts):
+            x = re.findall(r"[0-9a-z]+", t.lower())
+            for i in range(len(x)):
+                for j in range(len(w)):
+                    n = 0
+                    while i + n < len(x) and j + n < len(w) and x[i + n] == w[j + n]:
+                        n += 1
+                    if n >= min(10, len(w)):
+                        want[name] = max(want.get(name, (0, 0, 0)), (n, -d, -i))
+    bench = spark.createDataFrame(items, "item_id string, text string")
+    got = {r.item_id: (r.length, -r.doc_id, -r.word) for r in decontam.longest_matches(docs(spark, texts), bench, limit=limit).collect()}
+    assert got == want and got["A"] == (100, 0, 0) and got["B"] == (19, -3, 0) and got["C"] == (12, 0, -113)
+
+
 def plain_spans(text):
     both = lambda w: "".join(f"[{c.upper()}{c}]" if c.isalpha() else c for c in w)
     keys = "|".join(map(both, ("password", "passwd", "secret", "token"))) + f"|{both('api')}_?{both('key')}"
