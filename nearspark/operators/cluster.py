@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.metrics import Metric
-from . import exact
+from ..functions.metrics import Metric, l
+from . import exact, grid
 
 
 def collapse(points: DataFrame) -> DataFrame:
@@ -16,7 +16,9 @@ def collapse(points: DataFrame) -> DataFrame:
 
 def closest_by_ladder(points: DataFrame, radii: list[float], d: int, metric: Metric) -> DataFrame:
     """(level, a, b, dist): at the finest rung where two distinct points share a cell of side r, the verified closest of the
-    pairs (smallest id, largest id) of its cells. One aggregation for all rungs; no pairs within a cell are listed."""
+    pairs (smallest id, largest id) of its cells. One aggregation for all rungs; no pairs within a cell are listed. A point is
+    in its own cell only, so close pairs across a border are missed, and pairs that share no cell at the last radius give no
+    row; closest_by_balls has neither limit."""
     keys = F.array(*[F.struct(F.lit(i).alias("level"), F.concat_ws(",", *[F.floor(F.col("v")[j] / r).cast("string") for j in range(d)]).alias("cell")) for i, r in enumerate(radii)])
     spread = points.select("id", "v", F.explode(keys).alias("k")).select("id", "v", "k.level", "k.cell")
     ends = spread.groupBy("level", "cell").agg(F.min(F.struct("id", "v")).alias("x"), F.max(F.struct("id", "v")).alias("y")).where("x.id < y.id")
@@ -24,6 +26,33 @@ def closest_by_ladder(points: DataFrame, radii: list[float], d: int, metric: Met
     return pairs.groupBy().agg(F.min(F.struct("level", "dist", "a", "b")).alias("m")).where("m IS NOT NULL").select("m.level", "m.a", "m.b", "m.dist")
 
 
+def closest_by_balls(points: DataFrame, d: int, p: float = 2.0, start: float = 1.0, eps: float = 2.0) -> DataFrame:
+    """(r, a, b, dist): the closest pair of distinct points up to a factor of 2 + eps, or no row for fewer than two.
+
+    Every ball of radius r lies in all cells it meets. Rungs are doubled or halved from `start` until r is the smallest at which
+    a cell holds two points: these are at most (2 + eps) r apart, and any pair within 2 r would share the cell of its middle.
+    """
+    own = collapse(points).select("id", "v").checkpoint()
+    schema = "r double, a long, b long, dist double"
+    if own.limit(2).count() < 2:
+        return points.sparkSession.createDataFrame([], schema)
+    metric = l(p)
+
+    def rung(r: float):
+        cells = grid.balls_to_cells(own, d, r, eps, p).groupBy(*[f"c{i}" for i in range(d)]).agg(F.min("id").alias("a"), F.max("id").alias("b"))
+        ends = cells.where("a < b").select("a", "b").distinct().join(own.select(F.col("id").alias("a"), F.col("v").alias("va")), "a").join(own.select(F.col("id").alias("b"), F.col("v").alias("vb")), "b")
+        return ends.select(metric.column(F.col("va"), F.col("vb"), d).alias("dist"), "a", "b").orderBy("dist", "a", "b").first()
+
+    r, got = start, rung(start)
+    if got:
+        while below := rung(r / 2):
+            r, got = r / 2, below
+    while not got:
+        r *= 2
+        got = rung(r)
+    return points.sparkSession.createDataFrame([(float(r), got.a, got.b, float(got.dist))], schema)
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(id, cluster): the smallest id that edges (a, b) lead to, of every id in them.
 

@@ -467,10 +467,18 @@ _KEYS = " UNION ALL ".join(f"SELECT {i} AS level, array_to_string(list_transform
 
 @query(f"WITH {_UD}, k AS ({_KEYS}), e AS (SELECT level, min(id) AS a, max(id) AS b, arg_min(v, id) AS x, arg_max(v, id) AS y FROM k GROUP BY level, cell HAVING min(id) < max(id)) SELECT CAST(level AS INTEGER) AS level, a, b, CAST({l1_sql('x', 'y')} AS DOUBLE) AS dist FROM e ORDER BY level, dist, a, b LIMIT 1")
 def ev_closest_pair(spark, sf_dir):
-    """Approximate closest pair of distinct daily profiles: the finest rung of cells that holds two."""
+    """Approximate closest pair of distinct daily profiles: the finest of five rungs of cells that holds two, without pairs across
+    a border; ev_closest_pair_balls has no such limits."""
     return cluster.closest_by_ladder(cluster.collapse(P.user_day(spark, sf_dir, _KINDS)), _RADII, 5, l(1))
 
 
+@query()
+def ev_closest_pair_balls(spark, sf_dir):
+    """The closest pair of distinct daily profiles up to a factor of 4: the smallest radius at which a cell meets two balls."""
+    _checkpoints(spark)
+    return cluster.closest_by_balls(P.user_day(spark, sf_dir, _KINDS), 5, 1.0)
+
+
 @query(f"WITH {_UD} SELECT a.id AS a, b.id AS b, CAST({l1_sql('a.v', 'b.v')} AS DOUBLE) AS dist FROM u a JOIN u b ON a.id < b.id AND {l1_sql('a.v', 'b.v')} <= 1")
 def ev_pairs_within(spark, sf_dir):
     return exact.within_pairs(cluster.collapse(P.user_day(spark, sf_dir, _KINDS)).select("id", "v"), 1.0, l(1), 5)

@@ -275,3 +275,14 @@ def test_hamming_within_spread_bits(spark):
     codes = spark.createDataFrame([(1, 0), (2, wide), (3, wide | 2), (4, (1 << 62) - 1), (5, wide | 6)], "id long, code long")
     got = baselines.hamming_within(codes.where("id = 1").selectExpr("id AS qid", "code AS qcode"), codes, 62, 17)
     assert sorted((r.id, r.dist) for r in got.collect()) == [(2, 16), (3, 17)]
+
+
+def test_closest_pair_across_borders(spark, sf):
+    """Within the stated factor of the true closest pair: across a border of all cells, far apart, very near, and none."""
+    for rows in ([(0, [15.9]), (1, [16.1]), (2, [40.0])], [(0, [-900.0]), (1, [900.0]), (5, [-900.0])], [(0, [1e-4]), (1, [-1e-4]), (2, [1.0])]):
+        got = cluster.closest_by_balls(frame(spark, rows), 1).collect()
+        best = exact.closest_pair(cluster.collapse(frame(spark, rows)).select("id", "v"), 2000.0, l(2), 1).first().dist
+        assert len(got) == 1 and best <= got[0].dist + 1e-12 and got[0].dist <= 4 * best + 1e-12
+    assert cluster.closest_by_balls(frame(spark, [(0, [1.0]), (1, [1.0])]), 1).count() == 0
+    days = cluster.collapse(points.user_day(spark, sf, V._KINDS)).select("id", "v")
+    assert V.ev_closest_pair_balls(spark, sf).first().dist <= 4 * exact.closest_pair(days, 100.0, l(1), 5).first().dist
