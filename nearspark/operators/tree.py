@@ -196,7 +196,8 @@ class LocalTree:
 
 
 def ring_quantiles(points: DataFrame, alpha: float, metric: Metric, dim: int, centres: int = 32) -> DataFrame:
-    """(centre, r, far): for sampled centres the order statistics that decide whether a ring separates; one pass, exact ranks."""
+    """(centre, r, far): for some centres the order statistics that decide whether a ring separates; one pass, exact ranks.
+    Centres are those with the smallest ids, not a random sample; rings() takes all."""
     some = points.select(F.col("id").alias("centre"), F.col("v").alias("cv")).orderBy("centre").limit(centres)
     held = some.agg(F.collect_list(F.struct("centre", "cv")).alias("cs"))
     dist = points.join(F.broadcast(held)).select("v", F.explode("cs").alias("c")).select("c.centre", F.round(metric.column(F.col("v"), F.col("c.cv"), dim), 9).alias("dist"))
@@ -210,6 +211,27 @@ def ring_quantiles(points: DataFrame, alpha: float, metric: Metric, dim: int, ce
     return ranks.groupBy("centre").agg(F.min(F.when(F.col("cum") >= k, F.col("dist"))).alias("r"), F.min(F.when(F.col("cum") >= F.col("total") - k + 1, F.col("dist"))).alias("far"))
 
 
+def rings(points: DataFrame, alpha: float, p: float = 2) -> DataFrame:
+    """(centre, r, far) as ring_quantiles, with every point as a centre: all distances are computed, in blocks of centres dealt
+    to tasks. The points travel with the tasks, so their coordinates have to fit in the driver."""
+    rows = points.select("id", "v").toPandas()
+    held = np.stack(rows["v"].to_numpy()).astype(float) if len(rows) else np.zeros((0, 1))
+    del rows
+    k = max(1, math.ceil(alpha * len(held) - 1e-9))
+    shared = points.sparkSession.sparkContext.broadcast(held)
+
+    def run(batches):
+        for pdf in batches:
+            out = []
+            for centre, v in zip(pdf["id"], pdf["v"], strict=True):
+                order = np.partition(distances(shared.value, np.asarray(v, float), p).round(9), (k - 1, len(shared.value) - k))
+                out.append((centre, order[k - 1], order[len(order) - k]))
+            yield pd.DataFrame(out, columns=["centre", "r", "far"])
+
+    tasks = points.sparkSession.sparkContext.defaultParallelism
+    return points.select("id", "v").repartition(tasks).mapInPandas(run, "centre long, r double, far double")
+
+
 @dataclass(frozen=True)
 class Split:
     node: int
@@ -223,7 +245,7 @@ class Split:
 def coarse(points: DataFrame, dim: int, eps: float, local: int = 4_000, constants: TreeConstants | None = None, p: float = 2, most: int = 256) -> tuple[DataFrame, list[Split]]:
     """(member (node, id, v), splits): rings over nodes that are larger than a task may hold, breadth first.
 
-    A node without a ring stays whole; its members are dealt to tasks at random, which keeps the answer exact within the
+    Centres are the 16 smallest ids of a node only. A node without a ring there stays whole; its members are dealt to tasks at random, which keeps the answer exact within the
     task's share and lets the best over the shares decide.
     """
     c = constants or tree_constants(1 << 20, eps, "practical")

@@ -506,17 +506,25 @@ s AS (SELECT centre, max(CASE WHEN n = ceil(0.1 * total) THEN dist END) AS r, ma
 
 @query(f"WITH {PART2}, {_RING} SELECT centre, round(r, 6) AS r, round(far, 6) AS far, round(far / r, 4) AS ratio FROM s")
 def sep_quantiles(spark, sf_dir):
-    """Per sampled centre the radius around a tenth of the points and the one that leaves a tenth outside."""
+    """Per centre, the 32 smallest ids, the radius around a tenth of the points and the one that leaves a tenth outside."""
     rows = tree.ring_quantiles(P.part2(spark, sf_dir), 0.1, l(2), 2)
     return rows.select("centre", F.round("r", 6).alias("r"), F.round("far", 6).alias("far"), F.round(F.col("far") / F.col("r"), 4).alias("ratio"))
 
 
 @query(f"WITH {PART2}, {_RING} SELECT centre, round(far / r, 4) AS ratio FROM s ORDER BY far / r DESC, centre LIMIT 1")
 def sep_best(spark, sf_dir):
+    """The best ring of the 32 smallest ids; sep_best_all looks at all centres."""
     rows = tree.ring_quantiles(P.part2(spark, sf_dir), 0.1, l(2), 2)
     return rows.select("centre", (F.col("far") / F.col("r")).alias("x")).orderBy(F.desc("x"), "centre").limit(1).select("centre", F.round("x", 4).alias("ratio"))
 
 
+@query(f"WITH {PART2}, {_RING.replace(' ORDER BY id LIMIT 32', '')} SELECT centre, round(far / r, 4) AS ratio FROM s ORDER BY far / r DESC, centre LIMIT 1")
+def sep_best_all(spark, sf_dir):
+    """The best ring with every point as a centre."""
+    rows = tree.rings(P.part2(spark, sf_dir), 0.1).select("centre", (F.col("far") / F.nullif("r", F.lit(0.0))).alias("x"))
+    return rows.orderBy(F.desc("x"), "centre").limit(1).select("centre", F.round("x", 4).alias("ratio"))
+
+
 @query()
 def tree_stats(spark, sf_dir):
     _checkpoints(spark)

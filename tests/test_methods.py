@@ -286,3 +286,17 @@ def test_closest_pair_across_borders(spark, sf):
     assert cluster.closest_by_balls(frame(spark, [(0, [1.0]), (1, [1.0])]), 1).count() == 0
     days = cluster.collapse(points.user_day(spark, sf, V._KINDS)).select("id", "v")
     assert V.ev_closest_pair_balls(spark, sf).first().dist <= 4 * exact.closest_pair(days, 100.0, l(1), 5).first().dist
+
+
+def test_rings_around_late_ids(spark):
+    """A ring whose inner points all have later ids than any prefix: 40 in the middle, 340 on a far circle."""
+    at = np.random.default_rng(3).normal(size=(40, 2)) * 0.01
+    angle = np.linspace(0, 2 * math.pi, 340, endpoint=False)
+    rows = [*enumerate(np.column_stack([np.cos(angle), np.sin(angle)]) * 100), *((1000 + i, v) for i, v in enumerate(at))]
+    pts = frame(spark, rows)
+    best = tree.rings(pts, 0.1).selectExpr("centre", "far / r AS x").orderBy("x", ascending=False).first()
+    assert best.centre >= 1000 and best.x > 1000
+    assert tree.ring_quantiles(pts, 0.1, l(2), 2).selectExpr("far / r AS x").orderBy("x", ascending=False).first().x < 10  # the first ids show none
+    everywhere = {r.centre: (r.r, r.far) for r in tree.rings(pts, 0.1).collect()}
+    assert all(everywhere[r.centre] == pytest.approx((r.r, r.far)) for r in tree.ring_quantiles(pts, 0.1, l(2), 2).collect())
+    assert tree.rings(frame(spark, []), 0.1).count() == 0
