@@ -81,16 +81,18 @@ def clusters(ids: DataFrame, edges: DataFrame) -> DataFrame:
 def _mutual(pairs: DataFrame) -> DataFrame:
     """Pairs that are the nearest of both ends: (a, b, dist). The closest pair of all is always among them; ties are broken
     by a hash, so that about as many rounds are needed as the logarithm of the number of points."""
-    pair = F.struct("dist", F.xxhash64("a", "b").alias("h"), "a", "b")
+    pair = F.struct(F.round("dist", 9).alias("near"), F.xxhash64("a", "b").alias("h"), "a", "b", "dist")
     ends = pairs.select(F.explode(F.array(F.struct(F.col("a").alias("x"), pair.alias("p")), F.struct(F.col("b").alias("x"), pair.alias("p")))).alias("e")).select("e.*")
     best = ends.groupBy("x").agg(F.min("p").alias("p"))
     return best.groupBy("p").agg(F.count(F.lit(1)).alias("n")).where("n = 2").select("p.a", "p.b", "p.dist")
 
 
-def greedy_match(points: DataFrame, r: float, d: int, metric: Metric, most_rounds: int = 64) -> DataFrame:
+def greedy_match(points: DataFrame, r: float, d: int, metric: Metric) -> DataFrame:
     """(a, b, dist, round): the greedy matching by distance of pairs within r; all pairs that are nearest for both ends are taken at once."""
+    import itertools
+
     pairs, out = exact.within_pairs(points, r, metric, d).checkpoint(), None
-    for turn in range(most_rounds):
+    for turn in itertools.count():  # the closest pair left goes in every round
         got = _mutual(pairs).withColumn("round", F.lit(turn)).checkpoint()
         if not got.limit(1).count():
             break
@@ -100,18 +102,42 @@ def greedy_match(points: DataFrame, r: float, d: int, metric: Metric, most_round
     return out if out is not None else pairs.withColumn("round", F.lit(0))
 
 
+def _pair_hash(a, b):
+    """Spark's xxhash64(a, b) of two columns of longs."""
+    import numpy as np
+
+    p1, p2, p3, p4, p5 = (np.uint64(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
+    turn = lambda x, n: (x << np.uint64(n)) | (x >> np.uint64(64 - n))
+    h = np.full(len(a), 42, np.uint64)
+    for x in (a, b):
+        h = h + p5 + np.uint64(8)
+        h = turn(h ^ (turn(np.asarray(x, np.int64).view(np.uint64) * p2, 31) * p1), 27) * p1 + p4
+        h = (h ^ (h >> np.uint64(33))) * p2
+        h = (h ^ (h >> np.uint64(29))) * p3
+        h ^= h >> np.uint64(32)
+    return h.view(np.int64)
+
+
 def _finish(metric: Metric, stop: float):
-    """The rest of the merging of a few clusters, in one task: the same rounds on a matrix of distances."""
+    """The rest of the merging of a few clusters, in one task: the same rounds, with the same ties, on a matrix of distances."""
     import numpy as np
     import pandas as pd
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("id")
         ids, v, n = pdf["id"].to_numpy(np.int64), np.stack(pdf["v"].to_numpy()), pdf["n"].to_numpy(float)
         to = {int(i): int(i) for i in ids}
         while len(ids) > 1:
             far = np.stack([exact.distances(v, x, metric.p) for x in v])
             np.fill_diagonal(far, np.inf)
-            near = far.argmin(axis=1)
+            close = far.round(9)
+            near = np.zeros(len(ids), np.int64)
+            for i, low in enumerate(close.min(axis=1)):
+                at = np.flatnonzero(close[i] == low)
+                if len(at) > 1:
+                    a, b = np.minimum(ids[i], ids[at]), np.maximum(ids[i], ids[at])
+                    at = at[np.lexsort((b, a, _pair_hash(a, b)))]
+                near[i] = at[0]
             first = np.flatnonzero((near[near] == np.arange(len(ids))) & (np.arange(len(ids)) < near) & (far.min(axis=1) <= stop))
             if not len(first):
                 break
@@ -131,7 +157,7 @@ def _finish(metric: Metric, stop: float):
     return run
 
 
-def agglomerate(points: DataFrame, stop: float, d: int, metric: Metric, most_rounds: int = 64, local: int = 4000) -> DataFrame:
+def agglomerate(points: DataFrame, stop: float, d: int, metric: Metric, local: int = 4000) -> DataFrame:
     """(id, cluster): hierarchical merging of the nearest clusters, by weighted centroids, while some are within `stop`.
 
     Each round merges all pairs of clusters that are each other's nearest; `local` clusters or fewer are merged to the end in
@@ -140,7 +166,7 @@ def agglomerate(points: DataFrame, stop: float, d: int, metric: Metric, most_rou
     start = points.groupBy("v").agg(F.min("id").alias("rep"))
     member = points.join(start, "v").select("id", F.col("rep").alias("cluster"))
     now = points.groupBy("v").agg(F.min("id").alias("id"), F.count(F.lit(1)).alias("n")).select("id", F.transform("v", lambda x: x.cast("double")).alias("v"), "n").checkpoint()
-    for _ in range(most_rounds):
+    while True:
         if now.count() <= local:
             last = now.groupBy(F.lit(0).alias("g")).applyInPandas(_finish(metric, stop), "b long, a long")
             return member.join(last.withColumnRenamed("b", "cluster"), "cluster").select("id", F.col("a").alias("cluster"))

@@ -228,6 +228,27 @@ def test_agglomerate_and_match(spark):
     assert pairs == {(0, 1), (2, 3)}
 
 
+def test_ties_do_not_depend_on_size_or_order(spark):
+    """Integer points tie everywhere: one task, all rounds over tables and shuffled rows merge the same."""
+    from pyspark.sql import functions as F
+
+    a, b = [0, 5, -7, 2**40, 123456789], [1, -9, 2**62, 7, 987654321]
+    pair = spark.createDataFrame(list(zip(a, b, strict=True)), "a long, b long").select("a", "b", F.xxhash64("a", "b").alias("h")).collect()
+    assert [r.h for r in pair] == cluster._pair_hash([r.a for r in pair], [r.b for r in pair]).tolist()
+    rows = [(i, p) for i, p in enumerate(np.random.default_rng(5).integers(0, 9, (60, 2)))]
+    found = []
+    for local, own in ((100, rows), (100, rows[::-1]), (0, rows)):
+        found.append({r.id: r.cluster for r in cluster.agglomerate(frame(spark, own), 1.5, 2, l(2), local=local).collect()})
+    assert found[0] == found[1] == found[2] and 1 < len(set(found[0].values())) < 60
+
+
+def test_matching_beyond_64_rounds(spark):
+    """A chain of growing gaps gives one pair a round."""
+    at = np.cumsum(1 + 0.01 * np.arange(132))
+    got = cluster.greedy_match(frame(spark, [(i, [x]) for i, x in enumerate(at)]), 4.0, 1, l(2))
+    assert {(r.a, r.b) for r in got.collect()} == {(i, i + 1) for i in range(0, 132, 2)}
+
+
 def test_edge_cases(spark):
     none = frame(spark, [])
     q = asked(spark, [(0, [0.0, 0.0])])
