@@ -339,6 +339,75 @@ def test_main_text_template_of_all_pages(spark):
     assert page_texts(spark, again) == ["Own 0\nCall us"] * 3
 
 
+def nameless(page):
+    """The page with all parts as plain <div>: nothing tells by its name what it is."""
+    page = re.sub(r"<(nav|header|footer|aside|article|main|section)\b[^>]*>", "<div>", page)
+    return re.sub(r"</(nav|header|footer|aside|article|main|section)>", "</div>", re.sub(r"<div [^>]*>", "<div>", page))
+
+
+def test_main_text_of_pages_without_names(spark, sf):
+    """Pages of the tables whose parts are all plain: the wrapper finds the articles, a plain extractor does not."""
+    from pyspark.sql import functions as F
+
+    table = spark.read.parquet(f"{sf}/pages.parquet")
+    want = {r.page_id: r.text for r in wrappers.main_text(table).collect()}
+    bare = [(r.page_id, "https://one.example.org/", nameless(r.html)) for r in table.collect()]
+    frame = spark.createDataFrame(bare, "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in wrappers.main_text(frame).collect()}
+    assert got == want
+    plain = {i: wrappers.extract(page, None) for i, _, page in bare}
+    assert all(plain[i] != want[i] and want[i] in plain[i] for i in want)
+    assert frame.select(F.col("html").contains("<nav").alias("x")).where("x").count() == 0
+
+
+def tree_matching_by_brute(a, b):
+    """Matched nodes of two (name, children) trees, straight from the definition."""
+    if a[0] != b[0]:
+        return 0
+    m = [[0] * (len(b[1]) + 1) for _ in range(len(a[1]) + 1)]
+    for i, x in enumerate(a[1], 1):
+        for j, y in enumerate(b[1], 1):
+            m[i][j] = max(m[i - 1][j], m[i][j - 1], m[i - 1][j - 1] + tree_matching_by_brute(x, y))
+    return m[-1][-1] + 1
+
+
+def test_simple_tree_matching():
+    rng = random.Random(3)
+
+    def grown(depth):
+        kids = [grown(depth - 1) for _ in range(rng.randint(0, 4))] if depth else []
+        return rng.choice("abc"), kids
+
+    def slot(t):
+        out = wrappers.Slot(t[0])
+        out.kids = [slot(k) for k in t[1]]
+        return wrappers._shaped(out)
+
+    matcher = wrappers.Matcher()
+    for _ in range(200):
+        a, b = ("r", grown(3)[1]), ("r", grown(3)[1])
+        assert matcher.size(slot(a), slot(b)) == tree_matching_by_brute(a, b)
+    x, y = rng.choices(range(3), k=60), rng.choices(range(3), k=90)
+    table, none = np.eye(3, dtype=np.int64), np.zeros
+    whole = matcher.trace(table, np.array(x), np.array(y), none(60, np.int64), none(90, np.int64), 0, 0)
+    assert len(whole) == int(matcher.last(table, np.array(x), np.array(y))[-1]) and all(x[i] == y[j] for i, j in whole)
+
+
+def test_wrappers_of_many_tasks(spark):
+    """One host dealt over many partitions, pages of changing length, equal pages, deep and long ones: one template."""
+    rows = []
+    for i in range(300):
+        body = "".join(f"<p>Text {i} {k} of this page</p>" for k in range(1 + i % 9))
+        rows.append((i, "https://big.org/", f"<body><div><a href=x>Link {i}</a> <a href=y>More {i}</a></div><div><h1>Head {i}</h1>{body}<p>Follow us</p></div><div>Small {i}</div></body>"))
+    rows += [(1000 + k, "https://big.org/", rows[0][2]) for k in range(400)]
+    rows += [(2000, "https://big.org/", "<div>" * 3000 + "deep"), (2001, "https://big.org/", "<body><div><h1>H</h1>" + "".join(f"<p>w{k}</p>" for k in range(5000)))]
+    frame = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(40)
+    got = {r.page_id: r.text for r in wrappers.main_text(frame).collect()}
+    for i in range(300):
+        assert got[i] == "\n".join([f"Head {i}", *(f"Text {i} {k} of this page" for k in range(1 + i % 9))])
+    assert all(got[1000 + k] == got[0] for k in range(400)) and got[2001] == "\n".join(["H", *(f"w{k}" for k in range(5000))])
+
+
 CLASHING = "h host term toxic features pattern component_id kept score keep spans n_words n_hit start length sequence_id held_out lang_pred item_id mark hit".split()
 ODD = [None, "", " \n", "tie tie tie", "tie tie tie", "password = hunter2abc", prose(40, 8), prose(40, 8), "long " * 30_000]
 
