@@ -1,23 +1,29 @@
 """Document quality from weak labels.
 
-Overlapping heuristic labellers vote good, bad or nothing on every document; two of them count words and stems that a
-bounded sample of rows labelled toxic has far more often than others: hardly used elsewhere, so that two are enough, or used
-elsewhere now and then, so that their share of the words counts. The labellers of one defect overlap; for each defect
-expectation-maximisation over the counts of all vote patterns of the whole corpus estimates their accuracies and how common
-the defect is, without any true label. A document's label is the posterior chance that it has none of the defects; on the documents with the smallest hash of doc_id, `sample` of them at most, these
-labels train a linear scorer over hashed features, which then judges every whole text by itself.
-
-Null and empty texts get no votes and no features: their score is the scorer's bias, and they are kept. Repeated rows and
-ties do not matter; with an empty table, or no bad votes at all, everything is kept.
+Overlapping heuristic labellers vote good, bad or nothing on every document. Those of abuse count terms, words and stems, that
+are far more frequent in a bounded sample of rows labelled toxic than in others; some labellers are sharp and silent
+elsewhere, others are loose and often wrong. For each defect expectation-maximisation over the counts of all vote patterns
+of the whole corpus estimates how accurate its labellers are and how common the defect is, without any true label. A
+document's label is the posterior chance that it has none of the defects; a single bad vote of a loose labeller is outvoted.
+
+On the documents with the smallest hash of doc_id, `sample` of them at most, these labels train a linear scorer over hashed
+features: the text's words and stems, by their share of all tokens, and steps of the measures. It then judges every whole
+text by itself, in one pass over its tokens.
+
+Null and empty texts get no votes and no features: they are kept. Very long texts are read in full. Repeated rows and ties do
+not matter; with an empty table, or no bad votes at all, everything is kept. Columns beside doc_id and text are not read.
 """
 
 from __future__ import annotations
 
+import math
 import re
 import zlib
+from bisect import bisect_right
 from collections import Counter
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 from functools import lru_cache
+from operator import eq
 
 import numpy as np
 import pyarrow as pa
@@ -25,16 +31,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import discard, empty_text, map_text, schema_of, stored, texts
+from .minhash import shingles
+from .substring import Hashes, joined
 
-BUCKETS = 1 << 12
+#: Buckets of the measures' steps, and of words and stems.
+BUCKETS, TERMS = 1 << 12, 1 << 24
 GOOD, BAD, NONE = 1, 0, 2
 
-# Words of abuse.
-RUDE = frozenset("clown disgusting dumb idiot idiots loser losers moron morons pathetic scum stupid trash worthless".split())
 WORD = re.compile(r"[^\W\d_]+")
-PLAIN = re.compile(r"(?<!\S)[^\W\d_]+[.,;:!?]?(?!\S)")
+PLAIN = re.compile(r"[^\W\d_]+[.,;:!?]?")
 STEMS = (4, 5, 6)
 SYMBOLS = re.compile(r"([#$%&*@^~=<>{}\\])\1\1")
+#: A term's value is its share of the tokens, LEAST of them at the least, times SHARE; weights are kept in steps of 1 / FINE.
+SHARE, LEAST, FINE = 100, 100, 1 << 20
 
 
 @dataclass(frozen=True)
@@ -48,11 +57,20 @@ class Measures:
     fresh: float  # distinct words
     lines: float  # lines that repeat an earlier one
     digits: float  # digits among characters
-    rude: int  # words of abuse
     foul: int  # words of the induced lexicon
     taint: int  # words of its wider part
     mean: float  # characters per word
     plain: float  # words of letters, with one mark after them at most
+    speech: float  # sum of the scorer's weights of words and stems, by their share
+
+
+def own_terms(word: str) -> list[str]:
+    """The word, and its stems of a few letters, marked by a star."""
+    return [word, *(word[:k] + "*" for k in STEMS if len(word) > k)]
+
+
+def bucket(term: str) -> int:
+    return zlib.crc32(term.encode("utf-8", "surrogatepass")) % TERMS
 
 
 @dataclass(frozen=True)
@@ -61,49 +79,59 @@ class Lexicon:
     wide: frozenset = frozenset()
 
 
-class Abuse(dict):
-    """Word -> its counts in three fields of 32 bits: wider part of the lexicon, the lexicon, fixed words of abuse."""
+class Marks(dict):
+    """Token -> all that the measures sum over tokens, in fields of 32 bits; the weight of its words, which may be negative, on top."""
 
-    def __init__(self, lexicon: Lexicon) -> None:
+    def __init__(self, lexicon: Lexicon, weights: dict[int, int]) -> None:
         super().__init__()
-        self.lexicon = lexicon
-
-    def __missing__(self, w: str) -> int:
-        own = {w, *(w[:k] + "*" for k in STEMS)}
-        n = (not own.isdisjoint(self.lexicon.wide)) + ((not own.isdisjoint(self.lexicon.strong)) << 32) + ((w in RUDE) << 64)
-        if len(self) < 200_000 and len(w) <= 32:
-            self[w] = n
+        self.lexicon, self.weights = lexicon, weights
+
+    def __missing__(self, token: str) -> int:
+        terms = [own_terms(w) for w in WORD.findall(token.lower())]
+        wide = sum(not self.lexicon.wide.isdisjoint(t) for t in terms)
+        strong = sum(not self.lexicon.strong.isdisjoint(t) for t in terms)
+        weight = sum(self.weights.get(bucket(x), 0) for t in terms for x in t) if self.weights else 0
+        long = len(token) > 1
+        n = 0
+        for part in (weight, strong, wide, token == "|", len(SYMBOLS.findall(token)), bool(PLAIN.fullmatch(token)), long and token.isupper(), long):
+            n = (n << 32) + part
+        if len(self) < 200_000 and len(token) <= 32:
+            self[token] = n
         return n
 
 
 @lru_cache(1)  # waiting workers keep no lexicon of an earlier fit
-def abuse(lexicon: Lexicon) -> Abuse:
-    return Abuse(lexicon)
+def _marks(key: bytes, lexicon: Lexicon, weights: tuple) -> Marks:
+    return Marks(lexicon, dict(weights))
+
 
+def marks_of(lexicon: Lexicon, weights: dict[int, int] | None = None) -> Marks:
+    return Marks(lexicon, weights or {})
 
-def measure(text: str, lexicon: Lexicon = Lexicon()) -> Measures:
+
+def measure(text: str, marks: Marks) -> Measures:
     words = text.split()
     n = len(words)
     if not n:
-        return Measures(0, 0, 0, 0, 0, 0, 1, 0, 0, 0, 0, 0, 0, 1)
-    long = [w for w in words if len(w) > 1]
+        return Measures(0, 0, 0, 0, 0, 0, 1, 0, 0, 0, 0, 0, 1, 0)
     lines = [x for x in text.split("\n") if x]
-    found = sum(map(abuse(lexicon).__getitem__, WORD.findall(text.lower())))
+    total = sum(map(marks.__getitem__, words))
+    long, upper, plain, symbols, bars, wide, strong = (total >> 32 * k & 0xFFFFFFFF for k in range(7))
     return Measures(
         n,
-        sum(map(str.isupper, long)) / max(1, len(long)),
+        upper / max(1, long),
         text.count("!!") / n,
-        len(SYMBOLS.findall(text)) / n,
-        words.count("|") / n,
-        sum(a == b for a, b in zip(words, words[1:], strict=False)) / n,
+        symbols / n,
+        bars / n,
+        sum(map(eq, words, words[1:])) / n,
         len(set(words)) / n,
         1 - len(set(lines)) / len(lines) if lines else 0,
         sum(map(text.count, "0123456789")) / len(text),
-        found >> 64,
-        found >> 32 & 0xFFFFFFFF,
-        found & 0xFFFFFFFF,
+        strong,
+        wide,
         len(text) / n,
-        len(PLAIN.findall(text)) / n,
+        plain / n,
+        (total >> 224) / max(n, LEAST) * SHARE / FINE,
     )
 
 
@@ -111,14 +139,9 @@ def _band(x: float, good: float, bad: float) -> int:
     return GOOD if x <= good else BAD if x >= bad else NONE
 
 
-def _listed(n: int, bad: int, taint: int) -> int:
-    """Bad from so many words of a list on; that none is there speaks for a text only if the wider list is silent too."""
-    return BAD if n >= bad else NONE if n or taint else GOOD
-
-
 #: The labellers of each defect, by their places in votes().
-DEFECTS = {"shouting": (0, 1), "symbols": (2, 3), "tables": (4, 3), "repetition": (5, 6, 7), "numbers": (8, 9), "abuse": (10, 11, 12)}
-LABELLERS = 13
+DEFECTS = {"shouting": (0, 1, 2), "symbols": (3, 4, 5), "tables": (6, 4), "repetition": (7, 8, 9, 10), "numbers": (11, 12), "abuse": (13, 14, 15, 16)}
+LABELLERS = 17
 
 
 def votes(m: Measures) -> list[int]:
@@ -128,17 +151,21 @@ def votes(m: Measures) -> list[int]:
     return [
         _band(m.shout, 0.1, 0.4),
         _band(m.bang, 0.02, 0.15),
+        _band(m.shout, 0.02, 0.06),  # loose: names and short lines of capitals
         _band(m.symbols, 0.01, 0.15),
         NONE if short else _band(1 - m.plain, 0.15, 0.35),
+        _band(m.symbols, 0, 0.002),  # loose: one run of symbols
         _band(m.bars, 0.01, 0.1),
         _band(m.echo, 0.08, 0.3),
         _band(m.lines, 0.2, 0.6),
         NONE if short else _band(1 - m.fresh, 0.6, 0.9),
+        NONE if short else _band(m.echo, 0.01, 0.03),  # loose: some doubled words
         _band(m.digits, 0.15, 0.4),
         NONE if short else GOOD if 2 <= m.mean <= 15 else BAD,
-        _listed(m.rude, 1, m.taint),
-        _listed(m.foul, 2, m.taint),
-        _band(m.taint / m.words, 0.005, 0.01 if m.taint > 1 else 2),
+        BAD if m.foul > 1 else GOOD if not m.foul else NONE,
+        BAD if m.foul else GOOD if not m.taint else NONE,
+        _band(m.taint / m.words, 0.005, 0.01) if m.taint > 1 else GOOD,
+        BAD if m.taint else GOOD,  # loose: long texts hold such a term now and then
     ]
 
 
@@ -185,81 +212,155 @@ def soundness(seen: np.ndarray, model: dict[str, tuple[np.ndarray, np.ndarray]])
     return np.prod([posterior_of(seen[:, DEFECTS[d]], *m) for d, m in model.items()], axis=0)
 
 
+#: Steps of the measures that are shares.
+LADDER = (0.005, 0.01, 0.02, 0.05, 0.1, 0.15, 0.2, 0.3, 0.4, 0.6, 0.8)
+SHARES = ("shout", "bang", "symbols", "bars", "echo", "stale", "lines", "digits", "odd")
+STEPS = {k: [zlib.crc32(f"{k}>{x}".encode()) % BUCKETS for x in LADDER] for k in SHARES}
+
+
 def features(m: Measures) -> list[int]:
-    """Hashed features: each measure's step on a ladder, and the ladders' pairs with length."""
+    """Hashed features of the measures: the steps that each has passed, and its size and word length. The lexicons are left
+    out: of abuse the scorer learns its own terms."""
     if not m.words:
         return []
-    size = min(4, m.words.bit_length() // 2)
-    steps = {
-        "shout": int(m.shout * 20),
-        "bang": int(m.bang * 20),
-        "symbols": int(min(m.symbols, 1) * 20),
-        "bars": int(m.bars * 20),
-        "echo": int(m.echo * 20),
-        "stale": int((1 - m.fresh) * 10) if m.words >= 12 else -1,
-        "lines": int(m.lines * 10),
-        "digits": int(m.digits * 20),
-        "rude": min(m.rude, 3),
-        "foul": min(m.foul, 4),
-        "taint": min(m.taint, 1) if m.taint < 2 else 2 + int(min(m.taint / m.words, 0.05) * 200),
-        "plain": int(m.plain * 20) if m.words >= 12 else -1,
-        "mean": min(20, int(m.mean)) if m.words >= 12 else -1,
-    }
-    return [zlib.crc32(f"{k}={v}".encode()) % BUCKETS for k, v in steps.items()] + [zlib.crc32(f"size={size}".encode()) % BUCKETS]
+    short = m.words < 12
+    shares = (m.shout, m.bang, m.symbols, m.bars, m.echo, 0 if short else 1 - m.fresh, m.lines, m.digits, 0 if short else 1 - m.plain)
+    out = [b for k, x in zip(SHARES, shares, strict=True) if x >= LADDER[0] for b in STEPS[k][: bisect_right(LADDER, x)]]
+    return [*out, zlib.crc32(f"mean={-1 if short else min(20, int(m.mean))}".encode()) % BUCKETS, zlib.crc32(f"size={min(4, m.words.bit_length() // 2)}".encode()) % BUCKETS]
 
 
 @dataclass
 class Scorer:
-    weights: np.ndarray
+    weights: np.ndarray  # by bucket of the measures' steps
+    speech: dict[int, int]  # by bucket of words and stems, in steps of 1 / FINE; the others weigh nothing
     bias: float
     defects: dict
     lexicon: Lexicon
+    marks: Marks | None = field(default=None, repr=False)
+
+    def __getstate__(self):
+        return self.__dict__ | {"marks": None}
 
     def score(self, text: str) -> float:
         """Chance that the document is good; empty ones are not judged."""
+        if self.marks is None:
+            own = tuple(sorted(self.speech.items()))
+            self.marks = _marks(zlib.crc32(repr((own, sorted(self.lexicon.wide), sorted(self.lexicon.strong))).encode("utf-8", "surrogatepass")).to_bytes(4), self.lexicon, own)
         if not text.strip():
             return 1.0
-        return float(1 / (1 + np.exp(-np.clip(self.bias + self.weights[features(measure(text, self.lexicon))].sum(), -60, 60))))
-
+        m = measure(text, self.marks)
+        return float(1 / (1 + np.exp(-np.clip(self.bias + m.speech + self.weights[features(m)].sum(), -60, 60))))
 
-def train(rows: list[list[int]], labels: np.ndarray, seed: int = 5, epochs: int = 12, rate: float = 0.5, decay: float = 1e-4) -> tuple[np.ndarray, float]:
-    """Logistic regression on soft labels by stochastic gradient descent."""
-    rng = np.random.default_rng(seed)
-    weights, bias = np.zeros(BUCKETS), 2.0
-    for epoch in range(epochs):
-        speed = rate / (1 + epoch)
-        for i in rng.permutation(len(rows)).tolist():
-            own = rows[i]
-            gap = labels[i] - 1 / (1 + np.exp(-np.clip(bias + weights[own].sum(), -60, 60)))
-            weights[own] += speed * (gap - decay * weights[own])
-            bias += speed * 0.1 * gap
-    return weights, bias
 
+def train(steps: list[list[int]], speech: list[tuple[list[int], list[float]]], width: int, labels: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
+    """Weights of the steps, of the terms, and the bias. steps: hashed steps of each row; speech: its (terms, values).
 
-def terms(text: str) -> Counter:
-    """How often each word occurs, and each stem of a few letters, marked by a star; all words together under ''."""
+    The terms' penalty is the one of PENALTIES under which rows that were left out, every fifth, are told best.
+    """
+    fold = np.arange(len(steps)) % 5 == 4
+    best = (math.inf, PENALTIES[-1])
+    if fold.any() and width:
+        y = np.clip(labels[fold], 1e-6, 1 - 1e-6)
+        pick = lambda rows, keep: [r for r, k in zip(rows, keep.tolist(), strict=True) if k]
+        for penalty in PENALTIES:
+            weights, terms, bias = _logistic(pick(steps, ~fold), pick(speech, ~fold), width, labels[~fold], penalty)
+            z = np.array([bias + weights[a].sum() + terms[t] @ np.array(v, float) for a, (t, v) in zip(pick(steps, fold), pick(speech, fold), strict=True)])
+            best = min(best, (float((np.logaddexp(0, z) - y * z).mean()), penalty))
+    return _logistic(steps, speech, width, labels, best[1])
+
+
+#: Weight of the sum of the terms' weights, none of them above 0, tried from loose to strict; under the last no term is used.
+PENALTIES = (0.03, 0.1, 0.4, 1.6, math.inf)
+
+
+def _logistic(steps, speech, width: int, labels: np.ndarray, penalty: float, rounds: int = 250, square: float = 0.05) -> tuple[np.ndarray, np.ndarray, float]:
+    """Logistic regression on soft labels by accelerated proximal gradients, each column with the step its bound allows."""
+    known = np.unique(np.concatenate([np.asarray(a, np.int64) for a in steps])) if steps else np.zeros(0, np.int64)
+    first, columns = 1 + len(known), 1 + len(known) + width
+    row = np.concatenate([np.arange(len(steps)), np.repeat(np.arange(len(steps)), [len(a) for a in steps]), np.repeat(np.arange(len(steps)), [len(t) for t, _ in speech])])
+    col = np.concatenate([np.zeros(len(steps), np.int64), np.searchsorted(known, np.concatenate([np.asarray(a, np.int64) for a in steps])), *(np.asarray(t, np.int64) + first for t, _ in speech)])
+    col[len(steps) : len(steps) + sum(map(len, steps))] += 1
+    val = np.concatenate([np.ones(len(steps) + sum(map(len, steps))), *(np.asarray(v, float) for _, v in speech)])
+    if penalty == math.inf:
+        row, col, val = (x[: len(steps) + sum(map(len, steps))] for x in (row, col, val))
+    reach = np.bincount(row, val, len(steps))
+    step = 1 / (0.25 * np.bincount(col, val * reach[row], columns) + square)
+    less = np.zeros(columns)
+    less[first:] = 0 if penalty == math.inf else penalty
+    w = last = np.zeros(columns)
+    pace = 1.0
+    for _ in range(rounds):
+        next_pace = (1 + math.sqrt(1 + 4 * pace * pace)) / 2
+        at = w + (pace - 1) / next_pace * (w - last)
+        gap = 1 / (1 + np.exp(-np.clip(np.bincount(row, val * at[col], len(steps)), -60, 60))) - labels
+        new = at - step * (np.bincount(col, val * gap[row], columns) + square * at * (np.arange(columns) > 0))
+        new[first:] = np.minimum(0, new[first:] + (step * less)[first:])  # terms only speak against a text: no word makes up for the others
+        w, last, pace = new, w, next_pace
+    weights = np.zeros(BUCKETS)
+    weights[known] = w[1:first]
+    return weights, w[first:], float(w[0])
+
+
+def spoken(text: str) -> tuple[Counter, int]:
+    """How often each word and stem occurs, and the number of words."""
     found = Counter(WORD.findall(text.lower()))
-    out = found + Counter({"": found.total()})
+    out = Counter()
     for w, n in found.items():
-        out.update({w[:k] + "*": n for k in STEMS if len(w) > k})
-    return out
+        for x in own_terms(w):
+            out[x] += n
+    return out, found.total()
+
+
+def evidence(t: int, c: int, base: float) -> float:
+    """How many times e likelier it is that t of t + c documents are toxic at the rate seen than at the rate `base` of all."""
+    n = t + c
+    return t * math.log(t / n / base) + (c * math.log(c / n / (1 - base)) if c else 0.0) if t / n > base else 0.0
+
+
+def apart(rows: DataFrame, size: int = 5, draws: int = 3) -> DataFrame:
+    """Of the rows (id, text) of a bounded sample those that are no copies: of texts that share one of a few minima of their
+    hashed `size`-word sequences only the smallest id stays, so that a group of copies counts once."""
+
+    def make():
+        hashes = Hashes()
+
+        def kernel(batch):
+            keys = []
+            for text in batch.column("text").to_pylist():
+                own = shingles((text or "").encode(), size, hashes)
+                keys.append([int(joined(own, own >> np.uint64(k + 1)).view(np.int64).min()) if len(own) else None for k in range(draws)])
+            return {"id": batch.column("id")} | {f"k{k}": [x[k] for x in keys] for k in range(draws)}
+
+        return kernel
+
+    marked = map_text(rows.select("id", "text"), "id long, " + ", ".join(f"k{k} long" for k in range(draws)), make, limit=1 << 20)
+    least: list[dict] = [{} for _ in range(draws)]
+    found = sorted({tuple(r) for r in marked.collect() if r.id is not None}, key=lambda r: r[0])  # a few numbers a row of the sample
+    kept = []
+    for i, *keys in found:
+        if all(k is None or least[n].setdefault(k, i) == i for n, k in enumerate(keys)):
+            kept.append((i,))
+    return rows.join(F.broadcast(rows.sparkSession.createDataFrame(kept, "id long")), "id", "left_semi")
 
 
-def induced_lexicon(docs: DataFrame, labels: DataFrame, sample: int = 4000, support: int = 8, strong: float = 100.0, wide: float = 40.0, most: int = 2000) -> Lexicon:
-    """Terms in at least `support` toxic documents of a sample of labelled rows.
+def induced_lexicon(docs: DataFrame, labels: DataFrame, sample: int = 4000, strong: float = 100.0, wide: float = 40.0) -> Lexicon:
+    """Terms that tell the toxic documents of a sample of labelled rows, the `sample` smallest hashes of doc_id.
 
     Strong ones are in a share of toxic documents `strong` times that of others; wide ones make up a share of all words there
-    that is `wide` times the share elsewhere.
+    that is `wide` times the share elsewhere. Either needs evidence beyond what the best of so many terms would show by chance.
     """
     some = labels.where("toxic IS NOT NULL AND doc_id IS NOT NULL").select(F.col("doc_id").alias("id"), "toxic").dropDuplicates(["id"]).orderBy(F.xxhash64("id"), "id").limit(sample)
-    some = stored(some, "labelled")
-    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(some), F.col("doc_id") == F.col("id")).select("text", F.col("toxic").cast("long").alias("toxic"))
+    held = docs.select(F.col("doc_id").alias("id"), F.coalesce("text", F.lit("")).alias("text"))
+    held = stored(held.join(F.broadcast(stored(some, "labelled")), "id").select("id", "text", F.col("toxic").cast("long").alias("toxic")), "sample")
+    rows = apart(held).select("text", "toxic")
 
     def make():
         def kernel(batch):
             n = {"t": Counter(), "c": Counter(), "tn": Counter(), "cn": Counter()}
             for toxic, text in zip(batch.column("toxic").to_pylist(), texts(batch), strict=True):
-                own, side = terms(text), "t" if toxic == 1 else "c"
+                own, total = spoken(text)
+                own[""] = total
+                side = "t" if toxic == 1 else "c"
                 n[side].update(own.keys())
                 n[side + "n"].update(own)
             every = sorted(n["t"].keys() | n["c"].keys())
@@ -268,45 +369,97 @@ def induced_lexicon(docs: DataFrame, labels: DataFrame, sample: int = 4000, supp
         return kernel
 
     found = map_text(rows, "term string, t long, c long, tn long, cn long", make, limit=1 << 20).groupBy("term").agg(*(F.sum(k).alias(k) for k in ("t", "c", "tn", "cn")))
-    found = stored(found.where((F.col("t") >= support) | (F.col("term") == "")).coalesce(8), "terms")
-    whole = found.where("term = ''").first()
+    found = stored(found.coalesce(8), "terms")
+    whole, terms = found.where("term = ''").first(), found.count()
     if not whole or not whole.tn or not whole.cn:
         return Lexicon()
-
-    def chosen(rate):
-        return frozenset(r.term for r in found.where(rate & (F.col("t") >= support) & (F.col("term") != "")).orderBy(F.desc("t"), "term").limit(most).collect())
-
-    out = Lexicon(
-        chosen(F.col("t") / whole.t >= strong * (F.col("c") + 0.5) / whole.c),
-        chosen(F.col("tn") / whole.tn >= wide * (F.col("cn") + 0.5) / whole.cn),
-    )
+    base, least = whole.t / (whole.t + whole.c), math.log(terms) + 3
+    often = (F.col("t") / whole.t >= wide / 4 * (F.col("c") + 0.5) / whole.c) & (F.col("t") >= -least / math.log(base)) & (F.col("term") != "")
+    rows = [r for r in found.where(often).collect() if evidence(r.t, r.c, base) >= least]  # terms of a bounded sample
     discard(found)
-    return out
+    return Lexicon(
+        frozenset(r.term for r in rows if r.t / whole.t >= strong * (r.c + 0.5) / whole.c),
+        frozenset(r.term for r in rows if r.tn / whole.tn >= wide * (r.cn + 0.5) / whole.cn),
+    )
 
 
-def fit(docs: DataFrame, labels: DataFrame | None = None, sample: int = 6000) -> Scorer:
-    """Pattern counts cover all documents; the scorer learns from `sample` rows at most, half of them with a bad vote."""
-    lexicon = induced_lexicon(docs, labels) if labels is not None else Lexicon()
+def judged(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
+    """h, pattern, features of every document: the hash of its doc_id, the votes, the hashed steps of its measures."""
 
     def make():
+        marks = _marks(b"", lexicon, ())
+
         def kernel(batch):
-            found = [measure(t, lexicon) for t in texts(batch)]
+            found = [measure(t, marks) for t in texts(batch)]
             return {"pattern": ["".join(map(str, votes(m))) for m in found], "features": [features(m) for m in found], "h": batch.column("h")}
 
         return kernel
 
     rows = docs.select(F.coalesce("text", F.lit("")).alias("text"), F.xxhash64("doc_id").alias("h"))
-    judged = stored(map_text(rows, "pattern string, features array<int>, h long", make), "votes")
-    patterns = {r.pattern: r.n for r in judged.groupBy("pattern").agg(F.count(F.lit(1)).alias("n")).collect()}  # 3^13 at most
+    return map_text(rows, "pattern string, features array<int>, h long", make)
+
+
+def speech_of(docs: DataFrame, chosen: DataFrame, support: int = 3, least: float = 12.0) -> DataFrame:
+    """(h, bucket, value) of the hashed words and stems of the chosen documents (id, good), without copies: those whose
+    documents' labels differ from the others' by a chi-square of `least` or more, in at least `support` documents."""
+    rows = docs.select(F.xxhash64("doc_id").alias("id"), F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(chosen), "id")
+    rows = apart(stored(rows, "chosen")).withColumnRenamed("id", "h")
+
+    def make():
+        def kernel(batch):
+            out = {"h": [], "good": [], "bucket": [], "value": []}
+            for h, good, text in zip(batch.column("h").to_pylist(), batch.column("good").to_pylist(), texts(batch), strict=True):
+                own = Counter()
+                for term, n in spoken(text)[0].items():
+                    own[bucket(term)] += n
+                total = max(LEAST, len(text.split()))
+                own[-1] = 0  # every document has a row
+                out["h"] += [h] * len(own)
+                out["good"] += [good] * len(own)
+                out["bucket"] += own.keys()
+                out["value"] += [min(8.0, SHARE * n / total) for n in own.values()]
+            return out
+
+        return kernel
+
+    held = stored(map_text(rows, "h long, good double, bucket int, value double", make, limit=1 << 20), "speech")
+    n, mean = chosen.agg(F.count(F.lit(1)), F.avg("good")).first()
+    per = held.groupBy("bucket").agg(F.count(F.lit(1)).alias("n"), F.avg("good").alias("m")).where(F.col("n") >= support)
+    spread = max(1e-9, (mean or 0.0) * (1 - (mean or 0.0)))
+    kept = per.where((F.col("bucket") < 0) | (F.col("n") * (F.col("m") - (mean or 0.0)) ** 2 >= least * spread)).select("bucket")
+    return held.join(F.broadcast(kept), "bucket").select("h", "bucket", "value")
+
+
+def fit(docs: DataFrame, labels: DataFrame | None = None, sample: int = 6000) -> Scorer:
+    """Pattern counts cover all documents; the scorer learns from `sample` rows at most, up to half of them labelled bad."""
+    lexicon = induced_lexicon(docs, labels) if labels is not None else Lexicon()
+    rows = stored(judged(docs, lexicon), "votes")
+    patterns = {r.pattern: r.n for r in rows.groupBy("pattern").agg(F.count(F.lit(1)).alias("n")).collect()}  # patterns are few, however many rows
     if not patterns:
-        return Scorer(np.zeros(BUCKETS), 2.0, {}, lexicon)
+        return Scorer(np.zeros(BUCKETS), {}, 2.0, {}, lexicon)
     model = estimate(patterns)
-    suspect = F.instr("pattern", str(BAD)) > 0
-    chosen = [r for which in (suspect, ~suspect) for r in judged.where(which).orderBy("h", "pattern").limit(sample // 2).collect()]
-    discard(judged)
-    seen = np.array([[int(c) for c in r.pattern] for r in chosen])
-    weights, bias = train([list(r.features) for r in chosen], soundness(seen, model))
-    return Scorer(weights, bias, model, lexicon)
+    keys = sorted(patterns)
+    sound = soundness(np.array([[int(c) for c in k] for k in keys]), model)
+    known = F.broadcast(docs.sparkSession.createDataFrame(list(zip(keys, sound.tolist(), strict=True)), "pattern string, good double"))
+    told = rows.join(known, "pattern")
+    chosen = [r for which in (F.col("good") < 0.5, F.col("good") >= 0.5) for r in told.where(which).orderBy("h", "pattern").limit(sample // 2).collect()]
+    discard(rows)
+    labels_of = np.array([r.good for r in chosen])
+    good = {}
+    for r, p in zip(chosen, labels_of.tolist(), strict=True):
+        good.setdefault(r.h, p)
+    held = docs.sparkSession.createDataFrame(list(good.items()), "id long, good double")
+    place, own = {}, {}
+    for r in speech_of(docs, held).toLocalIterator():
+        at, value = own.setdefault(r.h, ([], []))
+        if r.bucket < 0:
+            continue
+        at.append(place.setdefault(r.bucket, len(place)))
+        value.append(r.value)
+    used = [i for i, r in enumerate(chosen) if r.h in own]
+    weights, terms, bias = train([list(chosen[i].features) for i in used], [own[chosen[i].h] for i in used], len(place), labels_of[used])
+    speech = {b: round(float(terms[i]) * FINE) for b, i in place.items() if abs(terms[i]) >= 0.01}
+    return Scorer(weights, speech, bias, model, lexicon)
 
 
 def score(docs: DataFrame, scorer: Scorer, least: float = 0.5) -> DataFrame:

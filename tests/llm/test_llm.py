@@ -456,7 +456,7 @@ def test_stages_on_odd_rows(spark, odd, sf):
 
 
 def test_share_of_suspect_stems(spark):
-    """Toxic texts of stems that clean ones hold now and then: only their share tells them apart."""
+    """Toxic texts of stems that clean ones hold now and then: only their share tells them apart, for words never seen too."""
     rng = random.Random(9)
     plain = [a + b + c for a in "bdk" for b in "aeiou" for c in "lmnrt"]
     make = lambda share: " ".join(f"grum{rng.choice('abcdefgh')}{rng.choice('abcdefgh')}" if rng.random() < share else rng.choice(plain) for _ in range(150))
@@ -464,9 +464,45 @@ def test_share_of_suspect_stems(spark):
     frame = docs(spark, [make(0.06 if t else 0.0005) for t in toxic])
     labels = spark.createDataFrame([(i, 1, t) for i, t in enumerate(toxic[:200])], "doc_id long, quality int, toxic int")
     scorer = quality.fit(frame, labels)
-    assert "grum*" in scorer.lexicon.wide
+    assert "grum*" in scorer.lexicon.wide and scorer.speech[quality.bucket("grum*")] < 0
     got = {r.doc_id: r.keep for r in quality.score(frame, scorer).collect()}
     assert [got[i] for i in range(200, 400)] == [not t for t in toxic[200:]]
+    new = docs(spark, [" ".join(["grumzz"] * 4 + rng.choices(plain, k=100)), " ".join(["prumzz"] * 4 + rng.choices(plain, k=100))])
+    assert [r.keep for r in quality.score(new, scorer).orderBy("doc_id").collect()] == [False, True]
+
+
+def test_estimate_outvotes_one_loose_labeller():
+    """Labellers of known accuracy: the estimate finds it without labels, and its posterior beats any single bad vote."""
+    rng = np.random.default_rng(1)
+    truth = (rng.random(20_000) > 0.15).astype(int)  # 1 is good
+    right = {13: (0.95, 0.99), 14: (0.9, 0.98), 15: (0.9, 0.99), 16: (0.98, 0.8)}  # of bad and of good documents
+    rows = np.full((len(truth), quality.LABELLERS), quality.NONE)
+    for j, p in right.items():
+        ok = rng.random(len(truth)) < np.where(truth == 1, p[1], p[0])
+        rows[:, j] = np.where(ok, truth, 1 - truth)
+    patterns = {}
+    for r in rows.tolist():
+        patterns["".join(map(str, r))] = patterns.get("".join(map(str, r)), 0) + 1
+    model = quality.estimate(patterns)
+    prior, accuracy = model["abuse"]
+    assert abs(prior[quality.GOOD] - truth.mean()) < 0.02
+    for j, at in zip(range(4), (13, 14, 15, 16), strict=True):
+        assert np.allclose(accuracy[j], right[at], atol=0.04)
+    said = quality.soundness(rows, model) >= 0.5
+    single = ~(rows == quality.BAD).any(axis=1)
+    assert (said == truth).mean() > 0.99 > 0.9 > (single == truth).mean()
+
+
+def test_copies_count_once(spark):
+    """A thousand copies of one toxic text make none of its words suspect."""
+    rng = random.Random(2)
+    words = [a + b + c + d for a in "bdk" for b in "aeiou" for c in "lmnrt" for d in "aeiou"]
+    texts = [" ".join(rng.choices(words, k=60)) for _ in range(300)]
+    own = "only here stands vorpal snicker " + texts[0]
+    frame = docs(spark, texts + [own + f" {i}" for i in range(200)])
+    labels = spark.createDataFrame([(i, 1, int(i >= 300)) for i in range(500)], "doc_id long, quality int, toxic int")
+    found = quality.induced_lexicon(frame, labels)
+    assert not found.strong and not found.wide
 
 
 def test_pipeline(spark, sf):
