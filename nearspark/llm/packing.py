@@ -2,9 +2,12 @@
 
 Each partition packs its documents in their order. A document's full windows stand alone; its rest goes to the fill level
 that makes the sum of the squared counts of partly filled windows, kept in an array by level, smallest. At the end of a
-partition, or when `open_windows` are open, rests are cut to fill the gaps of fuller windows; the one window that then
-stays partly filled is cut into power-of-two sequences as far as these hold `shortest` tokens. Null text is an empty
-document: one token, the end mark. Every row gives its pieces, repeated rows too; an empty table gives an empty result.
+partition, or when `open_windows` are open, rests are cut to fill the gaps of fuller windows. The one window that then stays
+partly filled is handed on: those of GATHER partitions are packed together in a small second step, and what is left there is
+cut into power-of-two sequences, which need no padding. So padding does not grow with the number of partitions.
+
+Null text is an empty document: one token, the end mark. Very long texts give many full windows and are never cut short. Every
+row gives its pieces, repeated rows too; an empty table gives an empty result. Columns beside doc_id and text are not read.
 """
 
 from __future__ import annotations
@@ -16,13 +19,17 @@ import zlib
 from functools import cache
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from .common import cut, empty_text, texts, tidy
+from .common import cut, empty_text, stored, texts, tidy
 
 WINDOW = 2048
+#: Partitions whose last windows are packed together.
+GATHER = 256
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
@@ -61,8 +68,8 @@ def ids_of(name: str):
 class Packer:
     """Pieces are (doc, start, ids, doc_tokens); a closed window becomes rows of SCHEMA."""
 
-    def __init__(self, first_sequence: int, window: int = WINDOW, open_windows: int = 4096, shortest: int = 128) -> None:
-        self.window, self.most, self.shortest, self.next = window, open_windows, shortest, first_sequence
+    def __init__(self, first_sequence: int, window: int = WINDOW, open_windows: int = 4096) -> None:
+        self.window, self.most, self.next = window, open_windows, first_sequence
         self.count = np.zeros(window + 1, np.int64)  # open windows by fill level; level 0 and the full level stay 0
         self.at_level: list[list[list]] = [[] for _ in range(window + 1)]
         self.rows: list[tuple] = []
@@ -126,23 +133,30 @@ class Packer:
         for level, held in left[low : high + 1]:
             self.put(held, level)
 
-    def finish(self) -> None:
+    def rest(self) -> list[tuple]:
+        """The pieces of the one window that is left, which the packer gives up."""
         self.flush()
-        for held in [h for level in self.at_level for h in level]:
-            rest = sum(len(p[2]) for p in held)
-            while rest >= self.shortest:
-                size, part = 1 << (rest.bit_length() - 1), []
-                rest -= size
-                while size:
-                    doc, start, ids, n = held.pop(0)
-                    take = min(size, len(ids))
-                    part.append((doc, start, ids[:take], n))
-                    if take < len(ids):
-                        held.insert(0, (doc, start + take, ids[take:], n))
-                    size -= take
-                self.close(part)
-            if held:
-                self.close(held)
+        held = [p for level in self.at_level for h in level for p in h]
+        self.at_level = [[] for _ in range(self.window + 1)]
+        self.count[:] = 0
+        self.opened = 0
+        return held
+
+    def finish(self) -> None:
+        """Cut what is left into sequences of powers of two."""
+        held = self.rest()
+        left = sum(len(p[2]) for p in held)
+        while left:
+            size, part = 1 << (left.bit_length() - 1), []
+            left -= size
+            while size:
+                doc, start, ids, n = held.pop(0)
+                take = min(size, len(ids))
+                part.append((doc, start, ids[:take], n))
+                if take < len(ids):
+                    held.insert(0, (doc, start + take, ids[take:], n))
+                size -= take
+            self.close(part)
 
     def close(self, held: list) -> None:
         offset = 0
@@ -156,28 +170,45 @@ class Packer:
         return rows
 
 
-def pack(docs: DataFrame, model: str = "byte_bpe_50k.json", end_id: int = 1, window: int = WINDOW, open_windows: int = 4096, shortest: int = 128) -> DataFrame:
-    """One row per piece. Sequence ids are the partition's number times 2^32 and up, so that a task that is run again gives the same."""
+def pack(docs: DataFrame, model: str = "byte_bpe_50k.json", end_id: int = 1, window: int = WINDOW, open_windows: int = 4096, gather: int = GATHER) -> DataFrame:
+    """One row per piece. Sequence ids are the partition's number times 2^32 and up, those of gathered windows lie above all
+    of these, so that a task that is run again gives the same."""
     from pyspark.sql.pandas.types import to_arrow_schema
 
-    fields = docs.sparkSession.createDataFrame([], SCHEMA).schema
+    fields = docs.sparkSession.createDataFrame([], f"{SCHEMA}, ids binary").schema
     arrow = to_arrow_schema(fields)
 
     def run(batches):
-        packer = Packer(TaskContext.get().partitionId() << 32, window, open_windows, shortest)
+        part_id = TaskContext.get().partitionId()
+        packer = Packer(part_id << 32, window, open_windows)
         ids_for, end = ids_of(model), np.array([end_id], "<u4")
 
-        def out():
-            columns = list(zip(*packer.taken(), strict=True)) or [[] for _ in arrow]
-            return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], schema=arrow)
+        def out(rows):
+            columns = list(zip(*rows, strict=True)) or [[] for _ in arrow]
+            return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, arrow, strict=True)], schema=arrow)
 
         for batch in batches:
             for part in cut(batch, "text", 1 << 20):
                 for doc, text in zip(part.column("doc_id").to_pylist(), texts(part), strict=True):
                     packer.add(doc, np.concatenate([ids_for(text), end]))
-                yield out()
-        packer.finish()
-        yield out()
+                yield out([(*r, None) for r in packer.taken()])
+        held = packer.rest()
+        yield out([(*r, None) for r in packer.taken()])
+        yield out([(doc, start, len(ids), 0, n, part_id, k, np.ascontiguousarray(ids, "<u4").tobytes()) for k, (doc, start, ids, n) in enumerate(held)])
         tidy()
 
-    return empty_text(docs).mapInArrow(run, fields)
+    def together(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(["sequence_id", "offset"])
+        packer = Packer((1 << 62) + (int(pdf["sequence_id"].iloc[0]) // gather << 32), window, open_windows)
+        doc_ids = [None if pd.isna(d) else int(d) for d in pdf["doc_id"]]
+        for doc, start, n, ids in zip(doc_ids, pdf["start"].tolist(), pdf["doc_tokens"].tolist(), pdf["ids"], strict=True):
+            packer.place((doc, start, np.frombuffer(ids, "<u4"), n))
+        packer.finish()
+        found = pd.DataFrame(packer.taken(), columns=[f.name for f in fields][:-1])
+        return found.astype({"doc_id": "Int64"})
+
+    # one window a partition at most is left, so little is read and written again
+    first = stored(empty_text(docs).mapInArrow(run, fields), "packed")
+    group = F.floor(F.col("sequence_id") / gather).alias("g")
+    last = first.where("ids IS NOT NULL").groupBy(group).applyInPandas(lambda key, pdf: together(pdf), SCHEMA)
+    return first.where("ids IS NULL").drop("ids").unionAll(last)
