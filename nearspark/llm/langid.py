@@ -1,12 +1,14 @@
 """Language identification: averaged embeddings of hashed subwords under a linear softmax.
 
 Trained by stochastic gradient descent in numpy on the driver, on at most `per_language` documents of each language (those
-with the smallest hash of doc_id), cut into pieces; a second part of them calibrates the temperature of the softmax and
-the score under which a prediction counts as rejected. A prediction reads the whole text: the model is linear after the
-average, so each hashed subword adds its row of a fixed table.
+with the smallest hash of doc_id). Each whole text is cut into pieces, which are dealt in turn to a few heaps, and each heap comes
+as its counts of hashed subwords, so that what reaches the driver does not grow with the length of texts. A second part of the
+documents calibrates the temperature of the softmax and the score under which a prediction counts as rejected. A prediction
+reads the whole text: the model is linear after the average, so each hashed subword adds its row of a fixed table.
 
 Null text and text without a letter give `und` with score 0, as everything does if nothing could be learned. Rows with a
-null lang or doc_id are never learned from; ties between languages go to the first in order; every row gives one row.
+null lang or doc_id are never learned from; ties between languages go to the first in order; every row gives one row, repeated
+rows too. Very long texts are read in full. Columns beside doc_id, text and, in training, lang are not read.
 """
 
 from __future__ import annotations
@@ -62,21 +64,23 @@ class Model:
         return logits / logits.sum(axis=1, keepdims=True)
 
 
-def train(rows: list[tuple[str, str]], seed: int = 7, piece: int = 400, pieces: int = 6, least_steps: int = 800, rate: float = 4.0) -> Model:
-    """rows: (text, language). The pieces of every fifth document calibrate. Four passes, or more for few pieces."""
+def heaps(text: str, piece: int = 400, most: int = 6) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(buckets, counts) of the subwords of the text's pieces, dealt in turn to `most` heaps."""
+    data = prepared(text)
+    parts = [data[at : at + piece].strip() for at in range(0, max(1, len(data) - 5), piece)]
+    parts = [np.concatenate([subwords(np.frombuffer(b" " + x + b"    ", np.uint8), s) for s in SUBWORDS]) for x in parts if x]
+    return [np.unique(np.concatenate(parts[k::most]), return_counts=True) for k in range(min(most, len(parts)))]
+
+
+def train(rows: list[tuple[list[tuple[np.ndarray, np.ndarray]], str]], seed: int = 7, least_steps: int = 800, rate: float = 4.0) -> Model:
+    """rows: (heaps, language). Every fifth document calibrates. Four passes, or more for few heaps."""
     languages = sorted({lang for _, lang in rows})
     rng = np.random.default_rng(seed)
-    learn, hold = [], []
-    for i, (text, lang) in enumerate(rows):
-        data = prepared(text)
-        k = languages.index(lang)
-        for at in rng.permutation(range(0, max(1, len(data) - 5), piece))[:pieces].tolist():
-            (hold if i % 5 == 4 else learn).append((data[at : at + piece].strip() and b" " + data[at : at + piece].strip() + b"    ", k))
-    learn, hold = [x for x in learn if x[0]], [x for x in hold if x[0]]
+    learn = [(b, n, languages.index(lang)) for i, (own, lang) in enumerate(rows) if i % 5 < 4 for b, n in own]
+    hold = [(b, n, languages.index(lang)) for i, (own, lang) in enumerate(rows) if i % 5 == 4 for b, n in own]
     table = rng.normal(0, 0.1, (BUCKETS, WIDTH)).astype(np.float32)
     out, bias = np.zeros((WIDTH, len(languages)), np.float32), np.zeros(len(languages), np.float32)
-    feats = [np.concatenate([subwords(np.frombuffer(d, np.uint8), s) for s in SUBWORDS]) for d, _ in learn]
-    marks = np.array([k for _, k in learn])
+    marks = np.array([k for _, _, k in learn])
     batch = 32
     each = max(1, -(-len(learn) // batch))
     epochs = max(4, -(-least_steps // each))
@@ -85,26 +89,27 @@ def train(rows: list[tuple[str, str]], seed: int = 7, piece: int = 400, pieces:
         order = rng.permutation(len(learn))
         for a in range(0, len(order), batch):
             some = order[a : a + batch].tolist()
-            lens = np.array([len(feats[i]) for i in some])
-            flat = np.concatenate([feats[i] for i in some])
-            mean = np.add.reduceat(table[flat], np.cumsum(lens) - lens, axis=0) / lens[:, None]
+            lens = np.array([len(learn[i][0]) for i in some])
+            flat = np.concatenate([learn[i][0] for i in some])
+            share = np.concatenate([learn[i][1] / learn[i][1].sum() for i in some]).astype(np.float32)
+            mean = np.add.reduceat(table[flat] * share[:, None], np.cumsum(lens) - lens, axis=0)
             logits = mean @ out + bias
             p = np.exp(logits - logits.max(axis=1, keepdims=True))
             p /= p.sum(axis=1, keepdims=True)
             p[np.arange(len(some)), marks[some]] -= 1
             speed = rate * (1 - step / steps)
-            back = (p @ out.T) / lens[:, None]
+            back = p @ out.T
             out -= speed * mean.T @ p / len(some)
             bias -= speed * p.sum(axis=0) / len(some)
             used, where = np.unique(flat, return_inverse=True)
-            spread = np.repeat(back, lens, axis=0)
+            spread = np.repeat(back, lens, axis=0) * share[:, None]
             for w in range(WIDTH):
                 table[used, w] -= speed * np.bincount(where, spread[:, w], len(used)).astype(np.float32)
             step += 1
     model = Model(languages, np.ascontiguousarray((table @ out).T), bias, 1.0, 0.0)
     if hold:
-        marks = np.array([k for _, k in hold])
-        logits = np.log(np.maximum(model.scores([d for d, _ in hold]), 1e-30))
+        marks = np.array([k for _, _, k in hold])
+        logits = np.array([model.table[:, b] @ (n / n.sum()) + bias for b, n, _ in hold])
         at = lambda t: np.exp(logits / t - np.logaddexp.reduce(logits / t, axis=1)[:, None])
         model.temperature = min((0.02, 0.05, 0.1, 0.2, 0.4, 0.7, 1.0, 1.5, 2.5), key=lambda t: -np.log(at(t)[np.arange(len(marks)), marks] + 1e-12).mean())
         p = at(model.temperature)
@@ -113,14 +118,25 @@ def train(rows: list[tuple[str, str]], seed: int = 7, piece: int = 400, pieces:
     return model
 
 
-def learned(docs: DataFrame, per_language: int = 400, longest: int = 20_000) -> Model | None:
-    """Train on at most per_language documents of each language that are not held out, at most `longest` characters of each."""
-    by = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    rows = docs.where(~held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("lang", "doc_id")
-    chosen = rows.withColumn("n", F.row_number().over(by)).where(F.col("n") <= per_language).select("doc_id").distinct()
-    sample = docs.select("doc_id", "lang", F.substring("text", 1, longest).alias("text")).join(F.broadcast(chosen), "doc_id").where("lang IS NOT NULL AND text IS NOT NULL")
-    found = sorted((r.doc_id, r.text, r.lang) for r in sample.collect())
-    return train([(t, lang) for _, t, lang in found]) if found else None
+def learned(docs: DataFrame, per_language: int = 400, salts: int = 64) -> Model | None:
+    """Train on whole texts of at most per_language documents of each language that are not held out."""
+    rows = docs.where(~held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("lang", "doc_id", F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(salts)).alias("salt"))
+    for by in (["lang", "salt"], ["lang"]):  # a language may hold most rows: the first choice is among its parts
+        order = Window.partitionBy(*by).orderBy(F.xxhash64("doc_id"), "doc_id")
+        rows = rows.withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_language).drop("n")
+    sample = docs.select("doc_id", "lang", "text").join(F.broadcast(rows.select("doc_id").distinct()), "doc_id").where("lang IS NOT NULL AND text IS NOT NULL")
+
+    def make():
+        def kernel(batch):
+            own = [heaps(t) for t in texts(batch)]
+            return {"doc_id": batch.column("doc_id"), "lang": batch.column("lang"), "buckets": [[b.tolist() for b, _ in h] for h in own], "counts": [[n.tolist() for _, n in h] for h in own]}
+
+        return kernel
+
+    found = map_text(sample.select(F.col("doc_id").cast("long").alias("doc_id"), "lang", "text"), "doc_id long, lang string, buckets array<array<int>>, counts array<array<int>>", make, limit=1 << 20)
+    held = sorted(((r.doc_id, r.lang, [(np.array(b, np.int64), np.array(n, np.float64)) for b, n in zip(r.buckets, r.counts, strict=True)]) for r in found.toLocalIterator()), key=lambda x: (x[0], x[1], sum(map(len, (b for b, _ in x[2])))))
+    held = [(own, lang) for _, lang, own in held if own]
+    return train(held) if held else None
 
 
 def held_out() -> Column:

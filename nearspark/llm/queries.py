@@ -16,7 +16,7 @@ def op1_near_duplicates(spark, sf_dir):
 
 def op2_language_id(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
-    return langid.identify(docs, langid.learned(docs)).select("doc_id", "held_out", "lang_pred", "score")
+    return langid.identify(docs, langid.learned(docs))
 
 
 def op3_token_counts(spark, sf_dir):

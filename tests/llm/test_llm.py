@@ -249,6 +249,38 @@ def test_packing(spark, mixed):
     assert packing.pack(docs(spark, [])).count() == 0
 
 
+def test_packing_of_many_small_partitions(spark):
+    """Last windows of partitions are gathered: padding stays under one percent at 200 of them, ids and pieces stay whole."""
+    texts = [prose(5 + n % 300, n) for n in range(1000)]
+    rows = packing.pack(docs(spark, texts).repartition(200), gather=64).collect()
+    tok = packing.tokenizer("byte_bpe_50k.json")
+    fill = {}
+    for r in sorted(rows, key=lambda r: (r.sequence_id, r.offset)):
+        assert r.offset == fill.get(r.sequence_id, 0)
+        fill[r.sequence_id] = r.offset + r.length
+    assert sum(2048 - f for f in fill.values() if f & (f - 1)) < 0.01 * sum(fill.values()) and max(fill.values()) <= 2048
+    for i in range(0, 1000, 37):
+        own = [*tok.encode(texts[i], add_special_tokens=False).ids, 1]
+        parts = sorted((r for r in rows if r.doc_id == i), key=lambda r: r.start)
+        assert sum(p.length for p in parts) == len(own) and [p.start for p in parts] == np.cumsum([0] + [p.length for p in parts])[:-1].tolist()
+        assert all(p.ids_crc32 == zlib.crc32(np.array(own[p.start : p.start + p.length], "<u4").tobytes()) for p in parts)
+
+
+def test_top_k_beyond_64_bits(spark):
+    """Components up to the largest doubles: exact order, scores shown at the ends of 64 bits, no failure; clashing columns."""
+    rng = random.Random(8)
+    big = [[rng.choice([-1, 1]) * rng.choice([1.5, 1e15, 1e17, 1e30, 1e200]) for _ in range(3)] for _ in range(60)] + [[0.0] * 3, [-0.0] * 3, [1e308, 1e308, 0.0], [1e307, 0.0, 0.0]]
+    frame = spark.createDataFrame([(i, v, 1, 2, "x") for i, v in enumerate(big)], "vec_id long, embedding array<double>, score int, rank int, dim string")
+    whole = {i: [int(np.floor(64 * x)) if abs(x) < 2**50 else 64 * int(x) for x in v] for i, v in enumerate(big) if max(map(abs, v)) * 64 < float("inf")}
+    for blocks in (1000, 16):
+        got = {}
+        for r in bitslice.search(frame, 20, 20, block_rows=blocks, block_queries=2).orderBy("query_id", "rank").collect():
+            got.setdefault(r.query_id, []).append((r.vec_id, r.score))
+        for i in (0, 20, 40, 60):
+            order = sorted((-sum(a * b for a, b in zip(whole[i], whole[j], strict=True)), j) for j in whole if j != i)[:20]
+            assert got[i] == [(j, max(-(2**63), min(2**63 - 1, -s))) for s, j in order]
+
+
 def test_exact_top_k(spark):
     rng = np.random.default_rng(6)
     v = rng.normal(size=(300, 6))
@@ -281,6 +313,33 @@ def test_language(spark, sf):
     assert none is None and {r.lang_pred for r in langid.identify(docs(spark, ["some text"]), none).collect()} == {"und"}
 
 
+def test_language_by_brute(spark, sf):
+    """Scores of the vectorised kernel against sums written out subword by subword, and rejection of what is no language."""
+    table = spark.read.parquet(f"{sf}/documents.parquet")
+    model = langid.learned(table)
+    rows = {r.doc_id: r.text for r in table.where("text IS NOT NULL").limit(40).collect()}
+    got = {r.doc_id: r for r in langid.identify(table, model).collect()}
+    for i, text in rows.items():
+        data = langid.prepared(text)
+        logits, n = np.zeros(len(model.languages)), 0
+        for size in langid.SUBWORDS:
+            for at in range(len(data) - 4):
+                h = 2166136261 + size
+                for c in data[at : at + size]:
+                    h = (h ^ c) * 16777619 % 2**32
+                logits += model.table[:, (h ^ h >> 15) & (langid.BUCKETS - 1)]
+                n += 1
+        z = (logits / max(1, n) + model.bias) / model.temperature
+        p = np.exp(z - z.max()) / np.exp(z - z.max()).sum()
+        if got[i].lang_pred != "und":
+            assert got[i].lang_pred == model.languages[int(p.argmax())] and abs(got[i].score - p.max()) < 1e-4
+    assert all(r.accepted == (r.lang_pred != "und" and r.score >= model.floor) for r in got.values())
+    held = [r.accepted for r in got.values() if r.lang_pred != "und"]
+    assert 0.9 < sum(held) / len(held) <= 1
+    whole = langid.heaps("word " * 9000 + "last")
+    assert len(whole) == 6 and sum(n.sum() for _, n in whole) > 3 * 45_000
+
+
 def test_quality(spark, sf):
     table, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
     scorer = quality.fit(table, labels)
