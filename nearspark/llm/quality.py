@@ -79,22 +79,46 @@ class Lexicon:
     wide: frozenset = frozenset()
 
 
+NO_STEM = (False, False, 0)
+
+
 class Marks(dict):
-    """Token -> all that the measures sum over tokens, in fields of 32 bits; the weight of its words, which may be negative, on top."""
+    """Token -> all that the measures sum over tokens, in fields of 32 bits, with the weight of its words, which may be negative,
+    on top. Most tokens are plain words of several letters: they count as 0 and are skipped."""
 
     def __init__(self, lexicon: Lexicon, weights: dict[int, int]) -> None:
         super().__init__()
         self.lexicon, self.weights = lexicon, weights
+        self.stems: dict[str, tuple[bool, bool, int]] = {}  # by the first letters of a word, one more than the longest stem has
+        self.whole = lexicon.wide | lexicon.strong
+
+    def stem(self, start: str) -> tuple[bool, bool, int]:
+        own = own_terms(start)[1:]
+        found = not self.lexicon.wide.isdisjoint(own), not self.lexicon.strong.isdisjoint(own), sum(self.weights.get(bucket(x), 0) for x in own) if self.weights else 0
+        found = found if any(found) else NO_STEM
+        if len(self.stems) < 200_000:
+            self.stems[start] = found
+        return found
 
     def __missing__(self, token: str) -> int:
-        terms = [own_terms(w) for w in WORD.findall(token.lower())]
-        wide = sum(not self.lexicon.wide.isdisjoint(t) for t in terms)
-        strong = sum(not self.lexicon.strong.isdisjoint(t) for t in terms)
-        weight = sum(self.weights.get(bucket(x), 0) for t in terms for x in t) if self.weights else 0
-        long = len(token) > 1
+        if token.isalpha():
+            words, odd, symbols = (token.lower(),), 0, 0
+        else:
+            words, odd, symbols = WORD.findall(token.lower()), not PLAIN.fullmatch(token), len(SYMBOLS.findall(token)) if len(token) > 2 else 0
+        wide = strong = weight = 0
+        for w in words:
+            found = self.stems.get(w[: STEMS[-1] + 1]) or self.stem(w[: STEMS[-1] + 1])
+            if found is not NO_STEM:
+                wide, strong, weight = wide + found[0], strong + found[1], weight + found[2]
+            if w in self.whole:
+                wide, strong = wide + (w in self.lexicon.wide and not found[0]), strong + (w in self.lexicon.strong and not found[1])
+            if self.weights:
+                weight += self.weights.get(bucket(w), 0)
+        single = len(token) == 1
         n = 0
-        for part in (weight, strong, wide, token == "|", len(SYMBOLS.findall(token)), bool(PLAIN.fullmatch(token)), long and token.isupper(), long):
-            n = (n << 32) + part
+        if odd or symbols or wide or strong or weight or single or token.isupper():
+            for part in (weight, strong, wide, token == "|", symbols, odd, not single and token.isupper(), single):
+                n = (n << 32) + part
         if len(self) < 200_000 and len(token) <= 32:
             self[token] = n
         return n
@@ -115,11 +139,11 @@ def measure(text: str, marks: Marks) -> Measures:
     if not n:
         return Measures(0, 0, 0, 0, 0, 0, 1, 0, 0, 0, 0, 0, 1, 0)
     lines = [x for x in text.split("\n") if x]
-    total = sum(map(marks.__getitem__, words))
-    long, upper, plain, symbols, bars, wide, strong = (total >> 32 * k & 0xFFFFFFFF for k in range(7))
+    total = sum(filter(None, map(marks.__getitem__, words)))
+    single, upper, odd, symbols, bars, wide, strong = (total >> 32 * k & 0xFFFFFFFF for k in range(7))
     return Measures(
         n,
-        upper / max(1, long),
+        upper / max(1, n - single),
         text.count("!!") / n,
         symbols / n,
         bars / n,
@@ -130,7 +154,7 @@ def measure(text: str, marks: Marks) -> Measures:
         strong,
         wide,
         len(text) / n,
-        plain / n,
+        (n - odd) / n,
         (total >> 224) / max(n, LEAST) * SHARE / FINE,
     )
 
