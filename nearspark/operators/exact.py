@@ -1,13 +1,17 @@
 """Exact search: the baseline of everything and the judge of every approximation.
 
-A stated set of queries is taken in blocks of bounded size; every block passes over all points once, each batch keeps its
-k best per query, and only those are shuffled. Ties go to the smaller id; a query never meets its own id.
+Queries are dealt to groups of at most BLOCK, points to lanes; a task takes the queries of a group and lets the points of a
+lane stream by in Arrow batches, so its memory is bounded whatever the tables hold, and nothing passes the driver. Each batch
+keeps its k best per query, or its sums, and only those are shuffled. Ties go to the smaller id; a query never meets its own id.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -16,16 +20,6 @@ from ..functions.metrics import Metric, l
 BLOCK = 4096
 
 
-def query_blocks(queries: DataFrame, block: int = BLOCK) -> list[tuple[np.ndarray, np.ndarray]]:
-    """The queries (qid, qv) as arrays, at most about `block` of them on the driver at once."""
-    n = queries.count()
-    parts = max(1, -(-n // block))
-    for part in range(parts):
-        rows = (queries if parts == 1 else queries.where(F.pmod(F.xxhash64("qid"), F.lit(parts)) == part)).collect()
-        if rows:
-            yield np.array([r.qid for r in rows], np.int64), np.array([r.qv for r in rows], float)
-
-
 def distances(rows: np.ndarray, q: np.ndarray, p: float) -> np.ndarray:
     gap = np.abs(rows - q)
     if p == 1:
@@ -37,28 +31,59 @@ def distances(rows: np.ndarray, q: np.ndarray, p: float) -> np.ndarray:
     return (gap**p).sum(axis=1) ** (1 / p)
 
 
-def _kernel(ids: np.ndarray, vs: np.ndarray, p: float, keep):
-    def run(batches):
-        for pdf in batches:
-            if not len(pdf):
-                continue
-            rows, own = np.stack(pdf["v"].to_numpy()).astype(float), pdf["id"].to_numpy(np.int64)
-            out = []
-            for qid, q in zip(ids, vs, strict=True):
-                dist = distances(rows, q, p)
-                at = keep(dist, own, own != qid)
-                out.append(pd.DataFrame({"qid": np.full(len(at), qid), "id": own[at], "dist": dist[at]}))
-            yield pd.concat(out)
+def lanes(df: DataFrame) -> int:
+    """Lanes that points are dealt to: they keep all tasks busy, and are no measure of what a task holds."""
+    return 2 * df.sparkSession.sparkContext.defaultParallelism
+
 
-    return run
+def fold(queries: DataFrame, points: DataFrame, kernel: Callable[[np.ndarray, np.ndarray, np.ndarray, np.ndarray], pd.DataFrame], schema: str, block: int = BLOCK) -> DataFrame:
+    """kernel(qids, query vectors, ids, point vectors) on every group of queries (qid, qv) and every batch of points (id, v)."""
+    groups, width = max(1, -(-queries.count() // block)), lanes(points)
+    spread = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1))) if n > 1 else F.lit(0)
+    dealt = lambda c, n: F.pmod(F.xxhash64(c), F.lit(n)).cast("int")
+    asked = queries.select(F.col("qid").cast("long").alias("id"), F.col("qv").cast("array<double>").alias("v"), dealt("qid", groups).alias("g")).withColumn("lane", spread(width))
+    held = points.select(F.col("id").cast("long").alias("id"), F.col("v").cast("array<double>").alias("v"), dealt("id", width).alias("lane")).withColumn("g", spread(groups))
+    both = asked.select("lane", "g", F.lit(0).alias("kind"), "id", "v").unionAll(held.select("lane", "g", F.lit(1).alias("kind"), "id", "v"))
+    ordered = both.repartition("lane", "g").sortWithinPartitions("lane", "g", "kind")
 
+    def arrays(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+        return batch.column("id").to_numpy(), batch.column("v").flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
 
-def _each_block(queries: DataFrame, points: DataFrame, p: float, keep) -> DataFrame:
-    out = None
-    for ids, vs in query_blocks(queries):
-        one = points.select("id", "v").mapInPandas(_kernel(ids, vs, p, keep), "qid long, id long, dist double")
-        out = one if out is None else out.unionAll(one)
-    return out if out is not None else points.sparkSession.createDataFrame([], "qid long, id long, dist double")
+    def run(batches):
+        at, qids, qs = None, None, None
+        for batch in batches:
+            key = batch.column("lane").to_numpy().astype(np.int64) * groups * 2 + batch.column("g").to_numpy() * 2 + batch.column("kind").to_numpy()
+            edges = np.concatenate([[0], np.flatnonzero(np.diff(key)) + 1, [len(key)]]) if len(key) else [0]
+            for a, b in zip(edges, edges[1:], strict=False):
+                ids, vs = arrays(batch.slice(a, b - a))
+                if key[a] % 2 == 0:
+                    more = at == key[a]
+                    qids, qs = (np.concatenate([qids, ids]), np.concatenate([qs, vs])) if more else (ids, vs)
+                    at = key[a]
+                elif at == key[a] - 1:
+                    out = kernel(qids, qs, ids, vs)
+                    if len(out):
+                        yield pa.RecordBatch.from_pandas(out, schema=arrow, preserve_index=False)
+
+    from pyspark.sql.pandas.types import to_arrow_schema
+
+    fields = points.sparkSession.createDataFrame([], schema).schema
+    arrow = to_arrow_schema(fields)
+    return ordered.mapInArrow(run, fields)
+
+
+def _kept(p: float, keep):
+    def kernel(qids, qs, ids, vs):
+        out = []
+        for qid, q in zip(qids, qs, strict=True):
+            dist = distances(vs, q, p)
+            at = keep(dist, ids, ids != qid)
+            if len(at):
+                out.append((np.full(len(at), qid), ids[at], dist[at]))
+        columns = [np.concatenate(x) for x in zip(*out, strict=True)] or [[], [], []]
+        return pd.DataFrame(dict(zip(("qid", "id", "dist"), columns, strict=True)))
+
+    return kernel
 
 
 def knn(queries: DataFrame, points: DataFrame, k: int, metric: Metric = l(2), kernel: str = "block", dim: int | None = None) -> DataFrame:
@@ -72,11 +97,12 @@ def knn(queries: DataFrame, points: DataFrame, k: int, metric: Metric = l(2), ke
                 at = at[dist[at] <= edge]
             return at[np.lexsort((own[at], dist[at]))[:k]]
 
-        found = _each_block(queries, points, metric.p, keep)
-    else:  # "sql": written-out coordinates; "hof": a fold, interpreted
-        asked = queries.agg(F.collect_list(F.struct("qid", "qv")).alias("qs"))  # one row holds the block
-        pairs = points.join(F.broadcast(asked)).select("id", "v", F.explode("qs").alias("q")).where("id <> q.qid")
-        found = pairs.select("q.qid", "id", metric.column(F.col("v"), F.col("q.qv"), dim if kernel == "sql" else None).alias("dist"))
+        found = fold(queries, points, _kept(metric.p, keep), "qid long, id long, dist double")
+    else:  # "sql": written-out coordinates; "hof": a fold, interpreted. Whichever side is small enough by its size is broadcast
+        n = lanes(points)
+        asked = queries.withColumn("lane", F.explode(F.sequence(F.lit(0), F.lit(n - 1))))
+        pairs = points.withColumn("lane", F.pmod(F.xxhash64("id"), F.lit(n)).cast("int")).join(asked, "lane").where("id <> qid")
+        found = pairs.select("qid", "id", metric.column(F.col("v"), F.col("qv"), dim if kernel == "sql" else None).alias("dist"))
     best = Window.partitionBy("qid").orderBy("dist", "id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("qid", "rank", "id", "dist")
 
@@ -87,7 +113,7 @@ def nearest(queries: DataFrame, points: DataFrame, metric: Metric = l(2), kernel
 
 def within(queries: DataFrame, points: DataFrame, r: float, metric: Metric = l(2)) -> DataFrame:
     """(qid, id, dist) of all points in the closed ball."""
-    return _each_block(queries, points, metric.p, lambda dist, own, other: np.flatnonzero(other & (dist <= r)))
+    return fold(queries, points, _kept(metric.p, lambda dist, own, other: np.flatnonzero(other & (dist <= r))), "qid long, id long, dist double")
 
 
 def locate_exact(queries: DataFrame, centres: DataFrame, r: float, metric: Metric = l(2)) -> DataFrame:

@@ -1,23 +1,31 @@
 """Ring separators, clusters, covers, and the tree that reduces nearest neighbours to ball location.
 
-Coarse levels are split over all data: a node's members are held against a few sampled centres, order statistics decide
-whether a ring separates them, and both sides go on (the ring itself to both). Nodes of at most `local` points are built
-and searched inside one task, where covers are grown on exact distances.
+Coarse levels are split over all data, all nodes of a level in one pass: a node's members are held against a few centres drawn
+by hash, order statistics decide whether a ring separates them, exact counts confirm it, and both sides go on (the ring itself
+to both). Nodes of at most `local` points are built and searched inside one task.
+
+A cover node answers by ball location alone. It holds balls of a geometric ladder of radii around the points of its cover; the
+smallest radius that reports a ball is found by halving, and says whether the query goes on outside the cover, to one set's
+halo, or has its neighbour within the ladder's ratio. Balls are located by a grid in few dimensions, by signatures of bits
+for integers under l_1, else by a scan, whose distances are counted.
 """
 
 from __future__ import annotations
 
+import itertools
 import math
+import random
 from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.metrics import Metric, l
-from ..functions.params import TreeConstants, tree_constants
+from ..functions.params import TreeConstants, bits, plan_b, rungs, tree_constants
 from .exact import distances
+from .grid import offsets
 
 
 def is_separator(dist: np.ndarray, r: float, alpha1: float, alpha2: float, beta: float) -> bool:
@@ -44,6 +52,25 @@ def find_separator(points: np.ndarray, alpha: float, beta: float, p: float = 2,
     return best and best[:2]
 
 
+def lean_ring(dist: np.ndarray, alpha: float, beta: float) -> tuple[int, float] | None:
+    """(points in the ring, r) of the ring around a centre, with alpha of the points inside and outside, that holds fewest."""
+    order = np.sort(dist)
+    k = max(2, math.ceil(alpha * len(order) - 1e-9))
+    inside = np.searchsorted(order, order[k - 1 : len(order) - k], "right")
+    beyond = np.searchsorted(order, beta * order[k - 1 : len(order) - k], "right")
+    ok = np.flatnonzero(len(order) - beyond >= k)
+    if not len(ok):
+        return None
+    at = ok[np.argmin((beyond - inside)[ok])]
+    return int((beyond - inside)[at]), float(order[k - 1 + at])
+
+
+def leanest_separator(points: np.ndarray, alpha: float, beta: float, p: float, centres) -> tuple[int, float] | None:
+    """(centre, r) of the separating ring with the fewest points in it: these are stored on both sides."""
+    found = [(*ring, int(i)) for i in centres if (ring := lean_ring(distances(points, points[i], p), alpha, beta))]
+    return (lambda b: (b[2], b[1]))(min(found)) if found else None
+
+
 def diameter(points: np.ndarray, p: float = 2) -> float:
     return max((float(distances(points, x, p).max()) for x in points), default=0.0)
 
@@ -92,6 +119,115 @@ def is_cover(sets: list[np.ndarray], points: np.ndarray, of: np.ndarray, b: floa
     }
 
 
+def decide(points: np.ndarray, alpha: float, beta: float, p: float = 2) -> tuple[str, int, float, np.ndarray]:
+    """("ring", centre, r, nothing), or ("cluster", centre, r, the shell between the balanced radii of the centre where they are
+    smallest): one of both always exists, and the shell holds at least 1 - 2 alpha of the points."""
+    if ring := find_separator(points, alpha, beta, p):
+        return "ring", *ring, np.zeros(0, int)
+    (r, far), i = min((best_ring(distances(points, x, p), min(0.5, alpha)), i) for i, x in enumerate(points))
+    dist = distances(points, points[i], p)
+    return "cluster", i, r, np.flatnonzero((dist >= r) & (dist <= max(far, beta * r)))
+
+
+def split_slack(eps: float) -> float:
+    """The slack of the tree and of its balls, equal, that together give eps."""
+    return math.sqrt(1 + eps) - 1
+
+
+class GridBalls:
+    """Balls of radius r around points of few dimensions, in every cell that they meet. Cells are keyed by a hash of their
+    coordinates; a found ball is checked by its distance."""
+
+    def __init__(self, points: np.ndarray, r: float, eps: float, p: float) -> None:
+        self.points, self.p, self.reach = points, p, (1 + eps) * r * (1 + 1e-9)
+        d = points.shape[1]
+        self.side = eps * r / (1.0 if p == math.inf else d ** (1 / p))
+        base, keys, ids = np.floor(points / self.side).astype(np.int64), [], []
+        for step in np.array(offsets(d, eps, p), np.int64):
+            cell = base + step
+            gap = np.maximum(np.maximum(cell * self.side - points, 0), points - (cell + 1) * self.side)
+            at = np.flatnonzero(distances(gap, np.zeros(d), p) <= r * (1 + 1e-12))
+            keys.append(self.mixed(cell[at]))
+            ids.append(at)
+        keys, ids = np.concatenate(keys), np.concatenate(ids)
+        order = np.lexsort((ids, keys))
+        keys, ids = keys[order], ids[order]
+        keep = np.ones(len(keys), bool)
+        keep[2:] = keys[2:] != keys[:-2]  # one ball a cell is enough, a second for a query that is the first's centre
+        self.keys, self.ids = keys[keep], ids[keep]
+
+    @staticmethod
+    def mixed(cells: np.ndarray) -> np.ndarray:
+        code = np.zeros(len(cells), np.uint64)
+        for j in range(cells.shape[1]):
+            code = (code ^ cells[:, j].view(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
+            code ^= code >> np.uint64(29)
+        return code
+
+    def locate(self, q: np.ndarray, skip: int) -> int:
+        key = self.mixed(np.floor(q / self.side).astype(np.int64)[None])[0]
+        at = int(np.searchsorted(self.keys, key))
+        for i in self.ids[at : at + 2][self.keys[at : at + 2] == key].tolist():
+            if i != skip and distances(self.points[[i]], q, self.p)[0] <= self.reach:
+                return i
+        return -1
+
+    @property
+    def entries(self) -> int:
+        return len(self.ids)
+
+
+class BitBalls:
+    """Balls of radius r around integer points under l_1: points that share the drawn bits of a table, if they are near enough."""
+
+    def __init__(self, points: np.ndarray, r: float, eps: float, p: float, seed: int = 17, repeat: int = 4) -> None:
+        self.points, self.reach = points, (1 + eps) * r
+        low, high = points.min(axis=0).astype(np.int64), points.max(axis=0).astype(np.int64)
+        pool = [(c, t) for c in range(points.shape[1]) for t in range(low[c] + 1, high[c] + 1)]
+        width = max(len(pool), math.ceil((1 + eps) * r) + 1, 2)
+        plan = plan_b(max(2, len(points)), *bits(max(r, 0.5), (1 + eps) * max(r, 0.5), max(width, 2 * (1 + eps) * r)), 1, math.ceil)
+        rng = random.Random(seed)
+        draws = [[rng.choice(pool) if pool else (0, 0) for _ in range(min(plan.k, 4096))] for _ in range(plan.l * repeat)]
+        self.coord, self.level = np.array([[c for c, _ in d] for d in draws]), np.array([[t for _, t in d] for d in draws])
+        self.tables: list[dict[bytes, list[int]]] = []
+        for c, t in zip(self.coord, self.level, strict=True):
+            table: dict[bytes, list[int]] = {}
+            for i, key in enumerate(np.packbits(points[:, c] >= t, axis=1)):
+                held = table.setdefault(key.tobytes(), [])
+                if len(held) < 2:
+                    held.append(i)
+            self.tables.append(table)
+
+    def locate(self, q: np.ndarray, skip: int) -> int:
+        for c, t, table in zip(self.coord, self.level, self.tables, strict=True):
+            for i in table.get(np.packbits(q[c] >= t).tobytes(), ()):
+                if i != skip and np.abs(self.points[i] - q).sum() <= self.reach:
+                    return i
+        return -1
+
+    @property
+    def entries(self) -> int:
+        return sum(len(h) for t in self.tables for h in t.values())
+
+
+class ScanBalls:
+    """Balls of radius r, by looking at all their centres."""
+
+    def __init__(self, points: np.ndarray, r: float, eps: float, p: float) -> None:
+        self.points, self.r, self.p, self.entries = points, r, p, len(points)
+
+    def locate(self, q: np.ndarray, skip: int) -> int:
+        dist = distances(self.points, q, self.p)
+        if 0 <= skip < len(dist):
+            dist[skip] = math.inf
+        i = int(np.argmin(dist))
+        return i if dist[i] <= self.r else -1
+
+
+#: Ways to locate balls, by name; "grid" for up to three dimensions.
+BALLS = {"grid": GridBalls, "bits": BitBalls, "scan": ScanBalls}
+
+
 @dataclass
 class Node:
     kind: str  # ring, cover, leaf
@@ -102,27 +238,40 @@ class Node:
     sets: list[np.ndarray] = field(default_factory=list)
     kids: list[Node] = field(default_factory=list)
     top: float = 0.0  # largest rung
+    every: np.ndarray | None = None  # points of the cover, set by set
+    owner: np.ndarray | None = None  # the set of each
+    rungs: list = field(default_factory=list)  # balls of radius top / (1 + eps)^i around them
 
 
 class LocalTree:
-    """The tree over one task's points. Children of a cover: one for each set's halo, and last the points outside all sets."""
+    """The tree over one task's points. Children of a cover: one for each set's halo, and last the points outside all sets.
+
+    eps is met by tree and balls together. A node's children may hold 1 + 1 / log n times its points, as the space bound of the
+    reduction wants it; where neither a ring nor a cover is that lean, the node is a leaf.
+    """
 
-    def __init__(self, points: np.ndarray, eps: float, constants: TreeConstants | None = None, leaf: int = 16, p: float = 2, spread: float = 4.0, depth: int = 40) -> None:
-        self.points, self.eps, self.p, self.leaf, self.depth, self.spread = points, eps, p, leaf, depth, spread
+    def __init__(self, points: np.ndarray, eps: float, constants: TreeConstants | None = None, leaf: int = 16, p: float = 2, depth: int = 40, balls: str = "scan") -> None:
+        self.points, self.eps, self.p, self.leaf, self.depth = points, eps, p, leaf, depth
+        self.own = split_slack(eps)
+        self.balls = BALLS[balls]
         self.c = constants or tree_constants(len(points), eps, "practical")
         self.root = self.build(np.arange(len(points)), 0)
-        self.probes = 0
+        self.probes = self.calls = 0
+
+    @staticmethod
+    def room(n: int) -> float:
+        return n * (1 + 1 / max(2.0, math.log2(n)))
 
     def build(self, ids: np.ndarray, depth: int) -> Node:
         pts = self.points[ids]
         if len(ids) <= self.leaf or depth >= self.depth or (pts == pts[0]).all():
             return Node("leaf", depth, ids)
         some = np.arange(len(ids)) if len(ids) <= 256 else np.random.default_rng(depth).choice(len(ids), 256, replace=False)
-        ring = find_separator(pts, self.c.alpha, self.c.beta, self.p, some)
+        ring = leanest_separator(pts, self.c.alpha, self.c.beta, self.p, some)
         if ring:
             dist = distances(pts, pts[ring[0]], self.p)
             inner, outer = ids[dist <= self.c.beta * ring[1]], ids[dist > ring[1]]
-            if max(len(inner), len(outer)) < len(ids):
+            if max(len(inner), len(outer)) < len(ids) and len(inner) + len(outer) <= self.room(len(ids)):
                 return Node("ring", depth, ids, int(ids[ring[0]]), ring[1], kids=[self.build(inner, depth + 1), self.build(outer, depth + 1)])
         return self.cover(ids, pts, depth, some)
 
@@ -131,19 +280,26 @@ class LocalTree:
         rings = [(best_ring(distances(pts, pts[i], self.p), min(0.5, self.c.alpha)), i) for i in some]
         (r, far), i = min(rings)
         dist = distances(pts, pts[i], self.p)
-        shell = np.flatnonzero((dist > r) & (dist <= max(far, self.c.beta * r)))
+        shell = np.flatnonzero((dist >= r) & (dist <= max(far, self.c.beta * r)))
         wide = diameter(pts[shell][:256], self.p) if len(shell) else 0.0
-        rounds = max(1.0, math.log(len(ids)) / math.log(self.c.b))
-        radius = self.c.gamma * wide / rounds
+        b = min(self.c.b, self.room(len(ids)) / len(ids))
+        steps = max(1.0, math.log(len(ids)) / math.log(b))
+        radius = self.c.gamma * wide / steps
         if not len(shell) or radius <= 0:
             return Node("leaf", depth, ids)
-        sets = grow_cover(pts, shell, self.c.b, radius, p=self.p)
+        sets = grow_cover(pts, shell, b, radius, p=self.p)
         halos = [halo(pts, s, radius, self.p) for s in sets]
-        rest = np.setdiff1d(np.arange(len(ids)), np.concatenate(sets))
-        if sum(map(len, halos)) + len(rest) > self.spread * len(ids) or max(map(len, halos)) >= len(ids):
+        every = np.concatenate(sets)
+        rest = np.setdiff1d(np.arange(len(ids)), every)
+        if sum(map(len, halos)) + len(rest) > self.room(len(ids)) or max(map(len, halos)) >= len(ids):
             return Node("leaf", depth, ids)  # too much would be stored again and again
         node = Node("cover", depth, ids, int(ids[i]), radius, [ids[s] for s in sets])
-        node.top = (1 + 1 / self.eps) * diameter(pts[np.concatenate(sets)][:512], self.p) * 2  # at least the diameter, whatever was looked at
+        node.top = (1 + 1 / self.own) * 2 * float(distances(pts[every], pts[every[0]], self.p).max())  # twice a radius: the diameter at least
+        node.every, node.owner = ids[every], np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+        low = radius / (1 + self.own)
+        for k in range(rungs(low, max(node.top, radius), self.own)):
+            node.rungs.append(self.balls(self.points[node.every], low * (1 + self.own) ** k, self.own, self.p))
+        node.rungs.reverse()
         node.kids = [self.build(ids[h], depth + 1) for h in halos] + ([self.build(ids[rest], depth + 1)] if len(rest) else [Node("leaf", depth + 1, ids[rest])])
         return node
 
@@ -170,29 +326,72 @@ class LocalTree:
                 away = float(distances(self.points[[node.centre]], q, self.p)[0])
                 node = node.kids[0] if away <= self.c.beta / 2 * node.r else node.kids[1]
                 continue
-            every = np.concatenate(node.sets)
-            dist = np.where(every == skip, math.inf, distances(self.points[every], q, self.p))
-            self.probes += len(every)
-            i = int(np.argmin(dist))
-            if dist[i] <= node.r / (1 + self.eps):  # inside the smallest rung: the set's halo holds the nearest
-                at = int(np.searchsorted(np.cumsum([len(s) for s in node.sets]), i, side="right"))
-                if dist[i] < best[1]:
-                    best = (int(every[i]), float(dist[i]))
-                node = node.kids[at]
-            else:  # beyond, the rungs give the nearest of the sets up to their ratio; the rest is searched on
-                if dist[i] < best[1]:
-                    best = (int(every[i]), float(dist[i]))
+            at = np.flatnonzero(node.every == skip)
+            own = int(at[0]) if len(at) else -1
+
+            def ask(k: int, node=node, own=own) -> int:
+                self.calls += 1
+                if self.balls is ScanBalls:
+                    self.probes += len(node.every)
+                return node.rungs[k].locate(q, own)
+
+            found, low, high = ask(0), 0, len(node.rungs) - 1
+            if found < 0:  # far from the whole cover: any of its points is as good as its nearest
+                offer(node.every[:2])
                 node = node.kids[-1]
+                continue
+            while low < high:  # rung `low` reports a ball
+                mid = (low + high + 1) // 2
+                if (hit := ask(mid)) >= 0:
+                    low, found = mid, hit
+                else:
+                    high = mid - 1
+            offer(node.every[[found]])
+            # within the smallest rung the set's halo holds the nearest; else only points outside the cover may be nearer by much
+            node = node.kids[int(node.owner[found])] if low == len(node.rungs) - 1 else node.kids[-1]
+
+    def nodes(self) -> list[Node]:
+        out, todo = [], [self.root]
+        while todo:
+            out.append(todo.pop())
+            todo += out[-1].kids
+        return out
 
     def stats(self) -> dict[str, float]:
-        nodes, todo = [], [self.root]
-        while todo:
-            node = todo.pop()
-            nodes.append(node)
-            todo += node.kids
+        nodes = self.nodes()
         kinds = [n.kind for n in nodes]
-        rungs = sum(len(np.concatenate(n.sets)) * max(1, math.ceil(math.log(max(2.0, n.top * (1 + self.eps) / n.r)) / math.log(1 + self.eps))) for n in nodes if n.kind == "cover")
-        return {"nodes": len(nodes), "rings": kinds.count("ring"), "covers": kinds.count("cover"), "depth": max(n.depth for n in nodes), "entries": sum(len(n.ids) for n in nodes if n.kind == "leaf") + rungs, "stored": sum(len(n.ids) for n in nodes if n.kind == "leaf") / max(1, len(self.points))}
+        stored = sum(len(n.ids) for n in nodes if n.kind == "leaf")
+        balls = sum(b.entries for n in nodes for b in n.rungs)
+        ratios = [n.top / n.rungs[-1].r if isinstance(n.rungs[-1], ScanBalls) else (1 + self.own) ** (len(n.rungs) - 1) for n in nodes if n.rungs]
+        return {
+            "nodes": len(nodes),
+            "rings": kinds.count("ring"),
+            "covers": kinds.count("cover"),
+            "depth": max(n.depth for n in nodes),
+            "entries": float(stored + balls),
+            "stored": stored / max(1, len(self.points)),
+            "rungs": max((len(n.rungs) for n in nodes), default=0),
+            "ratio": max(ratios, default=1.0),
+        }
+
+    def breaches(self) -> dict[str, int]:
+        """Nodes that do not meet what the reduction needs of them: rings that are none, covers that miss a point or whose halo
+        lacks a point within the radius, rungs too few to span from the radius to the cover's diameter."""
+        out = {"ring": 0, "halo": 0, "cover": 0, "span": 0}
+        for n in self.nodes():
+            if n.kind == "ring":
+                out["ring"] += not is_separator(distances(self.points[n.ids], self.points[n.centre], self.p), n.r, min(self.c.alpha, 2 / len(n.ids)), 1 / len(n.ids), self.c.beta)
+            if n.kind == "cover":
+                held = np.sort(np.concatenate([n.every, n.kids[-1].ids]))
+                out["cover"] += not np.array_equal(held, np.sort(n.ids))
+                out["halo"] += any(set(n.ids[halo(self.points[n.ids], np.flatnonzero(np.isin(n.ids, s)), n.r, self.p)].tolist()) != set(k.ids.tolist()) for s, k in zip(n.sets, n.kids, strict=False))
+                wide = diameter(self.points[n.every[:256]], self.p)
+                out["span"] += n.r / (1 + self.own) * (1 + self.own) ** (len(n.rungs) - 1) < (1 + 1 / self.own) * wide * (1 - 1e-9)
+        return out
+
+
+def usual_balls(dim: int, integers: bool, p: float) -> str:
+    return "grid" if dim <= 3 else "bits" if integers and p == 1 else "scan"
 
 
 def ring_quantiles(points: DataFrame, alpha: float, metric: Metric, dim: int, centres: int = 32) -> DataFrame:
@@ -242,91 +441,148 @@ class Split:
     outer: int
 
 
-def coarse(points: DataFrame, dim: int, eps: float, local: int = 4_000, constants: TreeConstants | None = None, p: float = 2, most: int = 256) -> tuple[DataFrame, list[Split]]:
-    """(member (node, id, v), splits): rings over nodes that are larger than a task may hold, breadth first.
+@dataclass
+class Forest:
+    """Members (node, id, v), stored; the rings that lead to them; how many shares each node is dealt to."""
 
-    Centres are the 16 smallest ids of a node only. A node without a ring there stays whole; its members are dealt to tasks at random, which keeps the answer exact within the
-    task's share and lets the best over the shares decide.
-    """
-    c = constants or tree_constants(1 << 20, eps, "practical")
-    member = points.select(F.lit(0).alias("node"), "id", "v")
-    splits: list[Split] = []
-    sizes, fresh, todo = {0: points.count()}, 1, [0]
-    while todo and len(splits) < most:
-        node = todo.pop(0)
-        if sizes[node] <= local:
-            continue
-        own = member.where(F.col("node") == node)
-        found = ring_quantiles(own, c.alpha, l(p), dim, 16).withColumn("ratio", F.col("far") / F.col("r")).where(F.col("far") > c.beta * F.col("r")).orderBy(F.desc("ratio")).limit(1).collect()
-        if not found:
-            continue
-        row = own.where(F.col("id") == found[0].centre).first()
-        centre = tuple(map(float, row.v))
-        dist = l(p).column(F.col("v"), F.array(*map(F.lit, centre)), dim)
-        split = Split(node, int(found[0].centre), centre, found[0].r, fresh, fresh + 1)
-        sides = F.array_compact(F.array(F.when(dist <= c.beta * split.r, F.lit(split.inner)), F.when(dist > split.r, F.lit(split.outer))))
-        moved = own.select(F.explode(sides).alias("node"), "id", "v").checkpoint()
-        parts = {r.node: r["count"] for r in moved.groupBy("node").count().collect()}
-        if len(parts) < 2 or max(parts.values()) > 0.9 * sizes[node]:
-            continue  # nearly all points would go on to one side: no use in splitting
-        splits.append(split)
-        fresh += 2
-        member = member.where(F.col("node") != node).unionAll(moved)
-        sizes |= parts
-        todo += sorted(parts)
-    return member, splits
-
-
-def route(queries: DataFrame, splits: list[Split], dim: int, beta: float, p: float = 2) -> DataFrame:
-    """(qid, qv, node, met): one node for each query, by the rings on its way down, and the nearest centre (dist, id) met there."""
-    out = queries.select("qid", "qv", F.lit(0).alias("node"), F.lit(None).cast("struct<dist:double,id:bigint>").alias("met"))
-    for s in splits:  # in the order of their making: parents first
-        dist = l(p).column(F.col("qv"), F.array(*map(F.lit, s.centre)), dim)
-        here = F.col("node") == s.node
-        seen = F.when(here & (F.col("qid") != s.centre_id), F.struct(dist.alias("dist"), F.lit(s.centre_id).cast("long").alias("id")))
-        side = F.when(~here, F.col("node")).when(dist <= beta / 2 * s.r, F.lit(s.inner)).otherwise(F.lit(s.outer))
-        out = out.select("qid", "qv", side.alias("node"), F.least("met", seen).alias("met"))
-    return out
+    member: DataFrame
+    splits: list[Split]
+    shares: dict[int, int]
+    constants: TreeConstants
+    dim: int
+    eps: float
+    p: float
 
+    @property
+    def share_table(self) -> DataFrame:
+        return F.broadcast(self.member.sparkSession.createDataFrame(sorted(self.shares.items()), "node int, shares int"))
 
-def search(queries: DataFrame, points: DataFrame, dim: int, eps: float, constants: TreeConstants | None = None, leaf: int = 16, local: int = 4_000, p: float = 2) -> DataFrame:
-    """(qid, id, dist, probes): a point within (1 + eps) of the nearest other point, by the tree."""
+
+def grow(points: DataFrame, dim: int, eps: float, local: int = 4_000, constants: TreeConstants | None = None, p: float = 2, most: int = 256, centres: int = 16) -> Forest:
+    """Rings over all nodes of more than `local` points, level by level; `most` bounds the number of rings.
+
+    A level's centres are `centres` of each node by a hash of level and id. A node without a ring stays whole; its members are
+    dealt to shares at random, which keeps the answer exact within a share and lets the best over the shares decide.
+    """
     c = constants or tree_constants(1 << 20, eps, "practical")
-    member, splits = coarse(points, dim, eps, local, c, p)
-    shares = max(1, -(-points.count() // local))
-    dealt = member.withColumn("share", F.pmod(F.xxhash64("id"), F.lit(shares)).cast("int"))
-    routed = route(queries, splits, dim, c.beta, p)
-    asked = routed.drop("met").withColumn("share", F.explode(F.sequence(F.lit(0), F.lit(shares - 1))))
+    spark = points.sparkSession
+    member = points.select(F.lit(0).alias("node"), "id", F.col("v").cast("array<double>").alias("v")).checkpoint()
+    sizes, splits, level, fresh = {0: member.count()}, [], [0], 1
+    while todo := [n for n in level if sizes[n] > local][: most - len(splits)]:
+        own = member.where(F.col("node").isin(todo))
+        order = Window.partitionBy("node").orderBy(F.xxhash64("id", F.lit(fresh)), "id")
+        some = own.withColumn("n", F.row_number().over(order)).where(F.col("n") <= centres).select("node", F.col("id").alias("centre"), F.col("v").alias("cv")).collect()
+        held = F.broadcast(spark.createDataFrame([(r.node, r.centre, r.cv) for r in some], "node int, centre long, cv array<double>"))  # `centres` rows a node
+        dist = own.join(held, "node").select("node", "centre", l(p).column(F.col("v"), F.col("cv"), dim).alias("dist"))
+        ranks = [k / 64 for k in range(1, 64)]
+        best: dict[int, tuple] = {}
+        for r in dist.groupBy("node", "centre").agg(F.percentile_approx("dist", ranks, 1000).alias("q")).collect():
+            if ring := lean_ring(np.array(r.q), c.alpha, c.beta):  # ranks stand for the points
+                best[r.node] = min(best.get(r.node, (math.inf,)), (ring[0], r.centre, ring[1]))
+        vector = {(r.node, r.centre): tuple(map(float, r.cv)) for r in some}
+        rows = [(n, vector[n, i], r) for n, (_, i, r) in best.items()]
+        if not rows:
+            break
+        asked = F.broadcast(spark.createDataFrame(rows, "node int, cv array<double>, r double"))
+        both = own.join(asked, "node").withColumn("dist", l(p).column(F.col("v"), F.col("cv"), dim))
+        inside, outside = F.col("dist") <= c.beta * F.col("r"), F.col("dist") > F.col("r")
+        counts = {r.node: r for r in both.groupBy("node").agg(F.count_if(F.col("dist") <= F.col("r")).alias("near"), F.count_if(F.col("dist") > c.beta * F.col("r")).alias("far"), F.count_if(inside).alias("inner"), F.count_if(outside).alias("outer")).collect()}
+        names = []
+        for n, cv, r in rows:  # exact counts: both sides lose enough, and little is stored twice
+            lean = counts[n].inner + counts[n].outer <= LocalTree.room(sizes[n])
+            if counts[n].near > 1 and counts[n].far and lean and max(counts[n].inner, counts[n].outer) <= 0.95 * sizes[n]:
+                splits.append(Split(n, int(best[n][1]), cv, r, fresh, fresh + 1))
+                sizes |= {fresh: counts[n].inner, fresh + 1: counts[n].outer}
+                names.append((n, fresh, fresh + 1))
+                fresh += 2
+        if not names:
+            break
+        named = both.join(F.broadcast(spark.createDataFrame(names, "node int, a int, b int")), "node")
+        moved = named.select(F.explode(F.array_compact(F.array(F.when(inside, F.col("a")), F.when(outside, F.col("b"))))).alias("node"), "id", "v")
+        gone = [n for n, _, _ in names]
+        member = member.where(~F.col("node").isin(gone)).unionAll(moved).checkpoint()
+        level = [x for _, a, b in names for x in (a, b)] + [n for n in level if n not in gone and n not in best]
+        level = [n for n in level if n not in todo]
+    ends = set(sizes) - {s.node for s in splits}
+    return Forest(member, splits, {n: max(1, -(-sizes[n] // local)) for n in ends}, c, dim, eps, p)
+
+
+def route(queries: DataFrame, splits: list[Split], beta: float, p: float = 2) -> DataFrame:
+    """(qid, qv, node, met): one node for each query, by the rings on its way down, and the nearest centre (dist, id) met there.
+    The rings, bounded in number, travel with the tasks."""
+    rings = {s.node: (s, np.array(s.centre)) for s in splits}
+
+    def run(batches):
+        for pdf in batches:
+            nodes, met = [], []
+            for qid, qv in zip(pdf["qid"], pdf["qv"], strict=True):
+                node, best, q = 0, None, np.asarray(qv, float)
+                while node in rings:
+                    s, centre = rings[node]
+                    dist = float(distances(centre[None], q, p)[0])
+                    if qid != s.centre_id:
+                        best = min(best or (dist, s.centre_id), (dist, s.centre_id))
+                    node = s.inner if dist <= beta / 2 * s.r else s.outer
+                nodes.append(node)
+                met.append(best and {"dist": best[0], "id": best[1]})
+            yield pdf.assign(node=np.array(nodes, np.int32), met=met)
+
+    rows = queries.select(F.col("qid").cast("long").alias("qid"), F.col("qv").cast("array<double>").alias("qv"))
+    return rows.mapInPandas(run, "qid long, qv array<double>, node int, met struct<dist:double,id:bigint>")
+
+
+def _dealt(forest: Forest) -> DataFrame:
+    return forest.member.join(forest.share_table, "node").withColumn("share", F.pmod(F.xxhash64("id"), F.col("shares")).cast("int")).drop("shares")
+
+
+def search(queries: DataFrame, points: DataFrame | None, dim: int, eps: float, constants: TreeConstants | None = None, leaf: int = 16, local: int = 4_000, p: float = 2, balls: str | None = None, forest: Forest | None = None) -> DataFrame:
+    """(qid, id, dist, probes, calls): a point within (1 + eps) of the nearest other point, by the tree; the distances that were
+    computed, and the balls that were asked for. A query meets only the shares of its own node."""
+    forest = forest or grow(points, dim, eps, local, constants, p)
+    c = forest.constants
+    kind = balls or usual_balls(dim, False, p)
+    routed = route(queries, forest.splits, c.beta, p)
+    asked = routed.drop("met").join(forest.share_table, "node").withColumn("share", F.explode(F.sequence(F.lit(0), F.col("shares") - 1))).drop("shares")
 
     def run(key, qs: pd.DataFrame, ps: pd.DataFrame) -> pd.DataFrame:
         if not len(qs) or not len(ps):
-            return pd.DataFrame({"qid": [], "id": [], "dist": [], "probes": []})
+            return pd.DataFrame({"qid": [], "id": [], "dist": [], "probes": [], "calls": []})
         ids = ps["id"].to_numpy(np.int64)
-        tree = LocalTree(np.stack(ps["v"].to_numpy()).astype(float), eps, c, leaf, p)
+        order = np.argsort(ids)
+        ids, rows = ids[order], np.stack(ps["v"].to_numpy()).astype(float)[order]
+        tree = LocalTree(rows, eps, c, leaf, p, balls=kind)
         out = []
         place = {int(i): k for k, i in enumerate(ids)}
         for qid, qv in zip(qs["qid"], qs["qv"], strict=True):
-            tree.probes = 0
+            tree.probes = tree.calls = 0
             at, dist = tree.search(np.asarray(qv, float), place.get(int(qid), -1))
             if at >= 0:
-                out.append((qid, ids[at], dist, tree.probes))
-        return pd.DataFrame(out, columns=["qid", "id", "dist", "probes"])
+                out.append((qid, ids[at], dist, tree.probes, tree.calls))
+        return pd.DataFrame(out, columns=["qid", "id", "dist", "probes", "calls"])
 
     keys = ["node", "share"]
-    found = asked.groupBy(*keys).cogroup(dealt.groupBy(*keys)).applyInPandas(run, "qid long, id long, dist double, probes long")
-    found = found.unionAll(routed.where("met IS NOT NULL").select("qid", "met.id", "met.dist", F.lit(1).cast("long")))
-    return found.groupBy("qid").agg(F.min(F.struct("dist", "id")).alias("b"), F.sum("probes").alias("probes")).select("qid", F.col("b.id").alias("id"), F.col("b.dist").alias("dist"), "probes")
+    found = asked.groupBy(*keys).cogroup(_dealt(forest).groupBy(*keys)).applyInPandas(run, "qid long, id long, dist double, probes long, calls long")
+    found = found.unionAll(routed.where("met IS NOT NULL").select("qid", "met.id", "met.dist", F.lit(1).cast("long"), F.lit(0).cast("long")))
+    best = found.groupBy("qid").agg(F.min(F.struct("dist", "id")).alias("b"), F.sum("probes").alias("probes"), F.sum("calls").alias("calls"))
+    return best.select("qid", F.col("b.id").alias("id"), F.col("b.dist").alias("dist"), "probes", "calls")
 
 
-def stats(points: DataFrame, dim: int, eps: float, constants: TreeConstants | None = None, leaf: int = 16, local: int = 4_000, p: float = 2) -> DataFrame:
-    """(node, share, n, nodes, rings, covers, depth, entries, stored) of the trees of all tasks."""
-    c = constants or tree_constants(1 << 20, eps, "practical")
-    member, _ = coarse(points, dim, eps, local, c, p)
-    shares = max(1, -(-points.count() // local))
-
+def _per_tree(forest: Forest, measure, schema: str, leaf: int, balls: str) -> DataFrame:
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        tree = LocalTree(np.stack(pdf["v"].to_numpy()).astype(float), eps, c, leaf, p)
-        return pd.DataFrame([{"node": int(pdf["node"].iloc[0]), "share": int(pdf["share"].iloc[0]), "n": len(pdf)} | tree.stats()])
+        pdf = pdf.sort_values("id")
+        tree = LocalTree(np.stack(pdf["v"].to_numpy()).astype(float), forest_eps, c, leaf, p, balls=balls)
+        return pd.DataFrame([{"node": int(pdf["node"].iloc[0]), "share": int(pdf["share"].iloc[0]), "n": len(pdf)} | measure(tree)])
+
+    c, forest_eps, p = forest.constants, forest.eps, forest.p
+    return _dealt(forest).groupBy("node", "share").applyInPandas(run, f"node int, share int, n long, {schema}")
+
+
+def stats(points: DataFrame, dim: int, eps: float, constants: TreeConstants | None = None, leaf: int = 16, local: int = 4_000, p: float = 2, balls: str | None = None) -> DataFrame:
+    """(node, share, n, nodes, rings, covers, depth, entries, stored, rungs, ratio) of the trees of all tasks."""
+    schema = "nodes long, rings long, covers long, depth long, entries double, stored double, rungs long, ratio double"
+    return _per_tree(grow(points, dim, eps, local, constants, p), LocalTree.stats, schema, leaf, balls or usual_balls(dim, False, p))
+
 
-    dealt = member.withColumn("share", F.pmod(F.xxhash64("id"), F.lit(shares)).cast("int"))
-    return dealt.groupBy("node", "share").applyInPandas(run, "node int, share int, n long, nodes long, rings long, covers long, depth long, entries double, stored double")
+def breaches(points: DataFrame, dim: int, eps: float, constants: TreeConstants | None = None, leaf: int = 16, local: int = 4_000, p: float = 2, balls: str | None = None) -> DataFrame:
+    """(node, share, n, ring, halo, cover, span): nodes of all trees that break the reduction's conditions."""
+    return _per_tree(grow(points, dim, eps, local, constants, p), LocalTree.breaches, "ring long, halo long, cover long, span long", leaf, balls or usual_balls(dim, False, p))

@@ -140,6 +140,76 @@ def test_tree_answers_are_within_the_slack(seed, n, eps):
         assert at != i and dist <= (1 + eps) * np.delete(tree.distances(pts, pts[i], 2), i).min() + 1e-9
 
 
+COVERS = tree.TreeConstants(0.45, 4.0, 1.9)
+
+
+def clumps(seed, n, d=2, spread=0.01, wide=1.0):
+    """Points in small clumps on a wide field: covers with sets of several points."""
+    rng = np.random.default_rng(seed)
+    return np.repeat(rng.uniform(0, wide, (n // 4, d)), 4, axis=0) + rng.normal(0, spread, (n // 4 * 4, d))
+
+
+@pytest.mark.parametrize("balls", ["grid", "scan"])
+def test_covers_answer_by_balls(balls):
+    """Trees with covers: answers within the slack, balls asked for as often as halving needs, nodes as the reduction wants them."""
+    for seed in range(6):
+        pts = clumps(seed, 160, spread=1e-4)
+        made = tree.LocalTree(pts, 1.0, COVERS, leaf=6, balls=balls)
+        what = made.stats()
+        assert what["covers"] > 0 and made.breaches() == {"ring": 0, "halo": 0, "cover": 0, "span": 0}
+        assert what["stored"] < 3
+        rng = np.random.default_rng(100 + seed)
+        asked_for = [*rng.uniform(-1, 2, (30, 2)), *(pts[::9] + rng.normal(0, 1e-5, (len(pts[::9]), 2))), *rng.uniform(-40, 40, (5, 2))]
+        for q in asked_for:
+            made.calls = 0
+            _, dist = made.search(q)
+            assert dist <= 2 * tree.distances(pts, q, 2).min() + 1e-9
+            assert made.calls <= (what["depth"] + 1) * (2 + math.ceil(math.log2(what["rungs"] + 1)))
+        for i in range(0, len(pts), 13):
+            at, dist = made.search(pts[i], i)
+            assert at != i and dist <= 2 * np.delete(tree.distances(pts, pts[i], 2), i).min() + 1e-9
+
+
+def test_covers_by_signatures():
+    """Integers under l_1: signatures find the neighbour within the slack for most queries, and never one that is not there."""
+    rng = np.random.default_rng(3)
+    pts = np.repeat(rng.integers(0, 60, (60, 12)), 3, axis=0) + rng.integers(0, 2, (180, 12))
+    made = tree.LocalTree(pts.astype(float), 1.0, COVERS, leaf=6, p=1, balls="bits")
+    assert made.stats()["covers"] > 0
+    ok = 0
+    for i in range(0, 180, 2):
+        at, dist = made.search(pts[i].astype(float), i)
+        best = np.delete(np.abs(pts - pts[i]).sum(axis=1), i).min()
+        assert at != i and np.abs(pts[at] - pts[i]).sum() == dist
+        ok += dist <= 2 * best + 1e-9
+    assert ok >= 0.9 * 90
+
+
+def test_ball_oracles_keep_the_contract():
+    rng = np.random.default_rng(8)
+    pts = rng.uniform(0, 1, (200, 2))
+    for kind in ("grid", "scan"):
+        balls = tree.BALLS[kind](pts, 0.05, 0.4, 2)
+        for q in rng.uniform(-0.1, 1.1, (200, 2)):
+            dist = tree.distances(pts, q, 2)
+            at = balls.locate(q, -1)
+            assert at >= 0 if dist.min() <= 0.05 else at < 0 or dist[at] <= 0.07 + 1e-12
+
+
+def test_decide_and_slack():
+    rng = np.random.default_rng(4)
+    for _ in range(20):
+        pts = rng.normal(size=(60, 2)) * rng.choice([0.01, 1, 5])
+        kind, i, r, shell = tree.decide(pts, 0.4, 4.0)
+        if kind == "ring":
+            assert tree.is_separator(tree.distances(pts, pts[i], 2), r, 0.4, 0.4, 4.0)
+        else:
+            assert len(shell) >= (1 - 2 * 0.4) * len(pts) - 1 and tree.is_cluster(pts[shell], pts, 1 / 8, 1.0)[0]
+    sets = tree.grow_cover(pts, np.arange(60), 1.9, 0.05)
+    assert tree.is_cover(sets, pts, np.arange(60), 60, 1.0, 0.0, 0.05) == {"covers": True, "halo": True, "size": True, "radius": True}
+    assert (1 + tree.split_slack(0.5)) ** 2 == pytest.approx(1.5)
+
+
 def test_ring_or_cluster():
     rng = np.random.default_rng(4)
     apart = np.concatenate([rng.normal(size=(40, 2)) * 0.01, rng.normal(size=(60, 2)) * 0.01 + 50])
@@ -167,8 +237,10 @@ def test_distributed_tree(spark):
     q = asked(spark, [(5000 + i, x) for i, (_, x) in enumerate(pts[::40])] + [(6000, [4.0, 4.0])] + pts[::50])
     got = tree.search(q, f, 2, 1.0, local=100).join(exact.nearest(q, f, l(2)).withColumnRenamed("dist", "best").select("qid", "best"), "qid")
     assert got.count() == q.count() and got.where("dist > 2 * best + 1e-9").count() == 0
-    _, splits = tree.coarse(f, 2, 1.0, local=100)
-    assert splits
+    forest = tree.grow(f, 2, 1.0, local=100)
+    assert forest.splits
+    again = tree.search(q, None, 2, 1.0, forest=forest)  # built once, searched again
+    assert again.count() == q.count()
 
 
 def test_embeddings(spark):
