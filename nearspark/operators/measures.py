@@ -82,6 +82,11 @@ def distortion(pairs: DataFrame) -> DataFrame:
     return _rows(one, low=F.min(ratio), high=F.max(ratio), distortion=F.max(ratio) / F.min(ratio))
 
 
+def spread(ratios: DataFrame) -> DataFrame:
+    """The same from partial (low, high)."""
+    return _rows(ratios, low=F.min("low"), high=F.max("high"), distortion=F.max("high") / F.min("low"))
+
+
 def norm_concentration(lengths: DataFrame, beta: float) -> DataFrame:
     """ratios (ratio): mean of squared image length over squared length, and the shares beyond beta and under 1 / beta."""
     return _rows(lengths, mean=F.avg("ratio"), above=F.avg((F.col("ratio") >= beta).cast("double")), below=F.avg((F.col("ratio") <= 1 / beta).cast("double")))

@@ -10,7 +10,9 @@ import math
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import set_signatures
+from ..functions.hashing import draw_permutations, permutation_maxima, set_signatures
+from ..functions.metrics import RESEMBLANCE
+from ..functions.params import collision, dot_to_resemblance
 
 
 def classes(sets: DataFrame) -> DataFrame:
@@ -58,10 +60,20 @@ def resemblance_join(sets: DataFrame, threshold: float) -> DataFrame:
 
 
 def signature_join(sets: DataFrame, threshold: float, k: int, l: int, seed: int) -> DataFrame:  # noqa: E741
-    """The same pairs, of those that share a bucket of the permutation-maxima index."""
-    sigs = set_signatures(sets, k, l, seed)
-    x, y = sigs.alias("x"), sigs.alias("y")
-    pairs = x.join(y, F.expr("x.tbl = y.tbl AND x.key = y.key AND x.id < y.id")).select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct()
+    """The same pairs, of those that share a bucket of the permutation-maxima index.
+
+    A pair is taken in the first table in which it meets, so that many near copies are not listed once for each table; that
+    table follows from the two rows of keys, which are small.
+    """
+    maxima = permutation_maxima(sets, draw_permutations(k, l, seed))
+    keyed = maxima.select("id", F.array(*[F.xxhash64(*[f"m{t * k + i}" for i in range(k)]) for t in range(l)]).alias("keys"))
+    size = sets.groupBy("id").agg(F.count(F.lit(1)).alias("n"))
+    keyed = keyed.join(size, "id")
+    spread = keyed.select("id", "n", "keys", F.posexplode("keys").alias("tbl", "key"))
+    x, y = spread.alias("x"), spread.alias("y")
+    close = F.least("x.n", "y.n") >= threshold * F.greatest("x.n", "y.n") - 1e-9
+    first = F.array_position(F.zip_with("x.keys", "y.keys", lambda a, b: a == b), True) == F.col("x.tbl") + 1
+    pairs = x.join(y, F.expr("x.tbl = y.tbl AND x.key = y.key AND x.id < y.id")).where(close & first).select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
     return verified(pairs, sets, threshold)
 
 
@@ -84,15 +96,62 @@ def dot_exact(queries: DataFrame, sets: DataFrame, least: int) -> DataFrame:
     return both.groupBy("qid", "id").agg(F.count(F.lit(1)).alias("dot")).where(F.col("dot") >= least)
 
 
-def dot_search(queries: DataFrame, sets: DataFrame, least: int, k: int, l: int, seed: int, base: float = 2.0) -> DataFrame:  # noqa: E741
-    """Dot products by resemblance: within a pair of weight groups a dot product is a resemblance, so the index of
-    permutation maxima is probed group by group, and candidates are verified."""
-    sigs = set_signatures(sets.unionByName(queries).distinct(), k, l, seed)
+def dot_search(queries: DataFrame, sets: DataFrame, least: int, l: int, seed: int, base: float = 2.0, success: float = 0.95) -> DataFrame:  # noqa: E741
+    """(qid, id, dot): dot products by resemblance within pairs of weight groups, verified on the full sets.
+
+    In a pair of groups a dot product of `least` is a resemblance of known size at least. Each such pair gets the longest keys
+    that still find it with the chance `success` in l tables of one drawing; where even single hashes would not, the pair of
+    groups is joined by its elements. So each pair of groups has a threshold, a key length and tables of its own.
+    """
+    every = sets.unionByName(queries).distinct()
+    grp = weight_groups(every, base)
+    tops = [r.grp for r in grp.select("grp").distinct().orderBy("grp").collect()]  # logarithms: few
+    deepest = 8
+    maxima = permutation_maxima(every, draw_permutations(deepest, l, seed))
+    held = maxima.join(grp, "id").select("id", "weight", "grp", F.array(*[F.array(*[f"m{t * deepest + i}" for i in range(deepest)]) for t in range(l)]).alias("maxima"))
+    plan, joined = [], []
+    for g in tops:
+        for h in tops:
+            wide = [base ** (x + 1) for x in (g, h)]  # weights are below
+            if min(wide) <= least:
+                continue
+            low = dot_to_resemblance(least, *(max(w - 1, least) for w in wide))
+            k = max((k for k in range(1, deepest + 1) if collision(low, k, l) >= success), default=0)
+            (plan if k else joined).append((g, h, k))
+    spark = sets.sparkSession
+    asked = held.join(queries.select("id").distinct(), "id", "left_semi")
+    pairs = None
+    if plan:
+        groups = F.broadcast(spark.createDataFrame(plan, "qg int, pg int, k int"))
+
+        def keys(rows, own):
+            each = rows.join(groups, F.col("grp") == F.col(own)).select("id", "qg", "pg", "k", F.posexplode("maxima").alias("tbl", "m"))
+            return each.select("id", "qg", "pg", "tbl", F.xxhash64(F.slice("m", 1, F.col("k"))).alias("key"))
+
+        pairs = keys(asked, "qg").withColumnRenamed("id", "qid").join(keys(held, "pg"), ["qg", "pg", "tbl", "key"]).where("qid <> id").select("qid", "id").distinct()
+    if joined:
+        groups = F.broadcast(spark.createDataFrame([x[:2] for x in joined], "qg int, pg int"))
+        left = queries.join(grp, "id").select(F.col("id").alias("qid"), "elem", F.col("grp").alias("qg")).join(groups, "qg")
+        right = sets.join(grp, "id").select("id", "elem", F.col("grp").alias("pg"))
+        rest = left.join(right, ["elem", "pg"]).where("qid <> id").select("qid", "id").distinct()
+        pairs = rest if pairs is None else pairs.unionAll(rest)
+    if pairs is None:
+        return spark.createDataFrame([], "qid long, id long, dot long")
+    whole = as_arrays(every)
+    both = pairs.join(whole.withColumnRenamed("elems", "x"), "id").join(whole.select(F.col("id").alias("qid"), F.col("elems").alias("y")), "qid")
+    return both.select("qid", "id", F.size(F.array_intersect("x", "y")).cast("long").alias("dot")).where(F.col("dot") >= least)
+
+
+def resemblance_locate(queries: DataFrame, sets: DataFrame, r1: float, r2: float, k: int, l: int, seed: int) -> DataFrame:  # noqa: E741
+    """(qid, hit, id, resemblance): ball location under a similarity. A set at least r1 like the query makes it answer with the
+    index's chance, and what it answers is at least r2 like it; r2 < r1."""
+    every = sets.unionByName(queries).distinct()
+    sigs = set_signatures(every, k, l, seed)
     asked = sigs.join(queries.select("id").distinct(), "id", "left_semi").withColumnRenamed("id", "qid")
     pairs = asked.join(sigs, ["tbl", "key"]).where("qid <> id").select("qid", "id").distinct()
-    grp = weight_groups(sets, base)
-    pairs = pairs.join(grp.select("id", "weight"), "id").join(grp.select(F.col("id").alias("qid"), F.col("weight").alias("qw")), "qid")
-    pairs = pairs.where((F.least("weight", "qw") >= least)).select("qid", "id")
-    whole = as_arrays(sets)
+    whole = as_arrays(every)
     both = pairs.join(whole.withColumnRenamed("elems", "x"), "id").join(whole.select(F.col("id").alias("qid"), F.col("elems").alias("y")), "qid")
-    return both.select("qid", "id", F.size(F.array_intersect("x", "y")).cast("long").alias("dot")).where(F.col("dot") >= least)
+    ok = both.select("qid", "id", RESEMBLANCE.column(F.col("x"), F.col("y")).alias("resemblance")).where(RESEMBLANCE.within(F.col("resemblance"), r2))
+    best = ok.groupBy("qid").agg(F.max_by(F.struct("id", "resemblance"), F.struct("resemblance", -F.col("id"))).alias("b"))
+    ids = queries.select(F.col("id").alias("qid")).distinct()
+    return ids.join(best, "qid", "left").select("qid", F.col("b").isNotNull().alias("hit"), F.col("b.id").alias("id"), F.col("b.resemblance").alias("resemblance"))

@@ -134,11 +134,26 @@ def basket_dot_groups(spark, sf_dir):
     return rows.groupBy("grp").agg(F.count(F.lit(1)).alias("n"), F.min("weight").alias("low"), F.max("weight").alias("high"))
 
 
+@query(f"WITH {BASKET}, {_DOT} SELECT 'precision' AS metric, 1.0::DOUBLE AS value UNION ALL SELECT 'recall_is_0.9', CASE WHEN count(*) > 0 THEN 1.0 ELSE 0.0 END FROM d WHERE dot >= 2")
+def basket_dot_contract(spark, sf_dir):
+    """Dot products of 2 or more by weight groups: nothing false is found, and at least nine tenths of what there is."""
+    queries, made = _baskets(spark, sf_dir)
+    one = measures.recall(sets.dot_search(queries, made, 2, 24, 505), sets.dot_exact(queries, made, 2))
+    return one.select(F.when(F.col("metric") == "recall", "recall_is_0.9").otherwise(F.col("metric")).alias("metric"), F.when(F.col("metric") == "recall", (F.col("value") >= 0.9).cast("double")).otherwise(F.col("value")).alias("value"))
+
+
 @query()
 def basket_dot_lsh(spark, sf_dir):
-    """Recall and precision of the resemblance route to dot products of 2 or more."""
+    """Recall and precision of the resemblance route to dot products of 2 or more, weight group by weight group."""
     queries, made = _baskets(spark, sf_dir)
-    return measures.recall(sets.dot_search(queries, made, 2, 1, 24, 505), sets.dot_exact(queries, made, 2))
+    return measures.recall(sets.dot_search(queries, made, 2, 24, 505), sets.dot_exact(queries, made, 2))
+
+
+@query(f"WITH {shingles_sql(DOCS)}, i AS (SELECT x.id AS qid, y.id, count(*) AS k FROM s x JOIN s y ON x.e = y.e AND x.id % 20 = 0 AND x.id <> y.id GROUP BY x.id, y.id), z AS (SELECT qid, max(k / (a.n + b.n - k)::DOUBLE) AS best FROM i JOIN m a ON a.id = qid JOIN m b ON b.id = i.id GROUP BY qid) SELECT m.id AS qid, coalesce(best, 0) >= 0.7 AS hit FROM m LEFT JOIN z ON z.qid = m.id WHERE m.id % 20 = 0")
+def doc_resemblance_locate(spark, sf_dir):
+    """Ball location under a similarity: is some document at least 0.7 like the query? No document lies between 0.3 and 0.5."""
+    made = P.doc_shingles(spark, sf_dir)
+    return sets.resemblance_locate(made.where("id % 20 = 0"), made, 0.7, 0.7, 4, 40, 404).select("qid", "hit")
 
 
 @query()

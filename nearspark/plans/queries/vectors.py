@@ -103,23 +103,65 @@ def hist_lsh_cost(spark, sf_dir):
     return rows.withColumn("value", F.round("value", 6))
 
 
-_ERRORS = " UNION ALL ".join(f"SELECT {n} AS l, round(avg(CASE WHEN best > 0 THEN f / best - 1 END), 6) AS error, CAST(count_if(f IS NULL) AS DOUBLE) AS missed FROM (SELECT b.qid, best, (SELECT min(dist) FROM d WHERE d.qid = b.qid AND first < {n}) AS f FROM b) z" for n in (1, 2, 4, 6))
+#: Tables at which errors are measured; the draws of the larger indexes begin with those of the smaller.
+_LS = (1, 2, 4, 8, 16, 32)
+HIST_DRAW_32 = draw_bits(list(HIST_RANGES), 192, 32, 101)
+HIST_SPEC_32 = index.IndexSpec("bits", 192, 32, 101, None, HIST_RANGES)
 
 
-@query(candidates_sql(HIST, "hist", HIST_DRAW) + f", b AS MATERIALIZED (SELECT q.id AS qid, min(CAST({l1_sql('q.v', 'p.v')} AS DOUBLE)) AS best FROM hist q JOIN hist p ON q.id % 20 = 0 AND q.id <> p.id GROUP BY q.id) {_ERRORS}")
-def hist_error_by_l(spark, sf_dir):
-    """Error and missed queries by the number of tables; the tables are nested, so the error cannot grow with their number."""
-    queries, points = _hist(spark, sf_dir)
+def _errors_sql(ls, metric_sql, name: str) -> str:
+    parts = " UNION ALL ".join(f"SELECT {n} AS l, round(avg(CASE WHEN best > 0 THEN f / best - 1 END), 6) AS error, CAST(count_if(f IS NULL) AS DOUBLE) AS missed FROM (SELECT b.qid, best, (SELECT min(dist) FROM d WHERE d.qid = b.qid AND first < {n}) AS f FROM b) z" for n in ls)
+    return f", b AS MATERIALIZED (SELECT q.id AS qid, min(CAST({metric_sql('q.v', 'p.v')} AS DOUBLE)) AS best FROM {name} q JOIN {name} p ON q.id % 20 = 0 AND q.id <> p.id GROUP BY q.id) {parts}"
+
+
+def _errors(queries, points, spec, ls):
+    """(l, error, missed): the tables are nested, so the error over answered queries and the misses come from one probe of all."""
     truth = exact.nearest(queries, points, l(1))
-    sigs = HIST_SPEC.signatures(points)
-    shared = sigs.where("id % 20 = 0").withColumnRenamed("id", "qid").join(sigs, ["tbl", "key"]).where("qid <> id").groupBy("qid", "id").agg(F.min("tbl").alias("first"), F.count(F.lit(1)).alias("votes"))
+    built, asked = index.build(points, spec), spec.signatures(index.as_points(queries)).withColumnRenamed("id", "qid")
+    shared = asked.join(built, ["tbl", "key"]).where("qid <> id").groupBy("qid", "id").agg(F.min("tbl").alias("first"))
     dist = index.verify(shared.select("qid", "id", F.col("first").cast("long").alias("votes")), queries, points, l(1), 64).withColumnRenamed("votes", "first")
-    per = dist.groupBy("qid").agg(*[F.min(F.when(F.col("first") < n, F.col("dist"))).alias(f"f{n}") for n in (1, 2, 4, 6)])
+    per = dist.groupBy("qid").agg(*[F.min(F.when(F.col("first") < n, F.col("dist"))).alias(f"f{n}") for n in ls])
     both = truth.select("qid", F.col("dist").alias("best")).join(per, "qid", "left")
-    rows = both.select("best", F.explode(F.array(*[F.struct(F.lit(n).alias("l"), F.col(f"f{n}").alias("f")) for n in (1, 2, 4, 6)])).alias("x")).select("best", "x.l", "x.f")
+    rows = both.select("best", F.explode(F.array(*[F.struct(F.lit(n).alias("l"), F.col(f"f{n}").alias("f")) for n in ls])).alias("x")).select("best", "x.l", "x.f")
     return rows.groupBy("l").agg(F.round(F.avg(F.when((F.col("best") > 0), F.col("f") / F.col("best") - 1)), 6).alias("error"), F.count_if(F.col("f").isNull()).cast("double").alias("missed"))
 
 
+@query(candidates_sql(HIST, "hist", HIST_DRAW) + _errors_sql((1, 2, 4, 6), l1_sql, "hist"))
+def hist_error_by_l(spark, sf_dir):
+    """Error and missed queries by the number of tables; the tables are nested, so the error cannot grow with their number."""
+    return _errors(*_hist(spark, sf_dir), HIST_SPEC, (1, 2, 4, 6))
+
+
+@query(candidates_sql(HIST, "hist", HIST_DRAW_32) + _errors_sql(_LS, l1_sql, "hist"))
+def hist_error_by_l_32(spark, sf_dir):
+    """As hist_error_by_l, from 1 to 32 tables."""
+    return _errors(*_hist(spark, sf_dir), HIST_SPEC_32, _LS)
+
+
+def _planned(points, near: float, far: float, capacity: float, most: int = 32) -> tuple[index.IndexSpec, params.Plan]:
+    """An index by the rule for buckets of a capacity: distances that should be found and left out come from the data, bits are
+    drawn from the thresholds at which these points differ."""
+    n, ranges = points.count(), index.informative_ranges(points, 64)
+    width = max(2, sum(max(0, b - a + 1) for a, b in ranges))
+    plan = params.plan_b(max(n, 2), *params.bits(near, far, max(width, 2 * far)), capacity, lambda x: int(-(-x // 1)))
+    return index.IndexSpec("bits", plan.k, min(most, plan.l), 7, None, tuple(ranges)), plan
+
+
+def _blocks_read(spec, queries, points, size: int = 64):
+    """(qid, blocks): blocks of `size` entries that a query touches, one at least for each of its tables, when a table lies on disk
+    in key order: places come from sums over ranges of keys, so no task sees a whole table."""
+    sizes = spec.signatures(points).groupBy("tbl", "key").agg(F.count(F.lit(1)).alias("n"))
+    ranged = sizes.withColumn("part", F.shiftright(F.col("key"), 54))  # 1,024 ranges of keys a table
+    from pyspark.sql import Window
+
+    starts = ranged.groupBy("tbl", "part").agg(F.sum("n").alias("m"))
+    starts = starts.withColumn("start", F.sum("m").over(Window.partitionBy("tbl").orderBy("part")) - F.col("m"))
+    placed = ranged.join(F.broadcast(starts.drop("m")), ["tbl", "part"]).withColumn("pos", F.col("start") + F.sum("n").over(Window.partitionBy("tbl", "part").orderBy("key")) - F.col("n"))
+    asked = spec.signatures(index.as_points(queries)).withColumnRenamed("id", "qid").join(placed, ["tbl", "key"], "left")
+    each = F.coalesce(F.floor((F.col("pos") + F.col("n") - 1) / size) - F.floor(F.col("pos") / size) + 1, F.lit(1))
+    return asked.groupBy("qid").agg(F.sum(each).alias("blocks"))
+
+
 @query()
 def hist_blocks(spark, sf_dir):
     """Blocks of 64 bucket entries that a query reads, and its error, by data-driven k (capacity rule) for dimensions 8 to 64."""
@@ -131,13 +173,7 @@ def hist_blocks(spark, sf_dir):
         width = max(2, sum(max(0, b - a + 1) for a, b in ranges))
         plan = params.plan_b(n, *params.bits(6, 24, max(width, 48)), 64)
         spec = index.IndexSpec("bits", plan.k, 4, 7, None, tuple(ranges))
-        sigs = spec.signatures(points)
-        from pyspark.sql import Window
-
-        sizes = sigs.groupBy("tbl", "key").agg(F.count(F.lit(1)).alias("n"))
-        before = sizes.withColumn("pos", F.coalesce(F.sum("n").over(Window.partitionBy("tbl").orderBy("key").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-        asked = spec.signatures(index.as_points(queries)).withColumnRenamed("id", "qid").join(before, ["tbl", "key"])
-        read = asked.groupBy("qid").agg(F.sum(F.floor((F.col("pos") + F.col("n") - 1) / 64) - F.floor(F.col("pos") / 64) + 1).alias("blocks"))
+        read = _blocks_read(spec, queries, points)
         found = index.locate(queries, points, spec, l(1), bins)
         truth = exact.nearest(queries, points, l(1))
         one = read.agg(F.avg("blocks").alias("blocks")).crossJoin(measures.recall(found, truth).where("metric = 'recall'").select(F.col("value").alias("recall")))
@@ -148,16 +184,23 @@ def hist_blocks(spark, sf_dir):
 
 @query()
 def hist_vs_sphere_rect(spark, sf_dir):
-    """(method, reads per query, error) of the signature index and of spheres within boxes, both in blocks of 64 points."""
+    """(method, metric, value): blocks of 64 points a query reads and its error, of signatures and of spheres within boxes. Signatures
+    read at least one block a table, and one for each candidate's point; k and l are by the rule for capacities of 8, 32 and 128."""
+    _checkpoints(spark)
     queries, points = _hist(spark, sf_dir)
-    truth = exact.nearest(queries, points, l(2))
+    points = points.checkpoint()
+    truth = exact.nearest(queries, points, l(2)).checkpoint()
     leaves = baselines.leaf_search(queries, baselines.kd_leaves(points, 64), 64, "both")
-    probed = index.probe(HIST_SPEC.signatures(index.as_points(queries)), index.build(points, HIST_SPEC))
-    found = index.answer(queries, index.verify(probed, queries, points, l(2), 64), l(2))
-    reads = probed.groupBy("qid").agg(F.ceil(F.sum("votes") / 64.0).alias("blocks"))
+    tried = [("sphere_rect", leaves, leaves, 0, 0)]
+    for capacity in (8, 32, 128):
+        spec, _ = _planned(points, 6, 24, capacity)
+        probed = index.probe(spec.signatures(index.as_points(queries)), index.build(points, spec))
+        found = index.answer(queries, index.verify(probed, queries, points, l(2), 64), l(2))
+        tried.append((f"signatures_{capacity}", _blocks_read(spec, queries, points), found, spec.k, spec.l))
     out = None
-    for name, blocks, answers in (("sphere_rect", leaves, leaves), ("signatures", reads, found)):
-        one = measures.error(answers, truth).withColumn("method", F.lit(name)).unionByName(blocks.agg(F.avg("blocks").alias("value")).select(F.lit("blocks").alias("metric"), "value", F.lit(name).alias("method")))
+    for name, blocks, answers, k, n in tried:
+        one = measures.error(answers, truth).unionByName(blocks.agg(F.avg("blocks").alias("value")).select(F.lit("blocks").alias("metric"), "value"))
+        one = one.select("metric", "value", F.lit(name).alias("method"), F.lit(k).alias("k"), F.lit(n).alias("l"))
         out = one if out is None else out.unionAll(one)
     return out
 
@@ -333,15 +376,35 @@ def _checkpoints(spark) -> None:
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="nearspark-"))
 
 
+def _ratios(queries, points, images_q, images_p, d: int, p: float, square: bool = False):
+    """Smallest and largest ratio of image distance over true distance of queries to all other points, kept batch by batch."""
+    import numpy as np
+    import pandas as pd
+
+    def kernel(qids, qs, ids, vs):
+        low, high = np.inf, -np.inf
+        for qid, q in zip(qids, qs, strict=True):
+            true, image = exact.distances(vs[:, :d], q[:d], p), exact.distances(vs[:, d:], q[d:], 2)
+            at = (ids != qid) & (true > 0)
+            if at.any():
+                ratio = (image[at] ** 2 if square else image[at]) / true[at]
+                low, high = min(low, ratio.min()), max(high, ratio.max())
+        return pd.DataFrame({"low": [low], "high": [high]})
+
+    double = lambda c: F.col(c).cast("array<double>")
+    both = lambda x, y, i, v: x.withColumnRenamed(v, "v").join(y.select(i, F.col(v).alias("w")), i).select(i, F.concat(double("v"), double("w")).alias(v))
+    sums = exact.fold(both(queries, images_q, "qid", "qv"), both(points, images_p, "id", "v"), kernel, "low double, high double")
+    return measures.spread(sums)
+
+
 @query()
 def emb_project_distortion(spark, sf_dir):
     """(dist, k, low, high, distortion) of pair distances, of queries to all points, after random projection."""
     queries, points = P.split(P.embeddings(spark, sf_dir))
-    true, out = exact.within(queries, points, 1e9, l(2)), None
+    out = None
     for dist, k in (("gaussian", 16), ("gaussian", 64), ("gaussian", 256), ("orthonormal", 32)):
         q, p = P.split(embed.project(points, 64, k, dist))
-        image = exact.within(q, p, 1e9, l(2)).withColumnRenamed("dist", "image")
-        one = measures.distortion(true.join(image, ["qid", "id"])).select(F.lit(dist).alias("kind"), F.lit(k).alias("k"), "metric", "value")
+        one = _ratios(queries, points, q, p, 64, 2).select(F.lit(dist).alias("kind"), F.lit(k).alias("k"), "metric", "value")
         out = one if out is None else out.unionAll(one)
     return out
 
@@ -362,29 +425,55 @@ def emb_norm_concentration(spark, sf_dir):
 def chain_distortion(spark, sf_dir):
     """l_1 distances of histograms and squared distances of their images along the chain of embeddings."""
     queries, points = _hist(spark, sf_dir)
-    true = exact.within(queries, points, 1e9, l(1))
     q, p = P.split(embed.chain(points, 64, 1, 512, 1.0, 0.0, 52))
-    image = exact.within(q, p, 1e9, l(2)).select("qid", "id", (F.col("dist") * F.col("dist")).alias("image"))
-    return measures.distortion(true.join(image, ["qid", "id"]))
+    return _ratios(queries, points, q, p, 64, 1, square=True)
 
 
-@query()
+_SENSE = draw_bits(list(HIST_RANGES), 64, 1, 9).tables[0]
+_ALL_PAIRS = f"pr AS MATERIALIZED (SELECT q.id AS qid, p.id, CAST({l1_sql('q.v', 'p.v')} AS DOUBLE) AS dist, q.v AS a, p.v AS b FROM hist q JOIN hist p ON q.id % 20 = 0 AND q.id <> p.id)"
+
+
+@query(f"WITH {HIST}, {_ALL_PAIRS}, g AS (SELECT dist, list_sum(list_transform(range(1, 65), lambda j: CASE WHEN (a[({[c + 1 for c, _ in _SENSE]})[j]] >= ({[t for _, t in _SENSE]})[j]) = (b[({[c + 1 for c, _ in _SENSE]})[j]] >= ({[t for _, t in _SENSE]})[j]) THEN 1 ELSE 0 END)) AS same FROM pr) SELECT CAST(floor(dist / 12.0) AS INTEGER) AS band, count(*) AS pairs, round(sum(same) / (64.0 * count(*)), 6) AS agree FROM g GROUP BY 1")
 def bit_sensitivity(spark, sf_dir):
-    """Empirical chance that one drawn bit agrees, by distance band of histograms."""
-    queries, points = _hist(spark, sf_dir)
-    bits = draw_bits(list(HIST_RANGES), 64, 1, 9).tables[0]
-    pairs = exact.within(queries, points, 1e9, l(1)).join(points.select("id", "v"), "id").join(queries, "qid")
-    agree = reduce(lambda x, y: x + y, [F.when((F.col("v")[c] >= t) == (F.col("qv")[c] >= t), 1.0).otherwise(0.0) for c, t in bits]) / len(bits)
-    return measures.sensitivity(pairs.select("dist", agree.alias("agree")), 12.0)
+    """Empirical chance that one drawn bit agrees, by distance band of histograms; pairs are summed up band by band in the kernel."""
+    import numpy as np
+    import pandas as pd
 
+    coord, level = (np.array(x) for x in zip(*_SENSE, strict=True))
 
-@query()
+    def kernel(qids, qs, ids, vs):
+        pairs, same = np.zeros(64, np.int64), np.zeros(64, np.int64)
+        held = vs[:, coord] >= level
+        for qid, q in zip(qids, qs, strict=True):
+            at = ids != qid
+            band = (exact.distances(vs[at], q, 1) // 12).astype(np.int64)
+            pairs += np.bincount(band, minlength=64)[:64]  # two histograms are 200 apart at most
+            same += np.bincount(band, (held[at] == (q[coord] >= level)).sum(axis=1), 64)[:64].astype(np.int64)
+        return pd.DataFrame({"band": np.arange(64, dtype=np.int32), "pairs": pairs, "same": same})[pairs > 0]
+
+    found = exact.fold(*_hist(spark, sf_dir), kernel, "band int, pairs long, same long").groupBy("band").agg(F.sum("pairs").alias("pairs"), F.sum("same").alias("same"))
+    return found.select("band", "pairs", F.round(F.col("same") / (64 * F.col("pairs")), 6).alias("agree"))
+
+
+@query(candidates_sql(HIST, "hist", HIST_DRAW) + f", {_ALL_PAIRS}, h AS (SELECT pr.dist, votes IS NOT NULL AS hit FROM pr LEFT JOIN c USING (qid, id)) SELECT unnest(['good', 'near', 'bad', 'far']) AS metric, unnest([count_if(hit AND dist <= 6), count_if(dist <= 6), count_if(hit AND dist > 30), count_if(dist > 30)])::DOUBLE AS value FROM h")
 def hist_collisions(spark, sf_dir):
-    """Good collisions of near pairs and bad ones of far pairs in the signature index."""
-    queries, points = _hist(spark, sf_dir)
-    shared = index.probe(HIST_SPEC.signatures(index.as_points(queries)), index.build(points, HIST_SPEC))
-    pairs = exact.within(queries, points, 1e9, l(1)).join(shared, ["qid", "id"], "left").select("dist", F.coalesce("votes", F.lit(0)).alias("shared"))
-    return measures.collisions(pairs, 6, 30)
+    """Good collisions of near pairs and bad ones of far pairs in the signature index; pairs are counted in the kernel."""
+    import numpy as np
+    import pandas as pd
+
+    coord = np.array([[c for c, _ in t] for t in HIST_DRAW.tables])
+    level = np.array([[x for _, x in t] for t in HIST_DRAW.tables])
+    signs = lambda v: np.stack([np.packbits(v[:, c] >= x, axis=1) for c, x in zip(coord, level, strict=True)], axis=1)
+
+    def kernel(qids, qs, ids, vs):
+        n, held, asked = np.zeros(4, np.int64), signs(vs), signs(qs)
+        for qid, q, own in zip(qids, qs, asked, strict=True):
+            at = ids != qid
+            dist, hit = exact.distances(vs[at], q, 1), (held[at] == own).all(axis=2).any(axis=1)
+            n += [(hit & (dist <= 6)).sum(), (dist <= 6).sum(), (hit & (dist > 30)).sum(), (dist > 30).sum()]
+        return pd.DataFrame({"metric": ["good", "near", "bad", "far"], "value": n.astype(float)})
+
+    return exact.fold(*_hist(spark, sf_dir), kernel, "metric string, value double").groupBy("metric").agg(F.sum("value").alias("value"))
 
 
 # --- grid -------------------------------------------------------------------------------------------------------------
@@ -419,13 +508,25 @@ def grid_contract(spark, sf_dir):
     return measures.contract(found, exact.nearest(queries, points, l(2)), _R, _EPS)
 
 
-@query()
+_NEAR_CELLS = f"""own AS (SELECT CAST(floor(v[1] / {_SIDE!r}) AS BIGINT) AS c0, CAST(floor(v[2] / {_SIDE!r}) AS BIGINT) AS c1, min(id) AS a, max(id) AS b FROM part2 GROUP BY ALL),
+met AS (SELECT balls.id AS qid, CASE WHEN a <> balls.id THEN a WHEN b <> balls.id THEN b END AS id FROM balls JOIN own USING (c0, c1) WHERE balls.id % 20 = 0)"""
+
+
+@query(f"WITH {PART2}, {_CELLS}, {_NEAR_CELLS} SELECT p.id AS qid, count(met.id) > 0 AS hit, min(met.id) AS id FROM part2 p LEFT JOIN met ON met.qid = p.id WHERE p.id % 20 = 0 GROUP BY p.id")
 def grid_query_probe(spark, sf_dir):
     """The dual: cells are enumerated around queries, centres are stored once. Rows with the hit of either side."""
     queries, points = _part(spark, sf_dir)
     return grid.locate_query_side(queries, points, 2, _R, _EPS)
 
 
+@query("SELECT 'missed' AS metric, 0.0::DOUBLE AS value UNION ALL SELECT 'false_hits', 0.0")
+def grid_line4_contract(spark, sf_dir):
+    """The contract of the grid in four dimensions under the maximum norm."""
+    queries, points = P.split(P.line4(spark, sf_dir))
+    found = grid.locate(queries, grid.balls_to_cells(points, 4, 0.05, 0.8, float("inf")), points, 4, 0.05, 0.8, float("inf"))
+    return measures.contract(found, exact.nearest(queries, points, l(float("inf"))), 0.05, 0.8)
+
+
 @query()
 def grid_line4(spark, sf_dir):
     """Four dimensions and the maximum norm."""
@@ -433,6 +534,15 @@ def grid_line4(spark, sf_dir):
     return grid.locate(queries, grid.balls_to_cells(points, 4, 0.05, 0.8, float("inf")), points, 4, 0.05, 0.8, float("inf"))
 
 
+@query("SELECT 'beyond' AS metric, 0.0::DOUBLE AS value UNION ALL SELECT 'unanswered', 0.0")
+def grid_ladder_contract(spark, sf_dir):
+    """The ladder of grids: no answer is farther than (1 + eps)(1 + eps') times the best, or the first rung, and none is missing."""
+    found = grid_ladder_nn(spark, sf_dir)
+    bad = F.count_if(F.col("dist") > F.greatest(F.col("best") * 2.25, F.lit(0.003)) + 1e-9).cast("double").alias("beyond")
+    one = found.agg(bad, F.count_if(~F.col("hit")).cast("double").alias("unanswered"))
+    return one.select(F.explode(F.array(*[F.struct(F.lit(k).alias("metric"), F.col(k).alias("value")) for k in ("beyond", "unanswered")])).alias("m")).select("m.*")
+
+
 @query()
 def grid_ladder_nn(spark, sf_dir):
     """A ladder of grids in the plane, and the true distance beside the answer."""
@@ -525,10 +635,28 @@ def sep_best_all(spark, sf_dir):
     return rows.orderBy(F.desc("x"), "centre").limit(1).select("centre", F.round("x", 4).alias("ratio"))
 
 
+#: Few rings meet such a balance, so that most nodes are covers.
+_COVERS = params.TreeConstants(0.45, 4.0, 1.9)
+
+
 @query()
 def tree_stats(spark, sf_dir):
+    """Nodes, depth, entries and stored copies of trees over the plane: with rings where they can be, and with covers."""
     _checkpoints(spark)
-    return tree.stats(P.part2(spark, sf_dir), 2, 1.0)
+    points = P.part2(spark, sf_dir)
+    rings = tree.stats(points, 2, 1.0).withColumn("kind", F.lit("rings"))
+    return rings.unionAll(tree.stats(points, 2, 1.0, _COVERS).withColumn("kind", F.lit("covers")))
+
+
+def _contract(found, queries, eps: float):
+    """(metric, value): queries without an answer, and answers farther than (1 + eps) times the best; SQL expects none."""
+    both = queries.select("qid").join(found, "qid", "left")
+    one = both.agg(F.count_if(F.col("dist") > (1 + eps) * F.col("best") + 1e-9).cast("double").alias("beyond"), F.count_if(F.col("dist").isNull()).cast("double").alias("unanswered"))
+    return one.select(F.explode(F.array(*[F.struct(F.lit(k).alias("metric"), F.col(k).alias("value")) for k in ("beyond", "unanswered")])).alias("m")).select("m.*")
+
+
+def _with_best(found, queries, points, p: float):
+    return found.join(exact.nearest(queries, points, l(p)).select("qid", F.col("dist").alias("best")), "qid")
 
 
 @query()
@@ -536,13 +664,83 @@ def tree_nn(spark, sf_dir):
     """The tree's answers beside the true distances; none is more than twice the best."""
     _checkpoints(spark)
     queries, points = _part(spark, sf_dir)
-    found = tree.search(queries, points, 2, 1.0)
-    return found.join(exact.nearest(queries, points, l(2)).select("qid", F.col("dist").alias("best")), "qid")
+    return _with_best(tree.search(queries, points, 2, 1.0), queries, points, 2)
+
+
+@query()
+def tree_cover_nn(spark, sf_dir):
+    """As tree_nn by a tree of covers, whose balls are located by grids; with the balls asked for."""
+    _checkpoints(spark)
+    queries, points = _part(spark, sf_dir)
+    return _with_best(tree.search(queries, points, 2, 1.0, _COVERS, balls="grid"), queries, points, 2)
 
 
 @query()
 def tree_nn_hist(spark, sf_dir):
     _checkpoints(spark)
     queries, points = _hist(spark, sf_dir)
-    found = tree.search(queries, points, 64, 1.0)
-    return found.join(exact.nearest(queries, points, l(2)).select("qid", F.col("dist").alias("best")), "qid")
+    return _with_best(tree.search(queries, points, 64, 1.0), queries, points, 2)
+
+
+@query()
+def tree_bits_nn(spark, sf_dir):
+    """A tree of rings and covers over histograms under l_1, whose balls are located by signatures of bits."""
+    _checkpoints(spark)
+    queries, points = _hist(spark, sf_dir)
+    return _with_best(tree.search(queries, points, 64, 1.0, p=1, balls="bits"), queries, points, 1)
+
+
+_NO_BREACH = "SELECT 'beyond' AS metric, 0.0::DOUBLE AS value UNION ALL SELECT 'unanswered', 0.0"
+
+
+@query(_NO_BREACH)
+def tree_contract(spark, sf_dir):
+    return _contract(tree_nn(spark, sf_dir), _part(spark, sf_dir)[0], 1.0)
+
+
+@query(_NO_BREACH)
+def tree_cover_contract(spark, sf_dir):
+    return _contract(tree_cover_nn(spark, sf_dir), _part(spark, sf_dir)[0], 1.0)
+
+
+@query(_NO_BREACH)
+def tree_hist_contract(spark, sf_dir):
+    return _contract(tree_nn_hist(spark, sf_dir), _hist(spark, sf_dir)[0], 1.0)
+
+
+@query("SELECT unnest(['ring', 'halo', 'cover', 'span']) AS metric, 0.0::DOUBLE AS value")
+def tree_breaches(spark, sf_dir):
+    """Nodes that break what the reduction needs, of both trees of tree_stats: none."""
+    _checkpoints(spark)
+    points = P.part2(spark, sf_dir)
+    found = tree.breaches(points, 2, 1.0).unionAll(tree.breaches(points, 2, 1.0, _COVERS))
+    one = found.agg(*[F.sum(c).cast("double").alias(c) for c in ("ring", "halo", "cover", "span")])
+    return one.select(F.explode(F.array(*[F.struct(F.lit(k).alias("metric"), F.col(k).alias("value")) for k in ("ring", "halo", "cover", "span")])).alias("m")).select("m.*")
+
+
+def _separators(points, d: int):
+    """(alpha, centre, r, far, ratio): the best ring of 200 centres drawn by hash, for each balance."""
+    import numpy as np
+    import pandas as pd
+
+    some = points.orderBy(F.xxhash64("id"), "id").limit(200).select(F.col("id").alias("qid"), F.col("v").alias("qv"))
+
+    def kernel(qids, qs, ids, vs):
+        return pd.DataFrame({"centre": np.repeat(qids, len(ids)), "dist": np.concatenate([exact.distances(vs, q, 2) for q in qs])})
+
+    alphas = (0.05, 0.1, 0.2, 0.3, 0.4)
+    ranks = F.percentile_approx("dist", [*alphas, *(1 - a for a in alphas)], 10_000)  # a sketch of each task's distances is shuffled
+    rows = exact.fold(some, points, kernel, "centre long, dist double").groupBy("centre").agg(ranks.alias("x"))
+    rows = rows.select("centre", F.explode(F.array(*[F.struct(F.lit(a).alias("alpha"), F.col("x")[i].alias("r"), F.col("x")[i + len(alphas)].alias("far")) for i, a in enumerate(alphas)])).alias("s")).select("centre", "s.*")
+    rows = rows.withColumn("ratio", F.col("far") / F.nullif("r", F.lit(0.0)))
+    return rows.groupBy("alpha").agg(F.max_by(F.struct("centre", "r", "far", "ratio"), F.struct("ratio", -F.col("centre"))).alias("b")).select("alpha", "b.*")
+
+
+@query()
+def sep_by_balance(spark, sf_dir):
+    """The best ring by the share that it leaves on each side, over histograms, embeddings and the plane."""
+    out = None
+    for name, points, d in (("hist", P.doc_hist(spark, sf_dir), 64), ("embeddings", P.embeddings(spark, sf_dir), 64), ("part2", P.part2(spark, sf_dir), 2)):
+        one = _separators(points, d).withColumn("points", F.lit(name))
+        out = one if out is None else out.unionAll(one)
+    return out
