@@ -53,6 +53,25 @@ def closest_by_balls(points: DataFrame, d: int, p: float = 2.0, start: float = 1
     return points.sparkSession.createDataFrame([(float(r), got.a, got.b, float(got.dist))], schema)
 
 
+def rung_log(changes: DataFrame, radii: list[float], d: int, eps: float, p: float = 2.0) -> DataFrame:
+    """(level, c0.., id, op, version) of inserts and deletes on all rungs: the dynamic form of closest_by_balls."""
+    out = None
+    for i, r in enumerate(radii):
+        one = grid.ball_log(changes, d, r, eps, p).select(F.lit(i).alias("level"), "*")
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+def closest_now(log: DataFrame, alive: DataFrame, d: int, p: float = 2.0) -> DataFrame:
+    """(level, a, b, dist): one answer over all cells and rungs of the log: at the smallest rung at which a cell meets two balls,
+    the closest of the pairs (smallest id, largest id) of its cells. They are at most (2 + eps) of its radius apart."""
+    keys = ["level", *[f"c{i}" for i in range(d)]]
+    ends = grid.apply_delta(log, keys).groupBy(*keys).agg(F.min("id").alias("a"), F.max("id").alias("b")).where("a < b").select("level", "a", "b").distinct()
+    both = ends.join(alive.select(F.col("id").alias("a"), F.col("v").alias("va")), "a").join(alive.select(F.col("id").alias("b"), F.col("v").alias("vb")), "b")
+    dist = both.select("level", l(p).column(F.col("va"), F.col("vb"), d).alias("dist"), "a", "b")
+    return dist.groupBy().agg(F.min(F.struct("level", "dist", "a", "b")).alias("m")).where("m IS NOT NULL").select("m.level", "m.a", "m.b", "m.dist")
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(id, cluster): the smallest id that edges (a, b) lead to, of every id in them.
 

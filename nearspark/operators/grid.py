@@ -54,6 +54,23 @@ def dictionary(cells: DataFrame, d: int) -> DataFrame:
     return cells.groupBy(*[f"c{i}" for i in range(d)]).agg(F.min("id").alias("id"), F.max("id").alias("other"))
 
 
+def ball_log(changes: DataFrame, d: int, r: float, eps: float, p: float = 2.0) -> DataFrame:
+    """(c0.., id, op, version) of inserts and deletes of balls (id, v, op, version): an operation touches all cells of its ball."""
+    out = None
+    for kind in ("insert", "delete"):
+        rows = changes.where(F.col("op") == kind)
+        cells = balls_to_cells(rows.withColumn("id", F.struct("id", "version")), d, r, eps, p)
+        one = cells.select(*[f"c{i}" for i in range(d)], F.col("id.id").alias("id"), F.lit(kind).alias("op"), F.col("id.version").alias("version"))
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+def apply_delta(log: DataFrame, keys: list[str]) -> DataFrame:
+    """(keys.., id) that are alive after all rows of the log: of each entry the latest version wins, deletes are tombstones."""
+    last = log.groupBy(*keys, "id").agg(F.max_by("op", "version").alias("op"))
+    return last.where("op = 'insert'").drop("op")
+
+
 def locate(queries: DataFrame, cells: DataFrame, points: DataFrame, d: int, r: float, eps: float, p: float = 2.0) -> DataFrame:
     """(qid, hit, id, dist): one probe for each query; no distance is needed for the answer, it is reported."""
     side = grid_side(p, d, eps, r)

@@ -110,6 +110,19 @@ def locate(queries: DataFrame, points: DataFrame, spec: IndexSpec, metric: Metri
     return answer(queries, verify(found, queries, points, metric, dim), metric, r2)
 
 
+def knn(queries: DataFrame, points: DataFrame, spec: IndexSpec, metric: Metric, dim: int, k: int, index: DataFrame | None = None) -> DataFrame:
+    """(qid, rank, id, dist) of the k nearest among the candidates."""
+    found = verify(probe(spec.signatures(as_points(queries)), build(points, spec) if index is None else index), queries, points, metric, dim)
+    best = Window.partitionBy("qid").orderBy("dist", "id")
+    return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("qid", "rank", "id", "dist")
+
+
+def within(queries: DataFrame, points: DataFrame, spec: IndexSpec, metric: Metric, dim: int, r: float, index: DataFrame | None = None) -> DataFrame:
+    """(qid, id, dist) of all candidates in the closed ball."""
+    found = verify(probe(spec.signatures(as_points(queries)), build(points, spec) if index is None else index), queries, points, metric, dim)
+    return found.where(metric.within(F.col("dist"), r)).select("qid", "id", "dist")
+
+
 def vote(candidates: DataFrame) -> DataFrame:
     """(qid, id, votes): the point that shares most buckets; no distance is computed."""
     return candidates.groupBy("qid").agg(F.max_by(F.struct("id", "votes"), F.struct("votes", -F.col("id"))).alias("b")).select("qid", "b.id", "b.votes")

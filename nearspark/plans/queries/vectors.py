@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import functions as F
 
 from ...functions import embed, params
-from ...functions.hashing import draw_bits
+from ...functions.hashing import draw_bits, draw_universal
 from ...functions.metrics import HAMMING, l, lp
 from ...operators import baselines, cluster, exact, grid, index, ladder, measures, tree
 from ...sources import points as P
@@ -223,6 +223,52 @@ for _name, _shape, _as in (("kd", "box", "kd_nn"), ("tile", "box", "rtree_nn"),
     QUERIES[_as], SQL[_as] = _leaf_query(_name, _shape), _NN2
 
 
+_TOP = "r AS (SELECT qid, id, dist, CAST(row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS INTEGER) AS rank FROM d)"
+
+
+@query(candidates_sql(HIST, "hist", HIST_DRAW) + f", {_TOP} SELECT qid, rank, id, dist FROM r WHERE rank <= 5")
+def hist_lsh_knn(spark, sf_dir):
+    """The five nearest among the candidates of the signature index."""
+    queries, points = _hist(spark, sf_dir)
+    return index.knn(queries, points, HIST_SPEC, l(1), 64, 5)
+
+
+@query(candidates_sql(HIST, "hist", HIST_DRAW) + " SELECT qid, id, dist FROM d WHERE dist <= 6")
+def hist_lsh_within(spark, sf_dir):
+    """All candidates of the signature index within 6."""
+    queries, points = _hist(spark, sf_dir)
+    return index.within(queries, points, HIST_SPEC, l(1), 64, 6)
+
+
+@query(f"WITH {HIST}, x AS (SELECT q.id AS qid, min({{'d': CAST({l1_sql('q.v', 'p.v')} AS DOUBLE), 'id': p.id}}) AS b FROM hist q JOIN hist p ON q.id % 20 = 0 AND q.id <> p.id GROUP BY q.id) SELECT qid, b.d <= 4 AS hit, CASE WHEN b.d <= 4 THEN b.id END AS id, b.d <= 4 AS same FROM x")
+def hist_locate_exact(spark, sf_dir):
+    """Exact ball location at radius 4, and (same) ball location from the nearest-neighbour answer, which has to agree."""
+    queries, points = _hist(spark, sf_dir)
+    other = exact.from_nn(exact.nearest(queries, points, l(1)), 4).select("qid", F.col("hit").alias("same"))
+    return exact.locate_exact(queries, points, 4, l(1)).join(other, "qid")
+
+
+@query()
+def hist_index_costs(spark, sf_dir):
+    """Rung calls of a ladder in one pass and by halving, distances saved against a scan, and the share of seeds whose index,
+    by the rule for a chance of success, finds a neighbour within twice the best."""
+    queries, points = _hist(spark, sf_dir)
+    _checkpoints(spark)
+    points = points.checkpoint()
+    found = index.probe(HIST_SPEC.signatures(index.as_points(queries)), index.build(points, HIST_SPEC))
+    rows = measures.speedup(found, queries, points.count())
+    for mode in ("onepass", "binary"):
+        rows = rows.unionAll(measures.oracle_calls(24, queries, mode).withColumn("metric", F.lit(f"calls_{mode}")))
+    truth, runs = exact.nearest(queries, points, l(1)).checkpoint(), None
+    for seed in (1, 2, 3):
+        spec, plan = _planned(points, 6, 24, 64, 8)
+        spec = index.IndexSpec("bits", spec.k, min(24, params.boost(plan.l, 0.05)), seed, None, spec.ranges)
+        rate = measures.guarantee_rate(index.locate(queries, points, spec, l(1), 64), truth, 1.0)
+        one = rate.select(F.lit(seed).alias("seed"), (F.col("value") >= 0.9).alias("ok"))
+        runs = one if runs is None else runs.unionAll(one)
+    return rows.unionAll(measures.success_rate(runs))
+
+
 @query()
 def zcurve_nn(spark, sf_dir):
     queries, points = _hist(spark, sf_dir)
@@ -421,6 +467,47 @@ def emb_norm_concentration(spark, sf_dir):
     return out
 
 
+@query()
+def term_norm_concentration(spark, sf_dir):
+    """Squared lengths of word-count vectors of 4,096 places after projection on 64 random signs: mean and tails, with both bounds."""
+    rows = P.term_signs(P.term_vectors(spark, sf_dir)).where("norm > 0")
+    ratio = rows.select((F.aggregate("v", F.lit(0.0), lambda s, x: s + x * x) / F.col("norm")).alias("ratio"))
+    return measures.norm_concentration(ratio, 1.5).withColumn("bound", F.when(F.col("metric") == "above", F.lit(params.tail_upper(64, 1.5))).when(F.col("metric") == "below", F.lit(params.tail_lower(64, 1.5))))
+
+
+_CELL_HASH = draw_universal(2, 64, 5)
+
+
+def _mod(x: str) -> str:
+    return f"((({x}) % {_CELL_HASH.prime} + {_CELL_HASH.prime}) % {_CELL_HASH.prime})"
+
+
+_MIXED = _mod(f"{_mod(f'{_mod("c0")} * {_CELL_HASH.factors[0]}')} + {_mod('c1')} * {_CELL_HASH.factors[1]}")
+
+
+@query(f"WITH {PART2}, c AS (SELECT DISTINCT CAST(floor(v[1] / {params.grid_side(2, 2, 0.5, 0.02)!r}) AS BIGINT) AS c0, CAST(floor(v[2] / {params.grid_side(2, 2, 0.5, 0.02)!r}) AS BIGINT) AS c1 FROM part2) SELECT CAST({_MIXED} % 64 AS BIGINT) AS slot, count(*) AS cells FROM c GROUP BY 1")
+def grid_second_level(spark, sf_dir):
+    """Cells of the grid in the slots of a universal hash: the table that keeps only cells that are not empty."""
+    side = params.grid_side(2, 2, 0.5, 0.02)
+    cells = P.part2(spark, sf_dir).select(*grid.cell(F.col("v"), side, 2)).distinct()
+    return cells.groupBy(_CELL_HASH.bucket([F.col("c0"), F.col("c1")]).alias("slot")).agg(F.count(F.lit(1)).alias("cells"))
+
+
+@query("SELECT name, round(x::DOUBLE, 9) AS value FROM (VALUES ('boost_l', 4.0 * ceil(ln(1 / 0.05))), ('padded_dim', greatest(14.0, floor(3 * ln(1000.0)) + 1)), ('step', 0.5 * 8 / 64), ('tail_lower', 64 * exp(-32 * (1 / 1.5 - 1 + ln(1.5)))), ('collision_k3_l4', 1 - pow(1 - pow(0.8, 3), 4)), ('dot_as_resemblance', 2.0 / (4 + 5 - 2))) t(name, x)")
+def closed_forms(spark, sf_dir):
+    """Parameters in closed form: tables for a chance of failure, padding, quantisation step, tail bound, collision, threshold map."""
+    plan = params.manual(3, 4)
+    rows = [
+        ("boost_l", float(params.boost(plan.l, 0.05))),
+        ("padded_dim", float(params.padded_dim(3, 1000, 14))),
+        ("step", embed.step_for(0.5, 8, 64)),
+        ("tail_lower", params.tail_lower(64, 1.5)),
+        ("collision_k3_l4", params.collision(0.8, plan.k, plan.l)),
+        ("dot_as_resemblance", params.dot_to_resemblance(2, 4, 5)),
+    ]
+    return spark.createDataFrame([(k, round(x, 9)) for k, x in rows], "name string, value double")
+
+
 @query()
 def chain_distortion(spark, sf_dir):
     """l_1 distances of histograms and squared distances of their images along the chain of embeddings."""
@@ -606,6 +693,54 @@ def ev_greedy_match(spark, sf_dir):
     return cluster.greedy_match(cluster.collapse(P.user_day(spark, sf_dir, _KINDS)).select("id", "v"), 1.5, 5, l(2))
 
 
+#: Three days on which the moving parts are looked at; radii of the rungs of their closest pair.
+_DAYS, _RUNGS = (5, 12, 29), [0.0002 * 2**i for i in range(12)]
+_ALIVE = "SELECT id, v, id % 30 AS born, CASE WHEN id % 3 = 0 THEN id % 30 + 7 ELSE 1000 END AS dies FROM part2"
+_MOVING = f"moving AS MATERIALIZED ({_ALIVE}), days AS (SELECT unnest({list(_DAYS)}) AS day)"
+
+
+def _moving(spark, sf_dir):
+    """Inserts of all parts, day by day, and deletes of a third of them a week later: (id, v, op, version)."""
+    points = P.part2(spark, sf_dir)
+    born = points.select("id", "v", F.lit("insert").alias("op"), (F.col("id") % 30).alias("version"))
+    dies = points.where("id % 3 = 0").select("id", "v", F.lit("delete").alias("op"), (F.col("id") % 30 + 7).alias("version"))
+    return born.unionAll(dies)
+
+
+def _alive(changes, day: int):
+    return grid.apply_delta(changes.where(F.col("version") <= day), ["v"]).select("id", "v")
+
+
+@query(f"WITH {PART2}, {_MOVING}, a AS (SELECT day, id, v FROM moving, days WHERE born <= day AND dies > day), b AS (SELECT x.day, min({l2_sql('x.v', 'y.v')}) AS best FROM a x JOIN a y ON x.day = y.day AND x.id < y.id GROUP BY x.day) SELECT CAST(day AS INTEGER) AS day, round(best, 9) AS best, true AS near FROM b")
+def part_dynamic_closest(spark, sf_dir):
+    """The closest pair of moving parts after inserts and deletes, from the log of cells on all rungs: within a factor of four of
+    the exact one (near), which follows from it as all closer pairs are within its distance."""
+    changes = _moving(spark, sf_dir)
+    log, out = cluster.rung_log(changes, _RUNGS, 2, 1.0), None
+    for day in _DAYS:
+        alive = _alive(changes, day)
+        got = cluster.closest_now(log.where(F.col("version") <= day), alive, 2).first()
+        best = exact.closest_pair(alive, max(got.dist, 1e-9), l(2), 2).select(F.lit(day).alias("day"), F.round("dist", 9).alias("best"), (F.lit(got.dist) <= F.greatest(4 * F.col("dist"), F.lit(3 * _RUNGS[0])) + 1e-12).alias("near"))
+        out = best if out is None else out.unionAll(best)
+    return out
+
+
+@query(f"SELECT unnest({list(_DAYS)}) AS day, 0.0::DOUBLE AS missed, 0.0::DOUBLE AS false_hits")
+def grid_dynamic_contract(spark, sf_dir):
+    """The grid after inserts and deletes of balls keeps its contract against the points that are alive."""
+    changes, out = _moving(spark, sf_dir), None
+    log = grid.ball_log(changes, 2, _R, _EPS)
+    for day in _DAYS:
+        alive = _alive(changes, day).cache()
+        queries = alive.where("id % 20 = 0").select(F.col("id").alias("qid"), F.col("v").alias("qv"))
+        cells = grid.apply_delta(log.where(F.col("version") <= day), ["c0", "c1"])
+        rows = measures.contract(grid.locate(queries, cells, alive, 2, _R, _EPS), exact.nearest(queries, alive, l(2)), _R, _EPS)
+        value = lambda m: F.coalesce(F.max(F.when(F.col("metric") == m, F.col("value"))), F.lit(0.0)).alias(m)
+        one = rows.agg(value("missed"), value("false_hits")).select(F.lit(day).alias("day"), "missed", "false_hits")
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
 # --- rings and trees ----------------------------------------------------------------------------------------------------
 
 _RING = f"""c AS (SELECT id AS centre, v AS cv FROM part2 ORDER BY id LIMIT 32),

@@ -117,6 +117,15 @@ def term_vectors(spark: SparkSession, sf_dir: str, dims: int = 4096) -> DataFram
     return docs.groupBy("id", F.pmod(F.xxhash64("w"), F.lit(dims)).cast("int").alias("pos")).agg(F.count(F.lit(1)).cast("int").alias("value"))
 
 
+def term_signs(terms: DataFrame, k: int = 64) -> DataFrame:
+    """(id, v, norm): wide sparse vectors (id, pos, value) projected on k <= 64 random signs of each place, which a hash of the place
+    draws; one aggregation, no matrix. norm: the squared length before."""
+    bit = F.xxhash64("pos", F.lit(7))
+    sums = [F.sum(F.col("value") * (1 - 2 * F.shiftright(bit, j).bitwiseAND(F.lit(1)))).alias(f"s{j}") for j in range(k)]
+    rows = terms.groupBy("id").agg(*sums, F.sum(F.col("value") * F.col("value")).cast("double").alias("norm"))
+    return rows.select("id", F.array(*[F.col(f"s{j}") / k**0.5 for j in range(k)]).alias("v"), "norm")
+
+
 def split(points: DataFrame, every: int = 20) -> tuple[DataFrame, DataFrame]:
     """The stated queries (qid, qv), every row whose id divides by `every`, and all points."""
     return points.where(F.col("id") % every == 0).select(F.col("id").alias("qid"), F.col("v").alias("qv")), points

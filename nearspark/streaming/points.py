@@ -61,6 +61,18 @@ def index_log(points: DataFrame, spec: IndexSpec, path: str, checkpoint: str):
     return points.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def closest_log(points: DataFrame, radii: list[float], d: int, eps: float, path: str, checkpoint: str):
+    """Start a query that appends each batch's inserts and deletes (id, v, op, seq), on all rungs, to the log at `path`;
+    cluster.closest_now gives the closest pair after any of its batches. A batch that runs again overwrites its own folder."""
+    from ..operators.cluster import rung_log
+
+    def write(batch: DataFrame, number: int) -> None:
+        last = batch.groupBy("id").agg(F.max_by(F.struct("v", "op"), "seq").alias("x")).select("id", "x.v", "x.op", F.lit(number).cast("long").alias("version"))
+        rung_log(last, radii, d, eps).write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    return points.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def closest_in_cells(points: DataFrame, side: float, d: int, p: float = 1.0) -> DataFrame:
     """(cell, a, b, dist) of each cell that changed: its closest pair after inserts and deletes (id, v, op, seq).
 
