@@ -165,6 +165,7 @@ def _blocks_read(spec, queries, points, size: int = 64):
 @query()
 def hist_blocks(spark, sf_dir):
     """Blocks of 64 bucket entries that a query reads, and its error, by data-driven k (capacity rule) for dimensions 8 to 64."""
+    _checkpoints(spark)
     out = None
     for bins in (8, 16, 32, 64):
         queries, points = P.split(P.doc_hist(spark, sf_dir, bins))
@@ -415,8 +416,10 @@ def emb_ladder_binary(spark, sf_dir):
 
 
 def _checkpoints(spark) -> None:
-    """A folder for checkpoints, if the session has none (tests)."""
+    """A folder for checkpoints, if a local session has none (tests); on a cluster it has to be named, as executors must share it."""
     if not spark.conf.get("spark.checkpoint.dir", None) and not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
+        if not spark.sparkContext.master.startswith("local["):
+            raise RuntimeError("spark.checkpoint.dir has to name a folder that driver and executors share")
         import tempfile
 
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="nearspark-"))

@@ -3,6 +3,7 @@
 import math
 
 import numpy as np
+import pandas as pd
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -393,3 +394,26 @@ def test_rings_around_late_ids(spark):
     everywhere = {r.centre: (r.r, r.far) for r in tree.rings(pts, 0.1).collect()}
     assert all(everywhere[r.centre] == pytest.approx((r.r, r.far)) for r in tree.ring_quantiles(pts, 0.1, l(2), 2).collect())
     assert tree.rings(frame(spark, []), 0.1).count() == 0
+
+
+def test_dots_by_weight_groups(spark):
+    """Every pair of weight groups has its own threshold; what is found is true, and nearly all is found, heavy sets with light ones too."""
+    rng = np.random.default_rng(2)
+    rows = [(i, int(e)) for i in range(120) for e in rng.choice(60, size=int(rng.choice([2, 5, 12, 30])), replace=False)]
+    s = spark.createDataFrame(rows, "id long, elem long")
+    q = s.where("id % 6 = 0")
+    for least in (2, 6, 14):
+        want = {(r.qid, r.id, r.dot) for r in sets.dot_exact(q, s, least).collect()}
+        got = {(r.qid, r.id, r.dot) for r in sets.dot_search(q, s, least, 24, 1).collect()}
+        assert got <= want and len(got) >= 0.9 * len(want) and want
+
+
+def test_fold_meets_every_pair_once(spark):
+    """Groups of queries, lanes of points: each pair once, whatever the sizes; own ids and empty sides."""
+    pts = spark.createDataFrame([(i, [float(i), 0.0]) for i in range(700)], "id long, v array<double>").repartition(7)
+    qs = pts.where("id % 3 = 0").select(pts.id.alias("qid"), pts.v.alias("qv"))
+    count = lambda qids, q, ids, v: pd.DataFrame({"n": [len(qids) * len(ids)]})
+    assert exact.fold(qs, pts, count, "n long", block=50).groupBy().sum("n").first()[0] == 234 * 700
+    got = exact.knn(qs, pts, 2, l(2)).where("qid = 300").orderBy("rank").collect()
+    assert [(r.id, r.dist) for r in got] == [(299, 1.0), (301, 1.0)]
+    assert exact.knn(qs.limit(0), pts, 2, l(2)).count() == 0 and exact.within(qs, pts.limit(0), 3.0).count() == 0

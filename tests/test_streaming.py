@@ -77,3 +77,25 @@ def test_moving_points(spark, tmp_path):
     alive = apply_delta(spark.read.parquet(log).select("tbl", "key", "id", "op", "version"))
     now = spark.createDataFrame([(1, [0, 0]), (3, [3, 3]), (4, [0, 2])], "id long, v array<int>")
     assert alive.exceptAll(spec.signatures(now).select("tbl", "key", "id")).count() == 0 and alive.count() == 6
+
+
+def test_closest_pair_of_moving_points(spark, tmp_path):
+    """One answer over all cells and rungs, also across borders of cells, after inserts and deletes of a stream."""
+    import time
+
+    from nearspark.operators import cluster
+
+    rows, path = "id long, v array<int>, op string, seq long", str(tmp_path / "moves")
+    spark.createDataFrame([(1, [0, 0], "insert", 1), (2, [4, 0], "insert", 2), (3, [40, 40], "insert", 3), (4, [41, 40], "insert", 4)], rows).coalesce(1).write.parquet(path)
+    time.sleep(1.1)
+    spark.createDataFrame([(4, [41, 40], "delete", 5), (5, [90, 90], "insert", 6)], rows).coalesce(1).write.mode("append").parquet(path)
+    log, radii = str(tmp_path / "log"), [0.5 * 2**i for i in range(9)]
+    S.closest_log(moving(spark, path), radii, 2, 1.0, log, str(tmp_path / "cp")).awaitTermination()
+    keys = ["level", "c0", "c1", "id", "op", "version"]
+    read = spark.read.parquet(log).select(*keys)
+    points = [(1, [0, 0]), (2, [4, 0]), (3, [40, 40]), (4, [41, 40]), (5, [90, 90])]
+    frame = lambda ids: spark.createDataFrame([p for p in points if p[0] in ids], "id long, v array<int>")
+    first = cluster.closest_now(read.where("version = 0"), frame({1, 2, 3, 4}), 2).first()
+    assert (first.a, first.b, first.dist) == (3, 4, 1.0)
+    then = cluster.closest_now(read, frame({1, 2, 3, 5}), 2).first()
+    assert (then.a, then.b, then.dist) == (1, 2, 4.0)
