@@ -339,25 +339,26 @@ def emb_within(spark, sf_dir):
 
 
 EMB_RANGES = ((14, 19),) * 64
+#: Short keys and many tables: these points lie so evenly that nine tenths of the nearest need half of all pairs. The narrow
+#: setting, a twentieth of the pairs, finds about a quarter of the nearest (emb_nn_recall).
+EMB_WIDE, EMB_WIDE_DRAW = index.IndexSpec("bits", 10, 48, 202, None, EMB_RANGES), draw_bits(list(EMB_RANGES), 10, 48, 202)
 EMB_SPEC = index.IndexSpec("bits", 14, 12, 202, None, EMB_RANGES)
 EMB_DRAW = draw_bits(list(EMB_RANGES), 14, 12, 202)
+_EMB_ANSWER = ", r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS n FROM d) SELECT h.id AS qid, r.id IS NOT NULL AS hit, r.id, r.dist FROM embq h LEFT JOIN r ON r.qid = h.id AND n = 1 WHERE h.id % 20 = 0"
 
 
-@query(candidates_sql(EMBQ, "embq", EMB_DRAW) + ", r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS n FROM d) SELECT h.id AS qid, r.id IS NOT NULL AS hit, r.id, r.dist FROM embq h LEFT JOIN r ON r.qid = h.id AND n = 1 WHERE h.id % 20 = 0")
+@query(candidates_sql(EMBQ, "embq", EMB_WIDE_DRAW) + _EMB_ANSWER)
 def emb_lsh_nn(spark, sf_dir):
+    """Nearest among the candidates of the signature index, at a setting whose measured recall is above 0.9 (emb_nn_recall)."""
     queries, points = P.split(P.emb_q(spark, sf_dir))
-    return index.locate(queries, points, EMB_SPEC, HAMMING, 64)
-
-
-#: Shorter keys and more tables than EMB_SPEC: these points lie so evenly that nine tenths of the nearest need half of all pairs.
-EMB_WIDE = index.IndexSpec("bits", 10, 48, 202, None, EMB_RANGES)
+    return index.locate(queries, points, EMB_WIDE, HAMMING, 64)
 
 
-@query(candidates_sql(EMBQ, "embq", draw_bits(list(EMB_RANGES), 10, 48, 202)) + ", r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY dist, id) AS n FROM d) SELECT h.id AS qid, r.id IS NOT NULL AS hit, r.id, r.dist FROM embq h LEFT JOIN r ON r.qid = h.id AND n = 1 WHERE h.id % 20 = 0")
-def emb_lsh_nn_wide(spark, sf_dir):
-    """As emb_lsh_nn, at a setting whose measured recall is above 0.9 (emb_nn_recall)."""
+@query(candidates_sql(EMBQ, "embq", EMB_DRAW) + _EMB_ANSWER)
+def emb_lsh_nn_narrow(spark, sf_dir):
+    """As emb_lsh_nn with long keys and few tables: cheap, and far from that recall on such points."""
     queries, points = P.split(P.emb_q(spark, sf_dir))
-    return index.locate(queries, points, EMB_WIDE, HAMMING, 64)
+    return index.locate(queries, points, EMB_SPEC, HAMMING, 64)
 
 
 @query(candidates_sql(EMBQ, "embq", EMB_DRAW) + " SELECT 'hit' AS metric, count(*) AS value FROM (SELECT DISTINCT qid FROM d WHERE dist <= 100)")
@@ -369,7 +370,7 @@ def emb_waves(spark, sf_dir):
 
 
 _LADDER = ladder.plan(64.0, 160.0, 0.35, index.IndexSpec("bits", 14, 6, 303, None, EMB_RANGES), [16, 12, 9, 7])
-_LADDER_WIDE = ladder.plan(64.0, 160.0, 0.35, index.IndexSpec("bits", 14, 48, 303, None, EMB_RANGES), [16, 10, 9, 7])
+_LADDER_WIDE = ladder.plan(64.0, 160.0, 0.35, index.IndexSpec("bits", 14, 48, 303, None, EMB_RANGES), [11, 9, 8, 7])
 
 
 def _ladder_sql(plan: ladder.Ladder) -> str:
@@ -385,29 +386,38 @@ r AS (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY level, dist, id) AS
 SELECT h.id AS qid, r.id IS NOT NULL AS hit, r.id, r.dist, CAST(r.level AS INTEGER) AS level FROM embq h LEFT JOIN r ON r.qid = h.id AND n = 1 WHERE h.id % 20 = 0"""
 
 
-@query(_ladder_sql(_LADDER))
+@query(_ladder_sql(_LADDER_WIDE))
 def emb_ladder_nn(spark, sf_dir):
+    """The ladder's answer, at a setting whose measured recall is above 0.9 (emb_nn_recall)."""
     queries, points = P.split(P.emb_q(spark, sf_dir))
-    return ladder.search(queries, points, _LADDER, HAMMING, 64, "onepass")
+    return ladder.search(queries, points, _LADDER_WIDE, HAMMING, 64, "onepass")
 
 
-@query(_ladder_sql(_LADDER_WIDE))
-def emb_ladder_nn_wide(spark, sf_dir):
-    """As emb_ladder_nn, at a setting whose measured recall is above 0.9 (emb_nn_recall)."""
+@query(_ladder_sql(_LADDER))
+def emb_ladder_nn_narrow(spark, sf_dir):
+    """As emb_ladder_nn with fewer tables."""
     queries, points = P.split(P.emb_q(spark, sf_dir))
-    return ladder.search(queries, points, _LADDER_WIDE, HAMMING, 64, "onepass")
+    return ladder.search(queries, points, _LADDER, HAMMING, 64, "onepass")
 
 
 @query()
 def emb_nn_recall(spark, sf_dir):
     """Recall of the true nearest neighbour, against all points, of the indexes and ladders over embeddings."""
     truth, out = exact.nearest(*P.split(P.emb_q(spark, sf_dir)), HAMMING), None
-    for name in (emb_lsh_nn, emb_lsh_nn_wide, emb_ladder_nn, emb_ladder_nn_wide):
+    for name in (emb_lsh_nn, emb_lsh_nn_narrow, emb_ladder_nn, emb_ladder_nn_narrow):
         one = measures.recall(name(spark, sf_dir).where("hit"), truth).select(F.lit(name.__name__).alias("query"), "metric", "value")
         out = one if out is None else out.unionAll(one)
     return out
 
 
+@query("SELECT 'contract' AS metric, 0.0::DOUBLE AS value")
+def emb_ladder_binary_contract(spark, sf_dir):
+    """Answers by halving that lie outside the radius of the rung that gave them: none."""
+    found = emb_ladder_binary(spark, sf_dir).where("hit")
+    reach = F.lit(_LADDER.r0) * F.pow(F.lit(1 + _LADDER.eps), F.col("level") + 1)
+    return found.agg(F.count_if(F.col("dist") > reach + 1e-9).cast("double").alias("value")).select(F.lit("contract").alias("metric"), "value")
+
+
 @query()
 def emb_ladder_binary(spark, sf_dir):
     queries, points = P.split(P.emb_q(spark, sf_dir))

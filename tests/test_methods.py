@@ -360,7 +360,7 @@ def test_formats(spark, tmp_path, kind):
 
 def test_recall_of_embedding_indexes(spark, sf):
     found = {r.query: r.value for r in V.emb_nn_recall(spark, sf).where("metric = 'recall'").collect()}
-    assert found["emb_lsh_nn_wide"] >= 0.9 and found["emb_ladder_nn_wide"] >= 0.9 and len(found) == 4
+    assert found["emb_lsh_nn"] >= 0.9 and found["emb_ladder_nn"] >= 0.9 and len(found) == 4
 
 
 def test_hamming_within_spread_bits(spark):
