@@ -42,7 +42,8 @@ SCOPES = frozenset("ul ol dl table select div section article body html td".spli
 ROLES = re.compile(r"\b(navigation|banner|contentinfo|complementary|search|alert|dialog)\b")
 NOISE = re.compile(r"(^|[\s_-])(ad|ads|advert\w*|sponsor\w*|promo\w*|banner|cookie\w*|consent|gdpr|notice|alert|newsletter|subscri\w*|popup|modal|overlay|sidebar|side|widget|related|recommend\w*|share|sharing|social|comment\w*|respond|replies|disqus|nav|navbar|navigation|menu|breadcrumb\w*|pagination|pager|footer|header|masthead|toolbar|login|signup|search|hidden|skip\w*|toc)(?=$|[\s_-])", re.I)
 
-TOKEN = re.compile(rf"<!--.*?(?:-->|\Z)|<({RAW})\b[^>]*>.*?(?:</\1\s*>|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S | re.I)
+#: A tag ends before the next `<`, and nothing is tried twice: markup that never closes is read in linear time.
+TOKEN = re.compile(rf"<!--.*?(?:-->|\Z)|<({RAW})\b[^<>]*+>.*?(?:</\1\s*+>|\Z)|<[!?][^<>]*+>|<(/?)([a-zA-Z][^\s/<>]*+)((?:[^<>\"']|\"[^\"]*+\"|'[^']*+')*+)>", re.S | re.I)
 ATTR = re.compile(r"\b(class|id|role|hidden|aria-hidden)\b(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]*))?", re.I)
 
 

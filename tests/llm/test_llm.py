@@ -514,6 +514,26 @@ def test_stages_on_odd_rows(spark, odd, sf):
         assert stage(spark, odd.limit(0), sf).count() == 0
 
 
+def test_last_stage_on_odd_rows(spark, odd, sf):
+    import corpus_pipeline as P
+
+    pack = P.STAGES[-1][1]
+    got = pack(spark, odd, sf)
+    assert got.where("start = 0").count() == odd.count() and got.columns == pack(spark, odd.limit(0), sf).columns
+    assert pack(spark, odd.limit(0), sf).count() == 0
+
+
+def test_odd_pages(spark):
+    """Nulls in every column, repeated rows, columns named as the operator names its own, broken and very long markup."""
+    rows = [(1, "https://x.org/a", PAGE.format(i=1), "h", "t", 1), (1, "https://x.org/a", PAGE.format(i=1), "h", "t", 1), (None, None, None, None, None, None), (2, None, "<p>no url", "h", "t", 2)]
+    rows += [(3, "https://x.org/c", "<div" * 2000, "h", "t", 3), (4, "", "</p></div><b>open <i>never closed", "h", "t", 4), (5, "https://x.org/e", "<p>" + "word " * 200_000, "h", "t", 5)]
+    got = wrappers.main_text(spark.createDataFrame(rows, "page_id long, url string, html string, host string, wrapper string, place int"))
+    found = {r.page_id: r.text for r in got.collect()}
+    assert got.columns == ["page_id", "url", "text", "n_chars"] and got.count() == len(rows)
+    assert found[None] == "" and found[2] == "no url" and found[4] == "open never closed" and len(found[5]) == 200_000 * 5 - 1
+    assert found[1].startswith("Title 1\nFirst para 1 of text & more")
+
+
 def test_share_of_suspect_stems(spark):
     """Toxic texts of stems that clean ones hold now and then: only their share tells them apart, for words never seen too."""
     rng = random.Random(9)
