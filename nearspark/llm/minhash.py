@@ -10,8 +10,9 @@ Every link is confirmed on the full sets. Of pairs at the threshold of 0.8 the d
 8 in a million, and fast fewer above it.
 
 A document's set: distinct sequences of `shingle` words; with fewer words, all of them as one; without words (or text)
-the set is empty and linked with nothing. Rows with a null doc_id are linked with nothing; rows that share a doc_id and a
-set share a component.
+the set is empty and linked with nothing; very long texts count in full. Rows with a null doc_id are linked with nothing; rows
+that share a doc_id and a set share a component, of different texts under one doc_id the smallest in order is linked. An
+empty table gives an empty result; columns beside doc_id and text are not read, whatever their names.
 """
 
 from __future__ import annotations
@@ -143,17 +144,19 @@ class _Linker:
         self.labels, self.tried, self.fresh = None, None, True
 
     def narrow(self) -> int:
-        """Keep rows (key, id, n, comp, size) of buckets with several components; the number of their cross-component pairs."""
+        """Keep rows (key, id, n, comp, size, main, most) of buckets with several components, main the largest one, of `most` documents;
+        the number of their cross-component pairs."""
         if self.labels is None:
             rows = self.rows.select("key", "id", "n", F.col("id").alias("comp"))
         else:
             rows = self.rows.select("key", "id", "n").join(self.labels, "id", "left").select("key", "id", "n", F.coalesce("comp", "id").alias("comp"))
         per = rows.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("k"), F.min("n").alias("lo"), F.max("n").alias("hi"))
-        sums = per.groupBy("key").agg(F.sum("k").alias("size"), F.sum(F.col("k") * F.col("k")).alias("q"), F.count(F.lit(1)).alias("comps"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+        top = F.max(F.struct("k", "comp"))
+        sums = per.groupBy("key").agg(F.sum("k").alias("size"), F.sum(F.col("k") * F.col("k")).alias("q"), F.count(F.lit(1)).alias("comps"), F.min("lo").alias("lo"), F.max("hi").alias("hi"), top.alias("top"))
         sums = sums.where((F.col("comps") > 1) & ((F.col("size") > 2) | (100 * F.col("lo") >= self.percent * F.col("hi"))))
-        sums = stored(sums.select("key", "size", (F.col("size") * F.col("size") - F.col("q")).alias("p")), "mixed")
+        sums = stored(sums.select("key", "size", (F.col("size") * F.col("size") - F.col("q")).alias("p"), F.col("top.comp").alias("main"), F.col("top.k").alias("most")), "mixed")
         total = sums.agg(F.sum("p")).first()[0] or 0
-        old, self.rows = self.rows, stored(rows.join(sums.select("key", "size"), "key"), "rows")
+        old, self.rows = self.rows, stored(rows.join(sums.drop("p"), "key"), "rows")
         discard(old)
         discard(sums)
         return total // 2
@@ -167,22 +170,29 @@ class _Linker:
         self.merge(stored(confirmed(pairs, self.sets, self.percent), "links"))
 
     def merge(self, good: DataFrame) -> None:
+        """Take confirmed links, a stored table that is not needed after, into the components."""
         if self.labels is None:
             self.labels = stored(components(good), "labels")
+            discard(good)
             return
+        before = self.labels
         of = lambda c: self.labels.select(F.col("id").alias(c), F.col("comp").alias(f"c{c}"))
         raised = good.join(of("a"), "a", "left").join(of("b"), "b", "left").select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b")).where("a <> b")
         merged = components(raised).select(F.col("id").alias("comp"), F.col("comp").alias("top"))
         alone = merged.select(F.col("comp").alias("id"), F.col("comp")).join(self.labels, "id", "left_anti")
         self.labels = stored(self.labels.unionAll(alone.select("id", "comp")).join(merged, "comp", "left").select("id", F.coalesce("top", "comp").alias("comp")), "labels")
+        discard(good)
+        discard(before)
 
     def star(self, turn: int, tries: int = 3) -> None:
         """Every document against members of its buckets chosen by a hash of this turn: of each other component the `tries` met most."""
         heads = self.rows.groupBy("key").agg(F.min_by(F.struct(F.col("id").alias("c"), F.col("comp").alias("cc"), F.col("n").alias("m")), F.xxhash64("id", F.lit(turn))).alias("h"))
-        met = self.rows.join(stored(heads.select("key", "h.c", "h.cc", "h.m"), "heads"), "key").where("comp <> cc").where(100 * F.least("n", "m") >= self.percent * F.greatest("n", "m"))
+        heads = stored(heads.select("key", "h.c", "h.cc", "h.m"), "heads")
+        met = self.rows.join(heads, "key").where("comp <> cc").where(100 * F.least("n", "m") >= self.percent * F.greatest("n", "m"))
         met = met.groupBy("id", "cc", "c").agg(F.count(F.lit(1)).alias("k"))  # a document has as many rows here as bands at most
         met = met.groupBy("id", "cc").agg(F.slice(F.sort_array(F.collect_list(F.struct("k", "c")), asc=False), 1, tries).alias("cs"))
         self.link(met.select("id", F.explode("cs").alias("x")).select(*_pair("id", "x.c")).distinct())
+        discard(heads)
 
     def small(self, most: int) -> None:
         """All cross-component pairs of buckets of at most `most` documents."""
@@ -191,12 +201,24 @@ class _Linker:
         alike = 100 * F.least("x.n", "y.n") >= self.percent * F.greatest("x.n", "y.n")
         self.link(x.join(y, F.expr("x.key = y.key AND x.id < y.id AND x.comp <> y.comp")).where(alike).select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct())
 
-    def large(self, most: int, chunk: int = 1024) -> None:
-        """The cross-component links of larger buckets, on full sets inside tasks. A bucket of several chunks is taken as
-        pairs of chunks, so that no task holds more than two."""
-        rows = self.rows.where(F.col("size") > most).withColumn("chunks", F.ceil(F.col("size") / chunk).cast("int")).withColumn("own", F.pmod(F.xxhash64("id"), F.col("chunks")).cast("int"))
-        other = F.explode(F.transform(F.sequence(F.lit(0), F.col("chunks") - 1), lambda j: F.struct(F.least(j, F.col("own")).alias("i"), F.greatest(j, F.col("own")).alias("j"))))
-        spread = rows.withColumn("part", other).select("key", "part", "own", "id", "comp")
+    def large(self, few: int, chunk: int = 1024) -> bool:
+        """Cross-component links of larger buckets, on full sets inside tasks; False if no such bucket is left.
+
+        Of every document's buckets the largest is taken in a turn and is then done with, so that a set does not move once for
+        each of its bands: what a turn links is out of the others. Documents of a bucket are cut into chunks, and a task holds
+        two at most. Two chunks of the main component need not meet.
+        """
+        rows = self.rows.where(F.col("size") > few)
+        turn = rows.groupBy("id").agg(F.max(F.struct("size", "key")).alias("m")).select("m.key").distinct()
+        turn = stored(turn, "turn")
+        if not turn.limit(1).count():
+            return False
+        now = rows.join(turn, "key").withColumn("others", F.ceil((F.col("size") - F.col("most")) / chunk).cast("int")).withColumn("mains", F.ceil(F.col("most") / chunk).cast("int"))
+        deal = lambda n: F.pmod(F.xxhash64("id"), F.col(n)).cast("int")
+        own = F.when(F.col("comp") == F.col("main"), F.col("others") + deal("mains")).otherwise(deal("others"))
+        met = F.when(F.col("own") >= F.col("others"), F.sequence(F.lit(0), F.col("others") - 1)).otherwise(F.sequence(F.lit(0), F.col("others") + F.col("mains") - 1))
+        part = F.explode(F.transform(met, lambda j: F.struct(F.least(j, F.col("own")).alias("i"), F.greatest(j, F.col("own")).alias("j"))))
+        spread = now.withColumn("own", own).withColumn("part", part).select("key", "part", "id", "comp")
         percent = self.percent
 
         def run(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -205,6 +227,10 @@ class _Linker:
 
         held = spread.join(self.sets.withColumnRenamed("doc_id", "id"), "id")
         self.merge(stored(held.groupBy("key", "part").applyInPandas(run, "a long, b long").distinct(), "links"))
+        old, self.rows = self.rows, stored(self.rows.where(F.col("size") > few).join(turn, "key", "left_anti"), "rows")
+        discard(old)
+        discard(turn)
+        return True
 
 
 def cross_links(ids: list[int], comps: list[int], sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
@@ -253,7 +279,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 2, percent: int = 80, permut
     met = stored(spread.join(busy, "key").select("key", "id", "n", "c", "m"), "buckets")
     discard(busy)
     involved = met.select(F.col("id").alias("doc_id")).distinct()
-    sets = stored(_sets(empty_text(docs).join(involved, "doc_id", "left_semi").dropDuplicates(["doc_id"]), shingle), "sets")
+    sets = stored(_sets(empty_text(docs).join(involved, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text")), shingle), "sets")
     linker = _Linker(met, sets, percent)
     alike = 100 * F.least("n", "m") >= percent * F.greatest("n", "m")
     first = met.where("id <> c").where(alike).groupBy("id", "c").agg(F.count(F.lit(1)).alias("k")).groupBy("id").agg(F.max_by("c", F.struct("k", -F.col("c"))).alias("c"))
@@ -263,8 +289,8 @@ def near_duplicates(docs: DataFrame, shingle: int = 2, percent: int = 80, permut
             linker.star(turn)
     if linker.narrow():
         linker.small(few)
-        if linker.narrow() and linker.rows.where(F.col("size") > few).limit(1).count():
-            linker.large(few)
+        while linker.narrow() and linker.large(few):  # a document leaves one of its buckets each turn
+            pass
     ids = firsts.select("digest", "id").join(linker.labels, "id", "left").select("digest", F.coalesce("comp", "id").alias("comp"))
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("comp", "doc_id")).alias("component_id")
     return profile.select("doc_id", "n_shingles", "digest").join(ids, "digest", "left").select("doc_id", "n_shingles", component).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
