@@ -118,12 +118,14 @@ def train(rows: list[tuple[list[tuple[np.ndarray, np.ndarray]], str]], seed: int
     return model
 
 
-def learned(docs: DataFrame, per_language: int = 400, salts: int = 64) -> Model | None:
+def learned(docs: DataFrame, per_language: int = 400) -> Model | None:
     """Train on whole texts of at most per_language documents of each language that are not held out."""
-    rows = docs.where(~held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("lang", "doc_id", F.pmod(F.xxhash64("doc_id", F.lit(1)), F.lit(salts)).alias("salt"))
-    for by in (["lang", "salt"], ["lang"]):  # a language may hold most rows: the first choice is among its parts
-        order = Window.partitionBy(*by).orderBy(F.xxhash64("doc_id"), "doc_id")
-        rows = rows.withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_language).drop("n")
+    rows = docs.where(~held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("lang", "doc_id", (F.pmod(F.xxhash64("doc_id"), F.lit(1 << 31)) / (1 << 31)).alias("u"))
+    # a language may hold most rows: only the hashes that can be among the smallest of it are put in order
+    cut = rows.groupBy("lang").agg(((per_language + 6 * per_language**0.5 + 20) / F.count(F.lit(1))).alias("cut"))
+    rows = rows.join(cut, "lang").where("u <= cut")
+    order = Window.partitionBy("lang").orderBy("u", "doc_id")
+    rows = rows.withColumn("n", F.row_number().over(order)).where(F.col("n") <= per_language)
     sample = docs.select("doc_id", "lang", "text").join(F.broadcast(rows.select("doc_id").distinct()), "doc_id").where("lang IS NOT NULL AND text IS NOT NULL")
 
     def make():
