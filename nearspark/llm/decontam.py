@@ -4,7 +4,8 @@ Every batch of documents is a shard: its words become numbers (0 for words of no
 begin with a word sequence of some item are sorted. Each test suffix is binary-searched in the shard's array; the range
 found gives all places of its window. Shards are independent, so the text is read once and nothing of it is shuffled.
 The benchmark travels with the tasks; it is taken in blocks of at most BLOCK_BYTES, whose findings are united per document.
-Null or empty texts have no words; an empty benchmark leaves all documents clean; equal items count one by one.
+Null or empty texts have no words, very long ones are read in full; an empty benchmark leaves all documents clean, an empty table
+gives an empty result; equal items count one by one. Columns beside doc_id, item_id and text are not read.
 """
 
 from __future__ import annotations

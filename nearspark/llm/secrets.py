@@ -1,7 +1,7 @@
 """Secret scans: all rules in one minimal automaton, one pass over the bytes, exact spans of the rules that fire.
 
-Null and empty texts have no spans. Each document is judged by itself, so ties, repeated rows and extra columns
-do not matter; an empty table gives an empty result.
+Null and empty texts have no spans, very long ones are read in full. Each document is judged by itself, so ties, repeated rows
+and extra columns do not matter; an empty table gives an empty result.
 """
 
 from __future__ import annotations

@@ -3,7 +3,8 @@
 Pieces of the vocabulary never hold a space mark after another character (checked), so no merge crosses the point before
 a run of space marks and each pre-token, a run of marks with the characters up to the next, is encoded by itself.
 Vocabulary strings that are proved to encode alone as one token are counted by a look-up; the library merges the rest,
-each distinct string once while the table of results has room. Null text counts as empty; every row gives one row.
+each distinct string once while the table of results has room. Null text counts as empty, very long ones are read in full;
+every row gives one row, repeated rows too. An empty table gives an empty result; columns beside doc_id and text are not read.
 """
 
 from __future__ import annotations
