@@ -7,8 +7,9 @@ run itself, and runs are compacted when there are too many. Fingerprints that oc
 are candidates: the windows behind them are verified by 96-bit hashes of their words, and all but the first are removed.
 Documents with the same words throughout are met by their digest and only the first is indexed.
 
-Order is by doc_id and then by start. Null and empty texts have no words. Rows that share a doc_id count as the same
-document written again: they do not precede one another. Rows with a null doc_id lose nothing and precede nothing.
+Order is by doc_id and then by start. Null and empty texts have no words; very long ones are read in full. Rows that share a
+doc_id count as the same document written again: they do not precede one another. Rows with a null doc_id lose nothing and
+precede nothing. An empty table gives an empty result; columns beside doc_id and text are not read, whatever their names.
 """
 
 from __future__ import annotations
@@ -121,15 +122,15 @@ class LogIndex:
         return out
 
     def add(self, postings: DataFrame) -> DataFrame:
-        """Make the batch a run; the fingerprints that it has twice or that history has."""
+        """Make the batch a run; (fp, n) of the fingerprints that it has twice or that history has, n times so far."""
         run = stored(postings.repartitionByRange("fp", "doc_id").sortWithinPartitions("fp", "doc_id"), "run")
         own = run.groupBy("fp").agg(F.count(F.lit(1)).alias("n"))
         history = self.all()
         if history is None:
-            again = own.where("n > 1").select("fp")
+            again = own.where("n > 1").select("fp", "n")
         else:
-            old = history.select("fp").groupBy("fp").agg(F.lit(1).alias("old"))
-            again = own.join(old.hint("merge"), "fp", "left").where("n > 1 OR old IS NOT NULL").select("fp")
+            old = history.select("fp").groupBy("fp").agg(F.count(F.lit(1)).alias("old"))
+            again = own.join(old.hint("merge"), "fp", "left").where("n > 1 OR old IS NOT NULL").select("fp", (F.col("n") + F.coalesce("old", F.lit(0))).alias("n"))
         again = stored(again, "again")
         self.runs.append(run)
         if len(self.runs) > self.fanout:
@@ -221,7 +222,12 @@ def deduplicate(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, batches
         part = part if high is None else part.where(F.col("doc_id") <= high)
         found = index.add(part)
         again = found if again is None else again.unionAll(found)
-    asked = index.all().join(again.distinct(), "fp", "left_semi").groupBy("doc_id").agg(F.collect_set("fp").alias("fps"))
+    # a fingerprint of a two-hundredth of all postings would fill one task of the join; there are 200 of them at most
+    every, many = index.all(), index.all().count() / 200
+    hot = [r.fp for r in again.where(F.col("n") >= max(2, many)).select("fp").distinct().collect()]
+    often = F.col("fp").isin(hot) if hot else F.lit(False)
+    asked = every.where(often).unionAll(every.where(~often).join(again.where(~often).select("fp").distinct(), "fp", "left_semi"))
+    asked = asked.groupBy("doc_id").agg(F.collect_set("fp").alias("fps"))
     asked = stored(asked, "asked")
     index.close()
     discard(profile)
