@@ -15,13 +15,23 @@ def space(index: DataFrame) -> DataFrame:
     return _rows(index, entries=F.count(F.lit(1)), buckets=F.count_distinct(*[c for c in index.columns if c != "id"]))
 
 
+def entries(index: DataFrame) -> DataFrame:
+    return _rows(index, entries=F.count(F.lit(1)))
+
+
 def hash_evaluations(k: int, l: int, queries: DataFrame) -> DataFrame:  # noqa: E741
     return _rows(queries, hash_evaluations=F.count(F.lit(1)) * k * l)
 
 
+def _each(candidates: DataFrame, queries: DataFrame) -> DataFrame:
+    """(qid, n) of all queries; candidates are pairs, or counted already."""
+    counts = candidates if "n" in candidates.columns else candidates.groupBy("qid").agg(F.count(F.lit(1)).alias("n"))
+    return queries.select("qid").join(counts, "qid", "left")
+
+
 def distance_count(candidates: DataFrame, queries: DataFrame) -> DataFrame:
-    """Verifications in all and on average over all queries."""
-    per = queries.select("qid").join(candidates.groupBy("qid").agg(F.count(F.lit(1)).alias("n")), "qid", "left")
+    """Verifications in all and on average over all queries; candidates (qid, id), or their numbers (qid, n)."""
+    per = _each(candidates, queries)
     return _rows(per, distances=F.sum(F.coalesce("n", F.lit(0))), distances_per_query=F.avg(F.coalesce("n", F.lit(0))))
 
 
@@ -97,8 +107,8 @@ def cells_per_ball(cells: DataFrame) -> DataFrame:
 
 
 def speedup(candidates: DataFrame, queries: DataFrame, n: int) -> DataFrame:
-    """Distances of brute force over distances of the method."""
-    per = queries.select("qid").join(candidates.groupBy("qid").agg(F.count(F.lit(1)).alias("n")), "qid", "left")
+    """Distances of brute force over distances of the method; candidates as in distance_count."""
+    per = _each(candidates, queries)
     return _rows(per, speedup=F.lit(float(n)) / F.nullif(F.avg(F.coalesce("n", F.lit(0))), F.lit(0.0)))
 
 
