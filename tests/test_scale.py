@@ -7,7 +7,7 @@ from nearspark.operators import exact, index, ladder
 from nearspark.plans import queries as own
 
 #: Queries over full buckets of drawn bits.
-IN_KERNELS = ["hist_lsh_knn", "hist_lsh_vote"]
+IN_KERNELS = ["hist_lsh_knn", "hist_lsh_vote", "hist_lsh_cost"]
 
 
 @pytest.mark.parametrize("name", IN_KERNELS)
