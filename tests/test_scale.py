@@ -7,7 +7,7 @@ from nearspark.operators import exact, index, ladder
 from nearspark.plans import queries as own
 
 #: Queries over full buckets of drawn bits.
-IN_KERNELS = ["hist_lsh_knn", "hist_lsh_vote", "hist_lsh_cost", "hist_error_by_l_32", "hist_error_by_l", "hist_index_costs", "emb_ladder_nn", "emb_ladder_nn_narrow", "emb_ladder_binary", "emb_ladder_binary_contract", "emb_nn_recall"]
+IN_KERNELS = ["hist_lsh_knn", "hist_lsh_vote", "hist_lsh_cost", "hist_error_by_l_32", "hist_error_by_l", "hist_index_costs", "emb_ladder_nn", "emb_ladder_nn_narrow", "emb_ladder_binary", "emb_ladder_binary_contract", "emb_nn_recall", "hist_blocks"]
 
 
 @pytest.mark.parametrize("name", IN_KERNELS)
