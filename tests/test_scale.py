@@ -34,3 +34,7 @@ def test_scan_of_whole_numbers(top, p):
 def test_vantage_prunes_in_kernel(spark, sf):
     """Only answers leave the kernel: pairs in bins of the first pivot are not joined."""
     assert "Join [bin" not in own.QUERIES["vantage_within"](spark, sf)._jdf.queryExecution().toString()
+
+
+def test_ints_are_moved_as_ints(spark, sf):
+    assert "array<double>" not in own.QUERIES["bit_sensitivity"](spark, sf)._jdf.queryExecution().toString()
