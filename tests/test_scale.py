@@ -43,3 +43,13 @@ def test_ints_are_moved_as_ints(spark, sf):
 def test_images_are_made_in_the_kernel(spark, sf):
     """Images of 512 coordinates are not joined to their points."""
     assert "Join" not in own.QUERIES["chain_distortion"](spark, sf)._jdf.queryExecution().toString()
+
+
+#: Queries whose figures come from a given table.
+READ = ["cells_bounds"]
+
+
+@pytest.mark.parametrize("name", READ)
+def test_a_table_is_read(spark, name):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        own.QUERIES[name](spark, "/nowhere").count()
