@@ -46,7 +46,7 @@ def test_images_are_made_in_the_kernel(spark, sf):
 
 
 #: Queries whose figures come from a given table.
-READ = ["cells_bounds"]
+READ = ["cells_bounds", "closed_forms"]
 
 
 @pytest.mark.parametrize("name", READ)
