@@ -46,7 +46,7 @@ def test_images_are_made_in_the_kernel(spark, sf):
 
 
 #: Queries whose figures come from a given table.
-READ = ["cells_bounds", "closed_forms", "cost_models", "ex_buckets_k3", "ex_buckets_k6", "ex_cluster", "ex_codes", "ex_collisions", "ex_cover", "ex_distance", "ex_params"]
+READ = ["cells_bounds", "closed_forms", "cost_models", "ex_buckets_k3", "ex_buckets_k6", "ex_cluster", "ex_codes", "ex_collisions", "ex_cover", "ex_distance", "ex_params", "ex_query_vote"]
 
 
 @pytest.mark.parametrize("name", READ)
