@@ -3,7 +3,8 @@
 import numpy as np
 import pytest
 
-from nearspark.operators import exact, index, ladder
+from nearspark.functions import params
+from nearspark.operators import exact, index, ladder, tree
 from nearspark.plans import queries as own
 
 #: Queries over full buckets of drawn bits.
@@ -53,3 +54,34 @@ READ = ["cells_bounds", "closed_forms", "cost_models", "ex_buckets_k3", "ex_buck
 def test_a_table_is_read(spark, name):
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
         own.QUERIES[name](spark, "/nowhere").count()
+
+
+@pytest.mark.parametrize("balls, p, whole", [("scan", 2, True), ("scan", 1, False), ("grid", 2, False), ("bits", 1, True)])
+def test_search_of_many_is_that_of_each(balls, p, whole):
+    rng = np.random.default_rng(3)
+    rows = np.concatenate([rng.normal(c, 1, (150, 2)) for c in (0, 60, 1000)]) * (10 if whole else 1)
+    rows = np.abs(np.rint(rows)) if whole else rows
+    made = tree.LocalTree(rows, 1.0, params.TreeConstants(0.45, 4.0, 1.9), 16, p, balls=balls)
+    at, dist, probes, calls = made.search_many(rows, np.arange(len(rows)))
+    for i, q in enumerate(rows):
+        made.probes = made.calls = 0
+        assert (*made.search(q, i), made.probes, made.calls) == (at[i], dist[i], probes[i], calls[i])
+
+
+#: Trees of which only queries without a copy are asked.
+TREES = ["tree_nn"]
+
+
+@pytest.mark.parametrize("name", TREES)
+def test_copies_are_not_searched(spark, tmp_path, sf, name):
+    """Every part and document twice, under other keys: each query has its copy, and asks no tree."""
+    from pyspark.sql import functions as F
+
+    for table, key in (("part", "p_partkey"), ("documents", "doc_id")):
+        rows = spark.read.parquet(f"{sf}/{table}.parquet")
+        rows.unionAll(rows.withColumn(key, F.col(key) + 10_000_000)).write.parquet(f"{tmp_path}/{table}.parquet")
+    rows = own.QUERIES[name](spark, str(tmp_path)).toPandas()
+    if "dist" in rows:
+        assert len(rows) and (rows["dist"] == 0).all() and (rows["calls"] == 0).all() and (rows["qid"] != rows["id"]).all()
+    else:
+        assert (rows["value"] == 0).all()
