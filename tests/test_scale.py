@@ -69,7 +69,7 @@ def test_search_of_many_is_that_of_each(balls, p, whole):
 
 
 #: Trees of which only queries without a copy are asked.
-TREES = ["tree_nn", "tree_cover_nn", "tree_nn_hist", "tree_cover_contract"]
+TREES = ["tree_nn", "tree_cover_nn", "tree_nn_hist", "tree_cover_contract", "tree_hist_contract"]
 
 
 @pytest.mark.parametrize("name", TREES)
