@@ -85,3 +85,23 @@ def test_copies_are_not_searched(spark, tmp_path, sf, name):
         assert len(rows) and (rows["dist"] == 0).all() and (rows["calls"] == 0).all() and (rows["qid"] != rows["id"]).all()
     else:
         assert (rows["value"] == 0).all()
+
+
+def test_success_needs_no_buckets(spark, sf, monkeypatch):
+    """Which true pairs an index finds follows from their own keys: no bucket is joined, and the sets are joined once."""
+    from nearspark.operators import sets
+    from nearspark.sources import points
+
+    pairs = sets.resemblance_join(points.doc_shingles(spark, sf), 0.7).select("a", "b").persist()
+    settings = [(6, 8, 1), (3, 12, 2)]
+    met = {(r.a, r.b): r.met for r in sets.meets(pairs, points.doc_shingles(spark, sf), settings).collect()}
+    for i, (k, n, seed) in enumerate(settings):
+        found = {(r.a, r.b) for r in sets.signature_join(points.doc_shingles(spark, sf), 0.7, k, n, seed).collect()}
+        assert {p for p, m in met.items() if m[i]} == found
+    assert len(met) == pairs.count() > 0
+
+    def joined(*_, **__):
+        raise AssertionError("buckets of all sets were joined")
+
+    monkeypatch.setattr(sets, "signature_join", joined)
+    assert own.QUERIES["minhash_success"](spark, sf).count() == 4
