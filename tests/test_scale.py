@@ -105,3 +105,41 @@ def test_success_needs_no_buckets(spark, sf, monkeypatch):
 
     monkeypatch.setattr(sets, "signature_join", joined)
     assert own.QUERIES["minhash_success"](spark, sf).count() == 4
+
+
+@pytest.mark.parametrize("name", ["basket_dot_lsh", "basket_dot_contract"])
+def test_baskets_move_no_maxima(spark, sf, name, monkeypatch):
+    """Keys are made of gathered sets and moved with the elements they begin with: no basket's maxima are aggregated."""
+    from nearspark.operators import sets
+
+    def moved(*_, **__):
+        raise AssertionError("maxima of all baskets were aggregated")
+
+    monkeypatch.setattr(sets, "permutation_maxima", moved)
+    assert {r.metric: r.value for r in own.QUERIES[name](spark, sf).collect()}["precision"] == 1.0
+
+
+def test_dots_meet_in_buckets(spark):
+    """What meets is what shares a key of its pair of weight groups, by the maxima themselves; repeated elements count once."""
+    from nearspark.functions.hashing import draw_permutations, permutation_maxima
+    from nearspark.operators import sets
+
+    rng = np.random.default_rng(4)
+    rows = [(i, int(e)) for i in range(90) for e in rng.choice(40, size=int(rng.choice([1, 2, 3, 6, 20])), replace=False) - 15]
+    s = spark.createDataFrame(rows + rows[:200], "id long, elem long")
+    held = {}
+    for i, e in rows:
+        held.setdefault(i, set()).add(e)
+    for least, n in ((2, 24), (2, 70), (6, 24)):
+        plan = sets.dot_plan(least, n)
+        maxima = {r.id: r for r in permutation_maxima(s, draw_permutations(sets.DEEPEST, n, 5)).collect()}
+
+        def met(a, b):
+            k = plan[tuple(int(np.log2(len(held[x]))) for x in (a, b))]
+            same = lambda t, i: maxima[a][f"m{t * sets.DEEPEST + i}"] == maxima[b][f"m{t * sets.DEEPEST + i}"]
+            return k == 0 or any(all(same(t, i) for i in range(k)) for t in range(n))
+
+        dots = {(a, b): len(held[a] & held[b]) for a in held for b in held if a % 5 == 0 and a != b}
+        want = {(*p, d, met(*p)) for p, d in dots.items() if d >= least}
+        got = {tuple(r) for r in sets.dot_pairs(s.where("id % 5 = 0"), s, least, n, 5).where(f"dot >= {least}").collect()}
+        assert got == want and want
