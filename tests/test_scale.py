@@ -143,3 +143,29 @@ def test_dots_meet_in_buckets(spark):
         want = {(*p, d, met(*p)) for p, d in dots.items() if d >= least}
         got = {tuple(r) for r in sets.dot_pairs(s.where("id % 5 = 0"), s, least, n, 5).where(f"dot >= {least}").collect()}
         assert got == want and want
+
+
+def test_balls_by_bits_are_asked_for_together():
+    """A table of drawn bits gives what it gives when built by itself, small radii draw the same tables again and again, and 3,000
+    points with 2,000 queries end within seconds."""
+    import time
+
+    rng = np.random.default_rng(4)
+    rows = np.rint(rng.dirichlet(np.ones(24) / 3, 3_000) * 100)
+    few, asked = rows[:60], rows[40:100]
+    balls = tree.BitBalls(few, 12.0, 0.4, 1)
+    masks, skips = np.unpackbits(balls.chosen, axis=1, count=len(balls.coord)).astype(bool), np.where(np.arange(60) < 20, np.arange(60) + 40, -1)
+    for q, skip, at in zip(asked, skips, balls.locate_many(asked, skips), strict=True):
+        want = -1
+        for m in masks:
+            same = np.flatnonzero((balls.signs(few)[:, m] == balls.signs(q[None])[:, m]).all(axis=1))[:2]
+            want = next((i for i in same if i != skip and np.abs(few[i] - q).sum() <= balls.reach), want)
+            if want >= 0:
+                break
+        assert at == want
+    small = tree.BitBalls(rng.integers(0, 4, (400, 6)).astype(float), 0.5, 0.4, 1)
+    assert len(small.chosen) < small.drawn / 2
+    began = time.process_time()
+    at = tree.BitBalls(rows, 4.0, 0.4, 1).locate_many(rows[:2_000], np.arange(2_000))
+    assert (at != np.arange(2_000)).all() and (np.abs(rows[at[at >= 0]] - rows[:2_000][at >= 0]).sum(axis=1) <= 5.6).all()
+    assert time.process_time() - began < 30
