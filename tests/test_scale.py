@@ -169,3 +169,29 @@ def test_balls_by_bits_are_asked_for_together():
     at = tree.BitBalls(rows, 4.0, 0.4, 1).locate_many(rows[:2_000], np.arange(2_000))
     assert (at != np.arange(2_000)).all() and (np.abs(rows[at[at >= 0]] - rows[:2_000][at >= 0]).sum(axis=1) <= 5.6).all()
     assert time.process_time() - began < 30
+
+
+@pytest.mark.parametrize("scale", [1, 0.5])
+def test_errors_come_from_one_pass(spark, monkeypatch, scale):
+    """The least distance up to each table and the true one, of whole numbers and of others, for a query with a copy and one alone."""
+    rng, calls, fold = np.random.default_rng(6), [], exact.fold
+    rows = np.concatenate([rng.integers(0, 6, (60, 5)), [[9] * 5]]) * scale
+    rows[7] = rows[20]
+    kind = "array<int>" if scale == 1 else "array<double>"
+    points = spark.createDataFrame([(i, v.astype(int).tolist() if scale == 1 else v.tolist()) for i, v in enumerate(rows)], f"id long, v {kind}")
+    queries = points.where("id % 20 = 0").selectExpr("id AS qid", "v AS qv")
+    spec = index.IndexSpec("bits", 3, 4, 5, None, ((1, 5),) * 5)
+    monkeypatch.setattr(exact, "fold", lambda *a, **b: calls.append(1) or fold(*a, **b))
+    got = {r.l: (r.error, r.missed) for r in own.vectors._errors(queries, points, spec, (1, 2, 4)).collect()}
+    assert len(calls) == 1
+    found, best = {n: [] for n in (1, 2, 4)}, []
+    for i in range(0, 61, 20):
+        dist = np.abs(rows - rows[i]).sum(axis=1).astype(float)
+        dist[i] = np.inf
+        best.append(dist.min())
+        for n in found:
+            same = np.any([[all((v[c] >= t) == (rows[i][c] >= t) for c, t in bits) for v in rows] for bits in spec.draw.tables[:n]], axis=0)
+            found[n].append(dist[same].min())
+    for n, f in found.items():
+        share = [a / b - 1 for a, b in zip(f, best, strict=True) if b > 0 and np.isfinite(a)]
+        assert got[n] == (pytest.approx(np.mean(share), abs=1e-6), np.isinf(f).sum())
