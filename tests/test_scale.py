@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 
 from nearspark.functions import params
+from nearspark.functions.metrics import l
 from nearspark.operators import exact, index, ladder, tree
 from nearspark.plans import queries as own
 
@@ -195,3 +196,17 @@ def test_errors_come_from_one_pass(spark, monkeypatch, scale):
     for n, f in found.items():
         share = [a / b - 1 for a, b in zip(f, best, strict=True) if b > 0 and np.isfinite(a)]
         assert got[n] == (pytest.approx(np.mean(share), abs=1e-6), np.isinf(f).sum())
+
+
+def test_costs_meet_all_seeds_in_one_pass(spark, sf, monkeypatch):
+    """One pass counts candidates, one more has the nearest of three seeds' indexes and the true one."""
+    calls, fold, points = [], exact.fold, own.vectors.P.doc_hist(spark, sf).persist()
+    monkeypatch.setattr(exact, "fold", lambda *a, **b: calls.append(1) or fold(*a, **b))
+    got = {r.metric: r.value for r in own.QUERIES["hist_index_costs"](spark, sf).collect()}
+    assert len(calls) == 2 and got["runs"] == 3
+    queries, specs = own.vectors.P.split(points)[0], [index.IndexSpec("bits", 9, n, 3, None, own.vectors.HIST_RANGES) for n in (2, 5)]
+    answers, truth = index.nearest_of_each(queries, points, specs, l(1))
+    rows = lambda df: {r.qid: r.dist for r in df.collect()}
+    assert rows(truth) == rows(exact.nearest(queries, points, l(1)))
+    for spec, found in zip(specs, answers, strict=True):
+        assert rows(found) == rows(index.locate(queries, points, spec, l(1), 64).where("hit"))
