@@ -5,7 +5,7 @@ import pytest
 
 from nearspark.functions import embed, params
 from nearspark.functions.metrics import l
-from nearspark.operators import exact, index, ladder, tree
+from nearspark.operators import exact, index, ladder, measures, tree
 from nearspark.plans import queries as own
 from nearspark.sources import points
 
@@ -59,6 +59,22 @@ def test_images_are_made_in_the_kernel(spark, sf):
     assert "Join" not in own.QUERIES["chain_distortion"](spark, sf)._jdf.queryExecution().toString()
 
 
+def test_hist_blocks_reads_texts_once(spark, sf, monkeypatch):
+    """One pass over the texts for all four numbers of bins; answers and truth of one pass over the points are those of two."""
+    seen, read = [], points.read
+    monkeypatch.setattr(points, "read", lambda *a: (seen.append(a[2]), read(*a))[1])
+    found = {r.d: r for r in own.QUERIES["hist_blocks"](spark, sf).collect()}
+    assert seen == ["documents"] and sorted(found) == [8, 16, 32, 64]
+    for bins in (8, 64):
+        queries, all_of = points.split(points.doc_hist(spark, sf, bins))
+        ranges = index.informative_ranges(all_of, bins)
+        spec = index.IndexSpec("bits", found[bins].k, 4, 7, None, tuple(ranges))
+        answers, truth = index.locate(queries, all_of, spec, l(1), bins), exact.nearest(queries, all_of, l(1))
+        recall = measures.recall(answers, truth).where("metric = 'recall'").first().value
+        rate = measures.guarantee_rate(answers, truth, 1.0).first().value
+        assert (found[bins].recall, found[bins].within_twice) == pytest.approx((recall, rate), rel=1e-12)
+
+
 def test_ratios_are_looked_through_in_single_precision(spark, sf, monkeypatch):
     """No product of images in double precision; the least and the largest ratio are still those of all pairs."""
     made, rows = embed.unary_images, np.unique(np.array([r.v for r in points.doc_hist(spark, sf).collect()]), axis=0)
