@@ -262,3 +262,22 @@ def test_costs_meet_all_seeds_in_one_pass(spark, sf, monkeypatch):
     assert rows(truth) == rows(exact.nearest(queries, points, l(1)))
     for spec, found in zip(specs, answers, strict=True):
         assert rows(found) == rows(index.locate(queries, points, spec, l(1), 64).where("hit"))
+
+
+def test_ladder_answers_every_embedding(spark, sf):
+    """Not some rows only: each embedding gets the nearest that shares a bucket with it on the smallest rung that has one in reach."""
+    rows = sorted(points.emb_q(spark, sf).collect(), key=lambda r: r.id)
+    ids, v, plan = [r.id for r in rows], np.array([r.v for r in rows]), own.vectors._LADDER_WIDE
+    dist, want = np.abs(v[:, None] - v[None]).sum(axis=2).astype(float), {}
+    np.fill_diagonal(dist, np.inf)
+    for level, spec in enumerate(plan.specs):
+        met = np.zeros(dist.shape, bool)
+        for bits in spec.draw.tables:
+            key = np.stack([v[:, c] >= t for c, t in bits], axis=1) @ (1 << np.arange(spec.k))
+            met |= key[:, None] == key[None]
+        near = np.where(met & (dist <= plan.radius(level + 1)), dist, np.inf)
+        for i in np.flatnonzero(np.isfinite(near.min(axis=1))):
+            want.setdefault(ids[i], (ids[near[i].argmin()], near[i].min(), level))
+    got = {r.qid: (r.id, r.dist, r.level) for r in own.QUERIES["emb_ladder_nn"](spark, sf).collect()}
+    assert sorted(got) == ids and len(ids) == points.read(spark, sf, "embeddings").count()
+    assert {i: x for i, x in got.items() if x[0] is not None} == want
