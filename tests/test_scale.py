@@ -281,3 +281,21 @@ def test_ladder_answers_every_embedding(spark, sf):
     got = {r.qid: (r.id, r.dist, r.level) for r in own.QUERIES["emb_ladder_nn"](spark, sf).collect()}
     assert sorted(got) == ids and len(ids) == points.read(spark, sf, "embeddings").count()
     assert {i: x for i, x in got.items() if x[0] is not None} == want
+
+
+def test_errors_of_both_point_sets(spark, sf):
+    """Errors by the number of tables go to 32, and those of embeddings stand beside those of histograms."""
+    rows, v = own.QUERIES["hist_error_by_l"](spark, sf).orderBy("l").collect(), np.array([r.v for r in points.emb_q(spark, sf).orderBy("id").collect()])
+    assert [r.l for r in rows] == [1, 2, 4, 6, 8, 16, 32]
+    dist, met = np.abs(v[::20, None] - v[None]).sum(axis=2).astype(float), np.zeros((len(v[::20]), len(v)), bool)
+    dist[np.arange(len(dist)), np.arange(0, len(v), 20)] = np.inf
+    best, want = dist.min(axis=1), {}
+    for n, bits in enumerate(own.vectors.EMB_WIDE_DRAW.tables[:32], 1):
+        key = np.stack([v[:, c] >= t for c, t in bits], axis=1) @ (1 << np.arange(10))
+        met |= key[::20, None] == key[None]
+        found = np.where(met, dist, np.inf).min(axis=1)
+        at = np.isfinite(found) & (best > 0)
+        want[n] = (pytest.approx((found[at] / best[at] - 1).mean(), abs=1e-6), (~np.isfinite(found)).sum())
+    assert {r.l: (r.emb_error, r.emb_missed) for r in rows} == {r.l: want[r.l] for r in rows}
+    longer = {r.l: (r.error, r.missed) for r in own.QUERIES["hist_error_by_l_32"](spark, sf).collect()}
+    assert {r.l: (r.error, r.missed) for r in rows if r.l != 6} == longer
