@@ -299,3 +299,15 @@ def test_errors_of_both_point_sets(spark, sf):
     assert {r.l: (r.emb_error, r.emb_missed) for r in rows} == {r.l: want[r.l] for r in rows}
     longer = {r.l: (r.error, r.missed) for r in own.QUERIES["hist_error_by_l_32"](spark, sf).collect()}
     assert {r.l: (r.error, r.missed) for r in rows if r.l != 6} == longer
+
+
+def test_costs_take_all_tables_of_the_rule(spark, sf, monkeypatch):
+    """A large table asks for more than 24 tables, and each seed's index has them all, one draw a table."""
+    made, plan, each = [], params.plan_b, index.nearest_of_each
+    monkeypatch.setattr(params, "plan_b", lambda n, *a, **b: plan(100_000_000, *a, **b))
+    monkeypatch.setattr(index, "nearest_of_each", lambda q, p, specs, m: made.extend(specs) or each(q, p, specs, m))
+    got = {r.metric: r.value for r in own.QUERIES["hist_index_costs"](spark, sf).collect()}
+    ranges = index.informative_ranges(own.vectors.P.doc_hist(spark, sf), 64)
+    width = max(48, sum(max(0, b - a + 1) for a, b in ranges))
+    want = params.boost(plan(100_000_000, *params.bits(6, 24, width), 64, lambda x: int(-(-x // 1))).l, 0.05)
+    assert want > 24 and [len(s.draw.tables) for s in made] == [want] * 3 and got["runs"] == 3
